@@ -10,6 +10,10 @@ from . import line_dedup
 from .common import scratch_path, table
 
 
+#: The key of the registered queries; a user gives a secret one.
+PII_KEY = b"tilejoin example key"
+
+
 def word_bpe() -> str:
     from tilejoin import _tokenizer_assets
 
@@ -24,6 +28,12 @@ def op2_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_files.checksums(token_files.read_tokens(spark, path))
 
 
+def op3_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import pii
+
+    return pii.pseudonyms(table(spark, sf_dir, "documents").select("doc_id", "text"), PII_KEY)
+
+
 def op6_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     from . import simhash
 
@@ -50,6 +60,7 @@ def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_token_files": op2_token_files,
+    "op3_pseudonyms": op3_pseudonyms,
     "op6_simhash": op6_simhash,
     "op7_line_dedup": op7_line_dedup,
     "op8_best_fit_packing": op8_best_fit_packing,
