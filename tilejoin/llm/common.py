@@ -17,8 +17,6 @@ from pyspark.sql import DataFrame, SparkSession
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 #: Characters at which str.split() parts, though WORD does not.
 ODD_SPACE = re.compile("[\x1c-\x1f\x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000]")
-#: Of those, the ones that no tokenizer takes for white space.
-ODD_CONTROL = re.compile("[\x1c-\x1f]")
 
 _own_scratch: list[str] = []
 

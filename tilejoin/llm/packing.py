@@ -71,7 +71,7 @@ def cut(docs: DataFrame, tokenizer: str, end_id: int, capacity: int, id_col: str
         encode = WordTokenizer.of(tokenizer).encode
         for batch in slices(batches, "text"):
             rows = []
-            for doc_id, value in zip(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist(), strict=True):
+            for doc_id, value in zip(batch.column("doc_id").to_pylist(), batch.column("text").cast(pa.binary()).to_pylist(), strict=True):
                 ids = encode(value) + end
                 rows += [(doc_id, k, at // 4, len(part) // 4, zlib.crc32(part)) for k, at in enumerate(range(0, len(ids), 4 * capacity)) if (part := ids[at : at + 4 * capacity])]
             columns = zip(*rows, strict=True)

@@ -30,7 +30,7 @@ def write_tokens(docs: DataFrame, path: str, tokenizer: str, end_id: int = 1, id
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encode, before = WordTokenizer.of(tokenizer).encode, 0
         for batch in slices(batches, "text"):
-            ids = [encode(t) + end for t in batch.column("text").to_pylist()]
+            ids = [encode(t) + end for t in batch.column("text").cast(pa.binary()).to_pylist()]
             counts = np.array([len(x) // 4 for x in ids], np.int64)
             ends = np.cumsum(counts)
             lists = pa.ListArray.from_arrays(pa.array(np.r_[0, ends], pa.int32()), pa.array(np.frombuffer(b"".join(ids), "<i4")))

@@ -1,17 +1,19 @@
 """Token ids of whole texts by a public tokenizer file, with a bounded memory of words.
 
-The tokenizer file replaces white space by blanks, never joins across it and works on each word alone, so a text's
-ids are those of its words one after the other; `test_tokens.py` holds this against the library on whole texts.
+The tokenizer file lower-cases, parts at white space, parts letters from digits and signs, and works on each such run
+alone. So a text's ids are those of its words, and a word's those of its stem and of the signs after it;
+`test_tokens.py` holds this against the library on whole texts.
 """
 
 from __future__ import annotations
 
 import os
+from array import array
 
-from .common import ODD_CONTROL
-
-#: Words remembered in a Python worker (about 200 bytes each).
-REMEMBERED = 400_000
+#: Words remembered in a Python worker, in each of two generations (about 200 bytes each).
+REMEMBERED = 700_000
+#: Signs that may end a word; they are one run if a letter or digit of ASCII stands before them.
+TAIL = b".,!?*&%$#|;:"
 _loaded: dict[str, "WordTokenizer"] = {}
 
 
@@ -22,7 +24,10 @@ class WordTokenizer:
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
-        self.model, self.remembered, self.known = Tokenizer.from_file(path), remembered, {}
+        self.whole = Tokenizer.from_file(path)
+        self.run, self.remembered = self.whole.model.tokenize, remembered
+        self.known: dict[bytes, bytes] = {}
+        self.before: dict[bytes, bytes] = {}
 
     @classmethod
     def of(cls, path: str) -> "WordTokenizer":
@@ -30,19 +35,36 @@ class WordTokenizer:
             _loaded[path] = cls(path)
         return _loaded[path]
 
-    def encode(self, text: str | None) -> bytes:
-        import numpy as np
+    def _new(self, word: bytes) -> bytes:
+        """Ids of a word that is in neither generation."""
+        if word.isalpha() and word.islower():  # letters of ASCII alone: one run
+            return array("I", [t.id for t in self.run(word.decode())]).tobytes()
+        stem = word.rstrip(TAIL)
+        if len(stem) < len(word) and stem[-1:].isalnum():
+            return self._ids(stem) + self._ids(word[len(stem) :])
+        return array("I", self.whole.encode(word.decode("utf-8", "replace"), add_special_tokens=False).ids).tobytes()
+
+    def _ids(self, word: bytes) -> bytes:
+        ids = self.known.get(word)
+        if ids is None:
+            ids = self.before.get(word)
+            if ids is None:
+                ids = self._new(word)
+            if len(self.known) >= self.remembered:
+                self.before, self.known = self.known, {}
+            self.known[word] = ids
+        return ids
 
+    def encode(self, text: bytes | None) -> bytes:
+        """text: UTF-8."""
         if not text:
             return b""
-        words = text.replace("\n", " ").split(" ") if ODD_CONTROL.search(text) else text.split()
+        # Lower case comes first here and after composition there: only a combining mark can tell; "<|" may open a special token.
+        if b"\xcc" not in text and b"\xcd" not in text and b"<|" not in text:
+            text = text.lower()
+        words = text.split()
         found = list(map(self.known.get, words))
         if None in found:
-            new = list({w for w, ids in zip(words, found, strict=True) if ids is None})
-            if len(self.known) + len(new) > self.remembered:
-                self.known.clear()
-                new = list(set(words))
-            fresh = {w: np.asarray(e.ids, "<u4").tobytes() for w, e in zip(new, self.model.encode_batch_fast(new, add_special_tokens=False), strict=True)}
-            self.known.update(fresh)
-            found = map(self.known.__getitem__, words)
+            ids = self._ids
+            found = [ids(w) if x is None else x for w, x in zip(words, found, strict=True)]
         return b"".join(found)
