@@ -21,23 +21,24 @@ class TiedSuffixes:
     lcp: np.ndarray
 
 
-def tied_suffixes(symbols: np.ndarray, first: np.ndarray, end: np.ndarray, min_len: int, depth: int = 1) -> TiedSuffixes:
+def tied_suffixes(symbols: np.ndarray, first: np.ndarray, end: np.ndarray, min_len: int, depth: int = 1, short: np.ndarray | None = None) -> TiedSuffixes:
     """symbols: integers to compare one by one; first: an integer key of the first `depth` symbols from each position
-    (equal keys, equal symbols; -1: fewer than `depth` are left); end: where each position's text ends, exclusive.
-    Keys may hold more than the symbols (say, the document), which then parts equal suffixes. min_len >= depth.
+    in their order (equal keys, equal symbols); end: where each position's text ends, exclusive; short: where fewer than
+    `depth` are left, with the key of what is left and least symbols after it. min_len >= depth.
+    Keys may hold more than the symbols (say, the document), which then parts equal suffixes.
     """
     n = len(symbols)
     none = TiedSuffixes(np.empty(0, np.int64), np.empty(0, np.int64))
-    live = np.flatnonzero(first >= 0) if (first < 0).any() else np.arange(n)
-    if len(live) < 2:
+    if n < 2:
         return none
-    live = live[np.argsort(first[live], kind="stable")]
-    rank = np.full(n, -1, np.int64)
+    live = np.argsort(first, kind="stable") if short is None else np.lexsort((~short, first))
     key = first[live]
     new = np.r_[True, key[1:] != key[:-1]]
-    head = np.maximum.accumulate(np.where(new, np.arange(len(live)), 0))
+    if short is not None:
+        new |= short[live] | np.r_[False, short[live][:-1]]
+    head = np.maximum.accumulate(np.where(new, np.arange(n), 0))
+    rank = np.empty(n, np.int64)
     rank[live] = head
-    rank[first < 0] = len(live) + np.flatnonzero(first < 0)
     tied = ~(new & np.r_[new[1:], True])
     live = live[tied]
     levels, h, kept = [], depth, None
@@ -76,7 +77,7 @@ def tied_suffixes(symbols: np.ndarray, first: np.ndarray, end: np.ndarray, min_l
         ok = (x < end[a]) & (y < end[b])
         ok &= ranks[np.minimum(x, n - 1)] == ranks[np.minimum(y, n - 1)]
         common[ok] += size
-    # The first level holds powers from min_len's own power on; finer steps follow symbol by symbol.
+    # What the levels leave is shorter than the first of them: step by step.
     going = np.arange(len(pair))
     while len(going):
         x, y = a[going] + common[going], b[going] + common[going]
