@@ -21,6 +21,14 @@ def word_bpe() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
+def op1_order_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import order_minhash as omh
+
+    made = omh.edits(table(spark, sf_dir, "documents"))
+    near = {"near_edited": omh.likeness(F.col("fp"), F.col("edited_fp")), "near_next": omh.likeness(F.col("fp"), F.col("next_fp"))}
+    return made.select("doc_id", "n_chars", F.sha2("edited", 256).alias("edited_sha256"), omh.text_form(F.col("fp")).alias("fingerprint"), omh.text_form(F.col("edited_fp")).alias("edited_fingerprint"), *(v.alias(c) for c, v in near.items()))
+
+
 def op2_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     from . import token_files
 
@@ -68,6 +76,7 @@ def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_order_minhash": op1_order_minhash,
     "op2_token_files": op2_token_files,
     "op3_pseudonyms": op3_pseudonyms,
     "op6_simhash": op6_simhash,
