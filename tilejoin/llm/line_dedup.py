@@ -13,6 +13,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import let, materialize
+
 #: Chunks longer than this are cut again, from their start.
 LONGEST = 32
 #: Fixed values of the rolling hash.
@@ -43,17 +45,21 @@ def _chunks(lines: Column, starts: Column) -> Column:
         return F.transform(F.sequence(start, F.greatest(start, stop - 1), F.lit(LONGEST)), lambda s: F.struct(s.alias("idx"), F.least(F.lit(LONGEST), stop - s).alias("size")))
 
     places = F.flatten(F.transform(starts, pieces))
-    return F.transform(places, lambda c: F.struct(c.idx.alias("idx"), c.size.alias("size"), F.array_join(F.slice(lines, c.idx + 1, c.size), "\n").alias("body")))
+    return F.transform(places, lambda c: F.struct(c.idx.alias("idx"), c["size"].alias("size"), F.array_join(F.slice(lines, c.idx + 1, c["size"]), "\n").alias("body")))
+
+
+def _cut(docs: DataFrame, every: int, where: Column | None = None) -> DataFrame:
+    """docs with _chunks: structs (idx, size, body, h); h is null for chunks that are never removed. Null where not `where`."""
+
+    def hashed(c: Column) -> Column:
+        multi = (c["size"] >= 2) & (F.trim(F.translate(c.body, "\n\t\r", "   ")) != "")
+        return F.struct(c.idx.alias("idx"), c["size"].alias("size"), c.body.alias("body"), F.when(multi, F.xxhash64(c.body)).alias("h"))
 
+    def chunks(lines: Column) -> Column:
+        return let(line_hashes(lines), lambda hashes: let(chunk_starts(hashes, every), lambda starts: F.transform(_chunks(lines, starts), hashed)))
 
-def _cut(docs: DataFrame, every: int) -> DataFrame:
-    """docs with _chunks: structs (idx, size, body, h); h is null for chunks that are never removed."""
-    split = docs.withColumn("_lines", F.split("_text", "\n"))
-    hashed = split.withColumn("_hashes", line_hashes(F.col("_lines")))
-    started = hashed.withColumn("_starts", chunk_starts(F.col("_hashes"), every))
-    cut = started.withColumn("_chunks", _chunks(F.col("_lines"), F.col("_starts")))
-    multi = F.transform("_chunks", lambda c: c.withField("h", F.when((c["size"] >= 2) & (F.trim(F.translate(c.body, "\n\t\r", "   ")) != ""), F.xxhash64(c.body))))
-    return cut.withColumn("_n_lines", F.size("_lines")).withColumn("_chunks", multi).drop("_lines", "_hashes", "_starts")
+    made = let(F.split("_text", "\n"), chunks)
+    return docs.withColumn("_chunks", made if where is None else F.when(where, made))
 
 
 def remove_repeated_chunks(docs: DataFrame, id_col: str = "doc_id", text: str = "text", every: int = 4) -> DataFrame:
@@ -68,28 +74,42 @@ def remove_repeated_chunks(docs: DataFrame, id_col: str = "doc_id", text: str =
     safe = safe.withColumns({"_id": F.col(renamed[id_col]), "_text": F.col(renamed[text])})
 
     def listed(frame: DataFrame) -> DataFrame:
-        return _cut(frame, every).select("_id", F.explode("_chunks").alias("c")).where("c.h is not null")
+        # The outer form: the other one would compute the chunks twice, to find out whether there are any.
+        return _cut(frame, every).select("_id", F.explode_outer("_chunks").alias("c")).where("c.h is not null")
 
-    found = listed(safe.select("_id", "_text")).select("_id", "c.idx", "c.h")
+    found = materialize(listed(safe.select("_id", "_text")).select("_id", "c.idx", "c.h"), "chunks")
     repeated = found.groupBy("h").agg(F.count("*").alias("n")).where("n > 1").select("h")
-    marked = found.join(repeated, "h").groupBy("_id").agg(F.collect_set("h").alias("_hs")).where("_id is not null")
-
-    # The bytes of candidates, for the comparison: groups of equal hash and equal body, each with its earliest place.
-    bodies = listed(safe.select("_id", "_text").join(marked, "_id")).select("_id", "c.idx", "c.h", "c.body")
-    nameless = listed(safe.select("_id", "_text").where("_id is null")).select("_id", "c.idx", "c.h", "c.body")
-    candidates = bodies.join(repeated, "h", "left_semi").select("_id", "idx", "h", "body").union(nameless.select("_id", "idx", "h", "body"))
-    first = candidates.groupBy("h", "body").agg(F.min(F.struct("_id", "idx")).alias("first"), F.count("*").alias("n")).where("n > 1")
-    later = candidates.join(first, ["h", "body"]).where(~F.struct("_id", "idx").eqNullSafe(F.col("first")))
-    decided = later.groupBy("_id").agg(F.collect_set(F.struct("idx", "h")).alias("_drop")).where("_id is not null")
-
-    rebuilt = _cut(safe.join(decided, "_id", "left"), every)
-    gone = lambda c: F.coalesce(F.array_contains(F.col("_drop"), F.struct(c.idx.alias("idx"), c.h.alias("h"))), F.lit(False)) & c.h.isNotNull()
-    kept = F.array_join(F.transform(F.filter("_chunks", lambda c: ~gone(c)), lambda c: c.body), "\n")
-    n_gone = F.aggregate(F.filter("_chunks", gone), F.lit(0), lambda a, c: a + c["size"])
-    touched = F.col("_drop").isNotNull()
+    marked = found.join(repeated, "h").select(F.col("_id").alias("_marked")).distinct()
+
+    # The comparison: the candidates' bytes are grouped, each group with its earliest place.
+    some = safe.select("_id", "_text").join(marked, F.col("_id").eqNullSafe(F.col("_marked")), "left_semi")
+    candidates = listed(some).select("_id", "c.idx", "c.h", "c.body").join(repeated, "h", "left_semi").select("_id", "idx", "h", "body")
+    groups = candidates.groupBy("h", "body").agg(F.min(F.struct("_id", "idx")).alias("first"), F.count("*").alias("n"))
+    compared = materialize(groups.groupBy("h").agg(F.count("*").alias("bodies"), F.min("first").alias("first"), F.max("n").alias("n")), "compared")
+    elsewhere = ~F.struct("_id", "idx").eqNullSafe(F.col("first"))
+    # All that share a hash have the same bytes: the hash is enough from here on.
+    later = found.join(compared.where("bodies = 1 and n > 1"), "h").where(elsewhere).select("_id", "idx", "h", F.lit(None).cast("string").alias("body"))
+    if not compared.where("bodies > 1").isEmpty():
+        mixed = candidates.join(compared.where("bodies > 1"), "h", "left_semi")
+        later = later.union(mixed.join(groups.where("n > 1"), ["h", "body"]).where(elsewhere).select("_id", "idx", "h", "body"))
+    decided = later.groupBy("_id").agg(F.collect_set(F.struct("idx", "h", "body")).alias("_drop")).where("_id is not null")
+
+    drop = F.col("_drop")
+    touched = drop.isNotNull()
+    rebuilt = _cut(safe.join(decided, "_id", "left"), every, touched)
+
+    def after(chunks: Column) -> Column:
+        def gone(c: Column) -> Column:
+            return F.coalesce(F.exists(drop, lambda d: (d.idx == c.idx) & (d.h == c.h) & F.coalesce(d.body == c.body, F.lit(True))), F.lit(False))
+
+        text = F.array_join(F.transform(F.filter(chunks, lambda c: ~gone(c)), lambda c: c.body), "\n")
+        return F.struct(text.alias("text"), F.aggregate(F.filter(chunks, gone), F.lit(0), lambda n, c: n + c["size"]).alias("n_gone"))
+
+    rebuilt = rebuilt.withColumn("_after", F.when(touched, let(F.col("_chunks"), after)))
+    kept, n_gone = F.col("_after.text"), F.col("_after.n_gone")
     outcome = {
         **{c: F.when(touched, kept).otherwise(F.col("_text")) if c == text else F.col(n) for c, n in renamed.items()},
-        "n_lines": F.when(F.col("_text").isNull(), 0).otherwise(F.col("_n_lines")).cast("long"),
+        "n_lines": F.when(F.col("_text").isNull(), 0).otherwise(F.size(F.split("_text", "\n"))).cast("long"),
         "n_removed_lines": F.when(touched, n_gone).otherwise(0).cast("long"),
     }
     return rebuilt.select(*(v.alias(c) for c, v in outcome.items()))
