@@ -43,6 +43,12 @@ def op3_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.pseudonyms(table(spark, sf_dir, "documents").select("doc_id", "text"), PII_KEY)
 
 
+def op5_perplexity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from . import perplexity
+
+    return perplexity.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels").where("quality = 1"))
+
+
 def op6_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     from . import simhash
 
@@ -79,6 +85,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_order_minhash": op1_order_minhash,
     "op2_token_files": op2_token_files,
     "op3_pseudonyms": op3_pseudonyms,
+    "op5_perplexity": op5_perplexity,
     "op6_simhash": op6_simhash,
     "op7_line_dedup": op7_line_dedup,
     "op8_best_fit_packing": op8_best_fit_packing,
