@@ -43,6 +43,16 @@ def op3_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.pseudonyms(table(spark, sf_dir, "documents").select("doc_id", "text"), PII_KEY)
 
 
+def op4_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tilejoin import _tokenizer_assets
+
+    from . import pieces
+
+    path, docs = _tokenizer_assets.path("piece_bpe_32k.model"), table(spark, sf_dir, "documents")
+    made = pieces.encode(docs, path)
+    return pieces.decode(made, path, "ids").select("doc_id", F.size("ids").cast("long").alias("n_tokens"), "ids", F.sha2("text", 256).alias("decoded_sha256"))
+
+
 def op5_perplexity(spark: SparkSession, sf_dir: str) -> DataFrame:
     from . import perplexity
 
@@ -85,6 +95,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_order_minhash": op1_order_minhash,
     "op2_token_files": op2_token_files,
     "op3_pseudonyms": op3_pseudonyms,
+    "op4_sentencepiece": op4_sentencepiece,
     "op5_perplexity": op5_perplexity,
     "op6_simhash": op6_simhash,
     "op7_line_dedup": op7_line_dedup,
