@@ -14,10 +14,10 @@ from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import WORD, materialize, partitions, slices
+from .common import WORD, materialize, partitions, slices, words_of
 from .components import connected_components
 
 BLOCKS = 6
@@ -151,3 +151,128 @@ def near_duplicates(docs: DataFrame, width: int = 3, distance: int = 3, id_col:
 def hexadecimal(fp: str) -> F.Column:
     """A fingerprint as 16 lower-case hexadecimal digits."""
     return F.lower(F.lpad(F.hex(F.col(fp)), 16, "0"))
+
+
+#: Bits of the wide fingerprint that verifies a pair, parts of a shingle set that give keys, and the largest group compared pairwise.
+WIDE, PARTS, PAIRWISE = 512, 32, 64
+
+
+def _mixed(x: np.ndarray) -> np.ndarray:
+    x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+    x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+    return x ^ (x >> np.uint64(31))
+
+
+def _majority(hashes: np.ndarray, starts: np.ndarray, counts: np.ndarray) -> np.ndarray:
+    """The SimHash of each run of hashes: runs begin at starts."""
+    bits = np.unpackbits(hashes.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
+    ones = np.add.reduceat(bits, starts, axis=0, dtype=np.int32)
+    return np.packbits(2 * ones > counts[:, None], axis=1, bitorder="little").view(np.uint64).ravel()
+
+
+def sketch(hashes: np.ndarray) -> tuple[int, bytes, list[int]]:
+    """Of a set of shingle hashes, sorted: a hash of the set, its wide SimHash, and the keys of its parts.
+
+    The set is parted by the leading bits of the hashes, two to four to a part, and each part's SimHash is a block of the
+    document's. Of two sets of similarity 0.8, about half of the parts are equal, so they share a key among PARTS. Sets of
+    up to a quarter more may be parted once finer: both ways are taken where that can be.
+    """
+    n = len(hashes)
+    if not n:
+        return 0, b"", []
+    whole = int(_mixed(hashes).sum(dtype=np.uint64) ^ np.uint64(n))
+    one = np.zeros(1, np.int64), np.array([n])
+    wide = np.concatenate([_majority(_mixed(hashes + np.uint64((0x9E3779B97F4A7C15 * (k + 1)) % 2**64)), *one) for k in range(WIDE // 64)])
+    keys: list[int] = []
+    for level in sorted({max(0, int(np.log2(x * n / 2))) for x in (1.0, 1.25)}):
+        own = hashes[: np.searchsorted(hashes, np.uint64(PARTS << (64 - level)))] if level > 5 else hashes
+        if not len(own):
+            continue
+        part = own >> np.uint64(64 - level) if level else np.zeros(len(own), np.uint64)
+        starts = np.flatnonzero(np.r_[True, part[1:] != part[:-1]])
+        prints = _majority(_mixed(own), starts, np.diff(np.r_[starts, len(own)]))
+        keys += _mixed(prints ^ _mixed(part[starts] + np.uint64(level << 40))).view(np.int64).tolist()
+    return whole, wide.tobytes(), keys
+
+
+def _sketches(docs: DataFrame, width: int) -> DataFrame:
+    """(doc_id, whole, n, wide, keys) of documents (doc_id, text)."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from xxhash import xxh64_intdigest
+
+        known: dict[str, int] = {}
+        for batch in slices(batches, "text", 1 << 20):
+            wholes, counts, wides, keys = [], [], [], []
+            for text in batch.column("text").to_pylist():
+                words = words_of((text or "").lower())
+                found = list(map(known.get, words))
+                if None in found:
+                    if len(known) > 500_000:
+                        known.clear()
+                    known.update((w, xxh64_intdigest(w, SEED)) for w in set(words) if w not in known)
+                    found = list(map(known.__getitem__, words))
+                hashes = np.array(found, np.uint64)
+                if len(hashes):
+                    span = min(width, len(hashes))
+                    total = np.zeros(len(hashes) - span + 1, np.uint64)
+                    for k in range(span):
+                        total = _mixed(total + hashes[k : k + len(total)])
+                    hashes = np.unique(total)
+                whole, wide, own = sketch(hashes)
+                wholes.append(whole)
+                counts.append(len(hashes))
+                wides.append(wide)
+                keys.append(own)
+            columns = [pa.array(np.array(wholes, np.uint64).view(np.int64)), pa.array(counts, pa.int64()), pa.array(wides, pa.binary()), pa.array(keys, pa.list_(pa.int64()))]
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *columns], ["doc_id", "whole", "n", "wide", "keys"])
+
+    return docs.mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, whole long, n long, wide binary, keys array<long>")
+
+
+def keep_one_of_each(docs: DataFrame, width: int = 5, similarity: float = 0.8, id_col: str = "doc_id", text: str = "text") -> DataFrame:
+    """docs without near copies: of each group of texts linked by a similarity of their sets of width-word shingles, the one of the smallest id stays.
+
+    A 64-bit fingerprint within 3 bits finds few of the pairs at a similarity of 0.8, so the blocks here are SimHashes of parts of
+    the shingle set, and a pair is verified by the Hamming distance of WIDE-bit SimHashes, which tells the similarity to within
+    about 0.04. Copies are one row before keys are made. A key of up to PAIRWISE texts gives all pairs, one of more links each
+    text to a member chosen by the key, so that a group of near copies is linked through as many members as it has keys.
+    Texts without words are one group. Rows of one id count as one text, of which one row stays; rows with a null id stay.
+    """
+    names = {c: f"_c{i}" for i, c in enumerate(docs.columns)}
+    safe = docs.select(*(F.col(f"`{c}`").alias(n) for c, n in names.items()))
+    key_col = names[id_col]
+    source = safe.where(F.col(key_col).isNotNull()).select(F.col(key_col).alias("doc_id"), F.col(names[text]).alias("text"))
+    made = materialize(_sketches(source, width), "sketches")
+    same = made.groupBy("whole", "n").agg(F.min("doc_id").alias("doc_id"))
+    reps = materialize(made.join(same, ["whole", "n", "doc_id"]).select("doc_id", "n", "wide", "keys").dropDuplicates(["doc_id"]), "texts")
+
+    keyed = reps.select("doc_id", F.explode("keys").alias("key"))
+    groups = keyed.groupBy("key").agg(F.count("*").alias("m"), F.min_by("doc_id", F.xxhash64("doc_id", "key")).alias("hub")).where("m > 1")
+    met = keyed.join(groups, "key")
+    stars = met.where((F.col("m") > PAIRWISE) & (F.col("doc_id") != F.col("hub"))).select(F.least("doc_id", "hub").alias("a"), F.greatest("doc_id", "hub").alias("b"))
+    small = met.where(F.col("m") <= PAIRWISE).groupBy("key").agg(F.sort_array(F.collect_list("doc_id")).alias("ids")).select("ids").distinct()
+    firsts = small.select("ids", F.posexplode("ids").alias("i", "a"))
+    pairs = firsts.select("a", F.explode(F.expr("slice(ids, i + 2, size(ids))")).alias("b")).union(stars).distinct()
+    prints = reps.select("doc_id", "n", "wide")
+    sides = pairs.join(prints.toDF("a", "n_a", "wide_a"), "a").join(prints.toDF("b", "n_b", "wide_b"), "b")
+    ratio = F.least("n_a", "n_b") >= F.greatest("n_a", "n_b") * F.lit(similarity * 0.95)
+    # Cosine of two sets of similarity s and like size: 2 s / (1 + s); three quarters of a standard deviation are allowed for.
+    share = float(np.arccos(2 * similarity / (1 + similarity)) / np.pi)
+    most = int(WIDE * share + 0.75 * (WIDE * share * (1 - share)) ** 0.5)
+
+    def verified(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if batch.num_rows:
+                a, b = (np.frombuffer(b"".join(batch.column(c).to_pylist()), np.uint64).reshape(-1, WIDE // 64) for c in ("wide_a", "wide_b"))
+                near = np.bitwise_count(a ^ b).sum(axis=1) <= most
+                yield batch.select(["a", "b"]).filter(pa.array(near))
+
+    kind = source.schema["doc_id"].dataType.simpleString()
+    found = materialize(sides.where(ratio).select("a", "b", "wide_a", "wide_b").mapInArrow(verified, f"a {kind}, b {kind}"), "links")
+    joined = connected_components(found, "a", "b")
+    dropped = joined.where("node <> component").select(F.col("node").alias("doc_id"))
+    stay = reps.select("doc_id").join(dropped, "doc_id", "left_anti").select(F.col("doc_id").alias(key_col))
+    one = Window.partitionBy(key_col).orderBy(names[text])
+    kept = safe.join(stay, key_col, "left_semi").withColumn("_row", F.row_number().over(one)).where("_row = 1").drop("_row")
+    return kept.union(safe.where(F.col(key_col).isNull())).select(*(F.col(n).alias(c) for c, n in names.items()))
