@@ -22,6 +22,8 @@ from .common import materialize, slices
 
 ORDER, BITS = 4, 6
 SYMBOLS = 1 << BITS
+#: Thresholds of up to so many languages are broadcast; beyond it they are joined by shuffle.
+MOST_BROADCAST = 100_000
 #: Fixed order of the signs that have a symbol of their own.
 SIGNS = ".,;:!?'\"()-/#*$%&|<>@=+_"
 
@@ -176,11 +178,14 @@ def classify(docs: DataFrame, trusted: DataFrame, quantile: float = 0.99, slack:
     Without any trusted text there is no threshold and nothing is kept. Ids that repeat in trusted count once; repeated rows of docs are judged each.
     """
     good = trusted.select(F.col(f"`{id_col}`")).distinct()
-    model = train(docs.join(good, id_col, "left_semi"), text)
+    # Always by shuffle: a plan that is cheap as long as the list of ids is short would not show what a long one costs.
+    model = train(docs.select(id_col, text).join(good.hint("merge"), id_col, "left_semi"), text)
     scored = materialize(perplexities(docs, model, id_col, text, group), "perplexities")
     known = scored.join(good.select(F.col(f"`{id_col}`").alias("doc_id")), "doc_id", "left_semi").where("log_perplexity is not null")
     limit = F.percentile_approx("log_perplexity", F.lit(quantile), F.lit(10_000))
-    by_group = known.where("lang is not null").groupBy("lang").agg(limit.alias("own"))
+    by_group = materialize(known.where("lang is not null").groupBy("lang").agg(limit.alias("own")), "thresholds")
+    if by_group.count() <= MOST_BROADCAST:
+        by_group = F.broadcast(by_group)
     overall = known.agg(limit.alias("overall"))
     judged = scored.join(by_group, "lang", "left").join(F.broadcast(overall))
     threshold = F.coalesce("own", "overall") + F.lit(slack)
