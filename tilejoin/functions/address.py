@@ -82,3 +82,26 @@ def register_array_functions(spark: SparkSession) -> None:
         "tile_chunk2(i bigint, ilo bigint, istep bigint, j bigint, jlo bigint, jstep bigint, jchunks bigint) RETURNS bigint RETURN tile_div(i, ilo, istep) * jchunks + tile_div(j, jlo, jstep)",
     ):
         spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {text}")
+
+
+def zipf_bounds(units: int, alpha: float, total: int = PRIME) -> list[int]:
+    """Where ranks end if `total` values are dealt by rank ** -alpha: ascending, the last is total."""
+    weights = [(r + 1) ** -alpha for r in range(units)]
+    whole, run, out = sum(weights), 0.0, []
+    for w in weights:
+        run += w
+        out.append(round(total * run / whole))
+    out[-1] = total
+    return out
+
+
+def rank_of(value: Column, bounds: list[int]) -> Column:
+    """How many bounds are not above the value: bisection of a constant array, so ranks by the thousand cost ten steps a row."""
+    array = F.expr(f"cast(split('{','.join(map(str, bounds))}', ',') as array<bigint>)")
+    sizes = F.array(*(F.lit(1 << s) for s in reversed(range(len(bounds).bit_length()))))
+    return F.aggregate(sizes, F.lit(0), lambda low, s: F.when((low + s <= len(bounds)) & (F.get(array, low + s - 1) <= value), low + s).otherwise(low)).cast("bigint")
+
+
+def rank_sql(value: str, bounds: list[int]) -> str:
+    values = ", ".join(map(str, bounds))
+    return f"cast(len(list_filter([{values}], lambda b: b <= {value})) as bigint)"

@@ -9,38 +9,41 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 
-def _on(left: DataFrame, right: DataFrame, keys: list[tuple[str, str]], unit: bool = True) -> Column:
-    on = left["site"] == right["site"]
+def _named(right: DataFrame) -> DataFrame:
+    """The right side under names of its own. Fields of the two sides differ already."""
+    return right.withColumnsRenamed({"site": "_site_r", "_unit": "_unit_r"})
+
+
+def _on(keys: list[tuple[str, str]], unit: bool = True) -> Column:
+    on = F.col("site") == F.col("_site_r")
     if unit:
-        on &= left["_unit"] == right["_unit"]
+        on &= F.col("_unit") == F.col("_unit_r")
     for a, b in keys:
-        on &= left[a] == right[b]
+        on &= F.col(a) == F.col(b)
     return on
 
 
 def compare_merge(left: DataFrame, right: DataFrame, keys: list[tuple[str, str]]) -> DataFrame:
     """Two cursors over sides in the order of the keys; a side that assemble() has sorted is not sorted again."""
-    return left.hint("merge").join(right, _on(left, right, keys, unit=False))
+    return left.hint("merge").join(_named(right), _on(keys, unit=False))
 
 
 def compare_hash(left: DataFrame, right: DataFrame, keys: list[tuple[str, str]], left_small: DataFrame | None = None) -> DataFrame:
     """Builds on the right side; with left_small (units whose left part is the smaller), on each unit's smaller side, in two joins."""
     if left_small is None:
-        return left.join(right.hint("shuffle_hash"), _on(left, right, keys))
+        return left.join(_named(right).hint("shuffle_hash"), _on(keys))
     chosen = F.broadcast(left_small.select("_unit"))
-    parts = [[side.join(chosen, "_unit", how) for side in (left, right)] for how in ("left_semi", "left_anti")]
-    (la, ra), (lb, rb) = parts
-    by_left = la.hint("shuffle_hash").join(ra, _on(la, ra, keys))
-    by_right = lb.join(rb.hint("shuffle_hash"), _on(lb, rb, keys))
-    return by_left.unionAll(by_right)
+    by_left = left.join(chosen, "_unit", "left_semi").hint("shuffle_hash").join(_named(right.join(chosen, "_unit", "left_semi")), _on(keys))
+    by_right = left.join(chosen, "_unit", "left_anti").join(_named(right.join(chosen, "_unit", "left_anti")).hint("shuffle_hash"), _on(keys))
+    return by_left.unionByName(by_right)
 
 
 def compare_nested(left: DataFrame, right: DataFrame, keys: list[tuple[str, str]]) -> DataFrame:
     """All pairs of a unit. The equalities are written as two inequalities, which the planner does not take for join keys."""
-    on = (left["site"] == right["site"]) & (left["_unit"] == right["_unit"])
+    on = (F.col("site") == F.col("_site_r")) & (F.col("_unit") == F.col("_unit_r"))
     for a, b in keys:
-        on &= (left[a] <= right[b]) & (left[a] >= right[b])
-    return left.hint("merge").join(right, on)
+        on &= (F.col(a) <= F.col(b)) & (F.col(a) >= F.col(b))
+    return left.hint("merge").join(_named(right), on)
 
 
 def cogroup_double(left: DataFrame, right: DataFrame, keys: list[tuple[str, str]], schema: str, algo: str = "merge") -> DataFrame:

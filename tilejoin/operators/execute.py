@@ -118,7 +118,7 @@ def shuffle_join(
     else:
         matched = compare.compare_nested(left, right, pairs)
     fields = [*a.schema.fields, *b.schema.fields]
-    cells = matched.select(*(left[f] if f in a.schema.fields else right[f] for f in fields))
+    cells = matched.select(*fields)
     schema = into or ArraySchema("joined", (), (*a.schema.attrs, *b.schema.attrs))
     if into and into.dims and chosen.out in ("redim", "sort"):
         cells = cells.withColumn("_chunk", chunk_id(into)).repartition("_chunk").sortWithinPartitions("_chunk", *into.dim_names).drop("_chunk")

@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import reduce
+from operator import and_
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -14,12 +16,17 @@ from ..schema import Dim
 
 @dataclass(frozen=True)
 class UnitSpec:
-    """kind: 'chunk' (the grid of join dimensions), 'bucket' (hash of the keys), 'range' (split points of one key)."""
+    """kind: 'chunk' (the grid of join dimensions), 'bucket' (hash of the keys), 'range' (split points of one key).
+
+    left_in, right_in: which cells have a unit at all; an attribute's value outside the grid matches no dimension.
+    """
 
     kind: str
     left: Column
     right: Column
     count: int
+    left_in: Column | None = None
+    right_in: Column | None = None
 
 
 def _grid(dims: tuple[Dim, ...], fields: list[str]) -> Column:
@@ -33,7 +40,9 @@ def chunk_units(join: JoinSchema) -> UnitSpec:
     count = 1
     for d in join.dims:
         count *= d.chunks
-    return UnitSpec("chunk", _grid(join.dims, [p[0] for p in join.pairs]), _grid(join.dims, [p[1] for p in join.pairs]), count)
+    fields = [[p[side] for p in join.pairs] for side in (0, 1)]
+    inside = [reduce(and_, (F.col(f).between(d.lo, d.hi) for d, f in zip(join.dims, own, strict=True))) for own in fields]
+    return UnitSpec("chunk", *(_grid(join.dims, own) for own in fields), count, *inside)
 
 
 def bucket_units(pairs: list[tuple[str, str]], n: int, fn: str = "portable") -> UnitSpec:
@@ -58,6 +67,8 @@ def map_slices(left: DataFrame, right: DataFrame, spec: UnitSpec, keys: list[tup
     """Both sides with _unit. Narrow. Cells with a null key match nothing and are left out."""
     for a, b in keys:
         left, right = left.where(F.col(a).isNotNull()), right.where(F.col(b).isNotNull())
+    if spec.left_in is not None:
+        left, right = left.where(spec.left_in), right.where(spec.right_in)
     return left.withColumn("_unit", spec.left), right.withColumn("_unit", spec.right)
 
 
