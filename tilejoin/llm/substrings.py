@@ -24,12 +24,16 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import suffix
-from .common import materialize, slices
+from .common import materialize, partitions, slices
 
 #: Odd multipliers and shifts of a 64-bit finalizer; fixed values.
 MIX1, MIX2 = np.uint64(0xFF51AFD7ED558CCD), np.uint64(0xC4CEB9FE1A85EC53)
 #: Bits of the bitmaps, of which one step broadcasts one: 2**27 bits are 16 MB whatever the size of the table.
 BITMAP_BITS = 27
+#: Bytes of text that are hashed at once.
+STRETCH = 1 << 18
+#: Stretches whose rows are sorted together before they leave a task: about 8 MB of text.
+TOGETHER = 32
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -55,14 +59,28 @@ class Segments:
     again: np.ndarray
 
 
-def _window_hashes(words: np.ndarray, width: int, salt: int) -> np.ndarray:
-    """Hashes of the width-byte strings from each byte; words: the 8 bytes from each byte."""
-    n = len(words) + 8 - width
-    total = np.zeros(n, np.uint64)
-    for k, at in enumerate([*range(0, width - 8, 8), width - 8]):
-        total = (total + words[at : at + n]) * np.uint64((0x9E3779B97F4A7C15 + 2 * k * (salt + 1)) % 2**64 | 1)
-        total ^= total >> np.uint64(31)
-    return _mix(total)
+def _window_hashes(words: np.ndarray, widths: tuple[int, ...], salt: int = 0) -> list[np.ndarray]:
+    """For each width, in ascending order: hashes of the width-byte strings from each byte. words: the 8 bytes from each byte.
+
+    Hashes of 8, 16, 32, ... bytes are made of two of the half width, any other width of two that overlap.
+    """
+    out, held, size = [], words, 8
+    factors = (np.uint64(0x9E3779B97F4A7C15 + 2 * salt), np.uint64(0xD6E8FEB86659FD93 + 2 * salt))
+
+    def joined(apart: int) -> np.ndarray:
+        n = len(held) - apart
+        total = held[:n] * factors[0]
+        total ^= total >> np.uint64(32)
+        total += held[apart : apart + n]
+        total *= factors[1]
+        total ^= total >> np.uint64(29)
+        return total
+
+    for width in widths:
+        while 2 * size <= width:
+            held, size = joined(size), 2 * size
+        out.append(_mix(joined(width - size)))
+    return out
 
 
 def segments(data: np.ndarray, first: np.ndarray, length: int, gram: int) -> Segments:
@@ -72,7 +90,8 @@ def segments(data: np.ndarray, first: np.ndarray, length: int, gram: int) -> Seg
     if n < 1:
         return none
     words = np.ndarray((len(data) - 7,), "<u8", np.ascontiguousarray(data), strides=(1,)).astype(np.uint64)
-    low = places = _window_hashes(words, gram, 0)
+    places, own = _window_hashes(words, (gram, length))
+    low = places
     span, reach = length - gram + 1, 1
     while 2 * reach <= span:
         low = np.minimum(low[: len(low) - reach], low[reach:])
@@ -98,7 +117,6 @@ def segments(data: np.ndarray, first: np.ndarray, length: int, gram: int) -> Seg
         windows = np.minimum(longest, np.repeat(windows, parts) - step)
         starts = begin + step
     # The windows' own hashes, weighted by place in the segment and summed: a hash of the segment's bytes.
-    own = _window_hashes(words, length, 1)
     place = np.uint64(2) * np.arange(n, dtype=np.uint64) + np.uint64(1)
     sums, weighted = (np.r_[np.uint64(0), np.cumsum(x)] for x in (own, own * place))
     ends = starts + windows
@@ -114,20 +132,21 @@ def segments(data: np.ndarray, first: np.ndarray, length: int, gram: int) -> Seg
     chosen = np.flatnonzero(high == places[: n + span - 1])
     again = (np.diff(chosen) < span) & (places[chosen[1:]] == places[chosen[:-1]])
     again = np.isin(low[starts], places[chosen[1:][again]])
-    return Segments(starts, windows, low[starts], _mix(body ^ windows.astype(np.uint64)), again)
+    # Smallest hashes crowd at the low end; mixed once more they spread evenly again, as bitmaps and partitions want them.
+    return Segments(starts, windows, _mix(low[starts] + MIX2), _mix(body ^ windows.astype(np.uint64)), again)
 
 
 class Bitmap:
-    """A set of 64-bit hashes that may hold more than was put in."""
+    """A set of 64-bit hashes that may hold more than was put in. Of a hash, its upper 32 bits count."""
 
     def __init__(self, words: np.ndarray):
         self.words = words
 
     @classmethod
-    def of(cls, hashes: DataFrame, column: str) -> "Bitmap":
-        at = F.shiftrightunsigned(F.col(column), 64 - BITMAP_BITS)
-        rows = hashes.groupBy(F.shiftrightunsigned(at, 6).alias("w")).agg(F.bit_or(F.expr(f"shiftleft(1L, cast(shiftrightunsigned({column}, {64 - BITMAP_BITS}) & 63 as int))")).alias("b"))
-        table = rows.toArrow()
+    def of(cls, upper: DataFrame, column: str) -> "Bitmap":
+        """Of a column with the upper 32 bits as an int. The driver gets 2**BITMAP_BITS bits, whatever the number of rows."""
+        at = f"shiftrightunsigned({column}, {32 - BITMAP_BITS})"
+        table = upper.groupBy(F.expr(f"shiftrightunsigned({at}, 6)").alias("w")).agg(F.expr(f"bit_or(shiftleft(1L, {at} & 63))").alias("b")).toArrow()
         words = np.zeros(1 << (BITMAP_BITS - 6), np.uint64)
         words[table.column("w").to_numpy()] = table.column("b").to_numpy().view(np.uint64)
         return cls(words)
@@ -137,37 +156,47 @@ class Bitmap:
         return (self.words[(at >> np.uint64(6)).astype(np.int64)] >> (at & np.uint64(63))) & np.uint64(1) == 1
 
 
+def _upper(hashes: np.ndarray) -> pa.Array:
+    """The upper 32 bits of hashes."""
+    return pa.array((hashes >> np.uint64(32)).astype(np.uint32).view(np.int32))
+
+
 def _place_hash(doc: np.ndarray, start: np.ndarray) -> np.ndarray:
     return _mix(_mix(doc.astype(np.int64).view(np.uint64)) + start.astype(np.uint64) * MIX1)
 
 
-def _stretches(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
-    """(document ids, bytes, where each text begins and the end) of slices of batches."""
-    for batch in slices(batches, "text", 4 << 20):
-        texts = batch.column("text").cast(pa.large_binary())
+def _stretches(batch: pa.RecordBatch) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """(document ids, bytes, where each text begins and the end) of slices of a batch, small enough for a processor's cache."""
+    for part in slices(iter([batch]), "text", STRETCH):
+        texts = part.column("text").cast(pa.large_binary())
         sizes = pc.fill_null(pc.binary_length(texts), 0).to_numpy(zero_copy_only=False)
         data = np.frombuffer(b"".join(x or b"" for x in texts.to_pylist()), np.uint8)
-        yield batch.column("doc_id").to_numpy(zero_copy_only=False).astype(np.int64), data, np.r_[0, np.cumsum(sizes)].astype(np.int64)
+        yield part.column("doc_id").to_numpy(zero_copy_only=False).astype(np.int64), data, np.r_[0, np.cumsum(sizes)].astype(np.int64)
+
+
+def _later(under: np.ndarray, body: np.ndarray, doc: np.ndarray, start: np.ndarray, heads: bool = False):
+    """Of rows in order: which stand at another place than the first of their (under, body); with heads, also each one's first."""
+    new = np.r_[True, (under[1:] != under[:-1]) | (body[1:] != body[:-1])] if len(under) else np.empty(0, bool)
+    head = np.maximum.accumulate(np.where(new, np.arange(len(under)), 0))
+    later = (doc != doc[head]) | (start != start[head])
+    return (later, head) if heads else later
 
 
-def _tie(data: list[bytes], length: int) -> tuple[suffix.TiedSuffixes, np.ndarray, np.ndarray]:
-    """Suffixes of the byte strings that share `length` bytes; for each byte its string, and where that begins."""
-    joined = np.frombuffer(b"".join(data), np.uint8)
-    sizes = np.array([len(x) for x in data], np.int64)
+def _tie(joined: np.ndarray, sizes: np.ndarray, length: int) -> tuple[suffix.TiedSuffixes, np.ndarray, np.ndarray]:
+    """Suffixes of byte strings that share `length` bytes; for each byte its string, and where each string begins."""
     begin = np.cumsum(sizes) - sizes
-    owner = np.repeat(np.arange(len(data)), sizes)
+    owner = np.repeat(np.arange(len(sizes)), sizes)
     end = np.repeat(begin + sizes, sizes)
     padded = np.r_[joined, np.zeros(8, np.uint8)]
     key = np.ndarray((len(joined),), ">u8", padded, strides=(1,)).astype(np.uint64)
-    # The first 8 bytes as a signed number in their order; what lies beyond a text's end counts as zero bytes.
-    left = np.minimum(end - np.arange(len(joined)), 8).astype(np.uint64)
+    # The first 7 bytes in their order, zero bytes beyond a text's end, and then whether the text has them all.
+    left = np.minimum(end - np.arange(len(joined)), 7).astype(np.uint64)
     cut = (np.uint64(8) - left) * np.uint64(8)
-    key = ((key >> cut) << cut) ^ np.uint64(1 << 63)
-    return suffix.tied_suffixes(joined, key.view(np.int64), end, length, 8, left < 8), owner, begin
+    key = (((key >> cut) << cut) | ((left == 7).astype(np.uint64) << np.uint64(7))) ^ np.uint64(1 << 63)
+    return suffix.tied_suffixes(joined, key.view(np.int64), end, length, 7, left < 7), owner, begin
 
 
-
-def repeated_windows(docs: DataFrame, length: int = 100, gram: int = 50, bucket: int = 256, id_col: str = "doc_id", text: str = "text") -> DataFrame:
+def repeated_windows(docs: DataFrame, length: int = 100, gram: int = 40, bucket: int = 4096, id_col: str = "doc_id", text: str = "text") -> DataFrame:
     """(doc_id, start, windows): runs of window starts whose `length` bytes also start earlier (smaller id, or earlier in the same text).
 
     A run names each window at most once; a window may be named by several runs. Rows of one id count as one place:
@@ -179,69 +208,127 @@ def repeated_windows(docs: DataFrame, length: int = 100, gram: int = 50, bucket:
     source = docs.select(F.col(f"`{id_col}`").cast("long").alias("doc_id"), F.col(f"`{text}`").alias("text")).where("doc_id is not null")
 
     def hashes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for _, data, first in _stretches(batches):
-            found = segments(data, first, length, gram)
-            under, n = np.unique(np.r_[found.under, found.under[found.again]], return_counts=True)
-            yield pa.RecordBatch.from_arrays([pa.array(under.view(np.int64)), pa.array(n)], ["under", "n"])
+        held: list[np.ndarray] = []
 
-    shared = source.mapInArrow(hashes, "under long, n long").groupBy("under").agg(F.sum("n").alias("n")).where("n > 1")
-    often = spark.sparkContext.broadcast(Bitmap.of(shared, "under"))
+        def out() -> pa.RecordBatch:
+            upper, n = np.unique(np.concatenate([np.empty(0, np.uint32), *held]), return_counts=True)
+            held.clear()
+            return pa.RecordBatch.from_arrays([pa.array(upper.view(np.int32)), pa.array(np.minimum(n, 2), pa.int8())], ["upper", "n"])
+
+        for batch in batches:
+            for _, data, first in _stretches(batch):
+                found = segments(data, first, length, gram)
+                held += [(x >> np.uint64(32)).astype(np.uint32) for x in (found.under, found.under[found.again])]
+                if len(held) >= 2 * TOGETHER:
+                    yield out()
+        yield out()
+
+    shared = source.mapInArrow(hashes, "upper int, n byte").groupBy("upper").agg(F.sum("n").alias("n")).where("n > 1")
+    often = spark.sparkContext.broadcast(Bitmap.of(shared, "upper"))
 
     def listed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for doc, data, first in _stretches(batches):
-            found = segments(data, first, length, gram)
-            some = often.value.holds(found.under)
-            start = found.start[some]
-            owner = np.searchsorted(first, start, side="right") - 1
-            columns = [found.under[some].view(np.int64), found.body[some].view(np.int64), doc[owner], start - first[owner], found.windows[some], found.again[some]]
-            yield pa.RecordBatch.from_arrays([pa.array(c) for c in columns], ["under", "body", "doc_id", "start", "windows", "again"])
-
-    rows = materialize(source.mapInArrow(listed, "under long, body long, doc_id long, start long, windows long, again boolean"), "segments")
-    groups = materialize(rows.groupBy("under", "body").agg(F.min(F.struct("doc_id", "start")).alias("first"), F.count("*").alias("n"), F.bool_or("again").alias("again")), "bodies")
-    copies = rows.join(groups.where("n > 1").select("under", "body", "first"), ["under", "body"]).where(F.struct("doc_id", "start") != F.col("first"))
-    whole = copies.select("doc_id", "start", "windows")
-
-    several = groups.groupBy("under").agg(F.count("*").alias("m"), F.bool_or("again").alias("any")).where("m > 1 or any")
-    different = materialize(groups.join(several, "under").select("under", "m", "first.doc_id", "first.start"), "different")
+        held: list[tuple[np.ndarray, ...]] = []
+
+        def out() -> pa.RecordBatch:
+            under, body, doc, info = (np.concatenate(x) for x in zip(*held, strict=True))
+            held.clear()
+            # What is not the first of its bytes among these is a copy already and needs no company: a group of copies that
+            # fills a table travels as one row for each time this is called.
+            order = np.lexsort((info, doc, body, under))
+            under, body, doc, info = under[order], body[order], doc[order], info[order]
+            copy = _later(under, body, doc, info >> 20)
+            under, body = np.where(copy, _mix(doc.view(np.uint64)), under), np.where(copy, np.uint64(0), body)
+            return pa.RecordBatch.from_arrays([pa.array(x) for x in (under.view(np.int64), body.view(np.int64), doc, info | copy)], ["under", "body", "doc_id", "info"])
+
+        for batch in batches:
+            for doc, data, first in _stretches(batch):
+                own = segments(data, first, length, gram)
+                some = often.value.holds(own.under)
+                start = own.start[some]
+                owner = np.searchsorted(first, start, side="right") - 1
+                held.append((own.under[some], own.body[some], doc[owner], (start - first[owner]) << 20 | own.windows[some] << 2 | own.again[some].astype(np.int64) << 1))
+                if len(held) >= TOGETHER:
+                    yield out()
+        if held:
+            yield out()
+
+    def judged(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = None  # the last group's first row
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            under, body, doc, info = (batch.column(c).to_numpy() for c in ("under", "body", "doc_id", "info"))
+            start, windows, again, copy = info >> 20, info >> 2 & 0x3FFFF, info & 2 > 0, info & 1 > 0
+            keys = under, body, doc, start
+            if held is not None:
+                keys = tuple(np.r_[h, x] for h, x in zip(held, keys, strict=True))
+            later, head = _later(*keys, True)
+            held = tuple(x[head[-1]] for x in keys)
+            follows = np.r_[False, (keys[0][1:] == keys[0][:-1]) & (keys[1][1:] == keys[1][:-1])]
+            skip = len(later) - batch.num_rows
+            copy = copy | later[skip:]
+            # A row of a place that is named already (rows of one id) is neither.
+            for kind in (copy, ~copy & ~follows[skip:]):
+                chosen = [x[kind] for x in (under, doc, start, windows, again)]
+                yield pa.RecordBatch.from_arrays([*map(pa.array, chosen), pa.array(copy[kind])], ["under", "doc_id", "start", "windows", "again", "copy"])
+
+    rows = source.mapInArrow(listed, "under long, body long, doc_id long, info long")
+    dealt = rows.repartition(partitions(spark), "under", "body").sortWithinPartitions("under", "body", "doc_id", "info")
+    told = materialize(dealt.mapInArrow(judged, "under long, doc_id long, start long, windows long, again boolean, copy boolean"), "segments")
+    whole = told.where("copy").select("doc_id", "start", "windows")
+    heads = told.where("not copy")
+    # Hashes with several bodies, or one that repeats in itself: again by a bitmap, so that only their heads are shuffled.
+    weights = heads.select(F.shiftright("under", 32).cast("int").alias("upper"), F.when(F.col("again"), 2).otherwise(1).cast("byte").alias("n"))
+    mixed = spark.sparkContext.broadcast(Bitmap.of(weights.groupBy("upper").agg(F.sum("n").alias("n")).where("n > 1"), "upper"))
+
+    def several(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            yield batch.filter(pa.array(mixed.value.holds(batch.column("under").to_numpy().view(np.uint64))))
+
+    some = materialize(heads.select("under", "doc_id", "start", "again").mapInArrow(several, "under long, doc_id long, start long, again boolean"), "heads")
+    met = some.groupBy("under").agg(F.count("*").alias("m"), F.bool_or("again").alias("any")).where("m > 1 or any").select("under", "m")
+    different = materialize(some.join(met, "under").select("under", "m", "doc_id", "start"), "different")
 
     def placed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             at = _place_hash(batch.column("doc_id").to_numpy(), batch.column("start").to_numpy())
-            yield pa.RecordBatch.from_arrays([pa.array(at.view(np.int64))], ["h"])
+            yield pa.RecordBatch.from_arrays([_upper(at)], ["upper"])
 
-    wanted = spark.sparkContext.broadcast(Bitmap.of(different.select("doc_id", "start").mapInArrow(placed, "h long"), "h"))
+    wanted = spark.sparkContext.broadcast(Bitmap.of(different.select("doc_id", "start").mapInArrow(placed, "upper int"), "upper"))
 
     def bodies(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for doc, data, first in _stretches(batches):
-            found = segments(data, first, length, gram)
-            some = often.value.holds(found.under)
-            start, windows, under = found.start[some], found.windows[some], found.under[some]
-            owner = np.searchsorted(first, start, side="right") - 1
-            inside = start - first[owner]
-            some = wanted.value.holds(_place_hash(doc[owner], inside))
-            raw = data.tobytes()
-            parts = [raw[a : a + w + length - 1] for a, w in zip(start[some].tolist(), windows[some].tolist(), strict=True)]
-            yield pa.RecordBatch.from_arrays([pa.array(under[some].view(np.int64)), pa.array(doc[owner][some]), pa.array(inside[some]), pa.array(parts, pa.binary())], ["under", "doc_id", "start", "bytes"])
-
-    texts = source.mapInArrow(bodies, "under long, doc_id long, start long, bytes binary")
-    texts = materialize(texts.join(different, ["under", "doc_id", "start"]), "ends")
+        for batch in batches:
+            for doc, data, first in _stretches(batch):
+                found = segments(data, first, length, gram)
+                some = often.value.holds(found.under)
+                start, windows, under = found.start[some], found.windows[some], found.under[some]
+                owner = np.searchsorted(first, start, side="right") - 1
+                inside = start - first[owner]
+                some = wanted.value.holds(_place_hash(doc[owner], inside))
+                raw = data.tobytes()
+                parts = [raw[a : a + w + length - 1] for a, w in zip(start[some].tolist(), windows[some].tolist(), strict=True)]
+                yield pa.RecordBatch.from_arrays([pa.array(under[some].view(np.int64)), pa.array(doc[owner][some]), pa.array(inside[some]), pa.array(parts, pa.binary())], ["under", "doc_id", "start", "bytes"])
+
+    texts = source.mapInArrow(bodies, "under long, doc_id long, start long, bytes binary").join(different, ["under", "doc_id", "start"])
+    dense = not different.where(F.col("m") > bucket).isEmpty()
+    if dense:  # they are read twice then
+        texts = materialize(texts, "ends")
 
     def compared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             lists = batch.column("parts")
             lengths = np.diff(lists.offsets.to_numpy())
             parts = lists.flatten()
-            held, sizes = parts.field("bytes").to_pylist(), np.cumsum(lengths)
+            held, sizes = parts.field("bytes"), np.cumsum(lengths)
+            bounds = np.frombuffer(held.buffers()[1], np.int32)[held.offset : held.offset + len(held) + 1] if len(held) else np.zeros(1, np.int32)
+            data = np.frombuffer(held.buffers()[2], np.uint8) if len(held) else np.empty(0, np.uint8)
             doc, start = parts.field("doc_id").to_numpy(), parts.field("start").to_numpy()
             at = 0
-            while at < len(sizes):  # whole groups, a few MB at a time
+            while at < len(sizes):  # whole groups, about a MB at a time
                 low = int(sizes[at - 1]) if at else 0
-                stop, total = at, 0
-                while stop < len(sizes) and total < 4 << 20:
-                    total += sum(len(x) for x in held[(int(sizes[stop - 1]) if stop else 0) : int(sizes[stop])])
-                    stop += 1
+                stop = max(at + 1, int(np.searchsorted(bounds[sizes], bounds[low] + (1 << 20))))
                 high = int(sizes[stop - 1])
-                found, owner, begin = _tie(held[low:high], length)
+                found, owner, begin = _tie(data[bounds[low] : bounds[high]], np.diff(bounds[low : high + 1]).astype(np.int64), length)
                 if len(found.start):
                     own = owner[found.start]
                     d, s = doc[low:high][own], start[low:high][own] + found.start - begin[own]
@@ -251,7 +338,11 @@ def repeated_windows(docs: DataFrame, length: int = 100, gram: int = 50, bucket:
                     same = np.r_[False, group[1:] == group[:-1]]
                     head = np.maximum.accumulate(np.where(same, 0, np.arange(len(d))))
                     later = (d != d[head]) | (s != s[head])
-                    yield pa.RecordBatch.from_arrays([pa.array(d[later]), pa.array(s[later]), pa.array(np.ones(int(later.sum()), np.int64))], ["doc_id", "start", "windows"])
+                    order = np.lexsort((s[later], d[later]))
+                    d, s = d[later][order], s[later][order]
+                    opens = np.flatnonzero(np.r_[True, (d[1:] != d[:-1]) | (s[1:] > s[:-1] + 1)])[: len(d)]
+                    stops = np.r_[opens[1:], len(d)] - 1
+                    yield pa.RecordBatch.from_arrays([pa.array(x) for x in (d[opens], s[opens], s[stops] - s[opens] + 1)], ["doc_id", "start", "windows"])
                 at = stop
 
     grouped = texts.where(F.col("m") <= bucket).groupBy("under").agg(F.collect_list(F.struct("doc_id", "start", "bytes")).alias("parts")).select("parts")
@@ -259,45 +350,67 @@ def repeated_windows(docs: DataFrame, length: int = 100, gram: int = 50, bucket:
 
     def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            raw, doc, start = batch.column("bytes").to_pylist(), batch.column("doc_id").to_pylist(), batch.column("start").to_pylist()
-            for k in range(0, len(raw), 4096):
-                for text, d, s in zip(raw[k : k + 4096], doc[k : k + 4096], start[k : k + 4096], strict=True):
-                    words = np.ndarray((len(text) - 7,), "<u8", np.frombuffer(text, np.uint8), strides=(1,)).astype(np.uint64)
-                    one, two = (_window_hashes(words, length, salt) for salt in (1, 2))
-                    yield pa.RecordBatch.from_arrays([pa.array(one.view(np.int64)), pa.array(two.view(np.int64)), pa.array(np.full(len(one), d)), pa.array(s + np.arange(len(one)))], ["one", "two", "doc_id", "start"])
-
-    each = texts.where(F.col("m") > bucket).mapInArrow(spread, "one long, two long, doc_id long, start long")
+            for k in range(0, batch.num_rows, 4096):
+                part = batch.slice(k, 4096)
+                raw = part.column("bytes").to_pylist()
+                sizes = np.array([len(x) for x in raw], np.int64)
+                data = np.frombuffer(b"".join(raw), np.uint8)
+                words = np.ndarray((len(data) - 7,), "<u8", data, strides=(1,)).astype(np.uint64)
+                counts = sizes - length + 1
+                owner = np.repeat(np.arange(len(raw)), counts)
+                inside = np.arange(len(owner)) - np.repeat(np.cumsum(counts) - counts, counts)
+                at = np.repeat(np.cumsum(sizes) - sizes, counts) + inside
+                one, two = (_window_hashes(words, (length,), salt)[0][at] for salt in (1, 2))
+                doc, start = (part.column(c).to_numpy()[owner] for c in ("doc_id", "start"))
+                yield pa.RecordBatch.from_arrays([pa.array(x) for x in (one.view(np.int64), two.view(np.int64), doc, start + inside)], ["one", "two", "doc_id", "start"])
+
+    found = whole.union(parted)
+    if not dense:
+        return found
+    each = materialize(texts.where(F.col("m") > bucket).mapInArrow(spread, "one long, two long, doc_id long, start long"), "windows")
     firsts = each.groupBy("one", "two").agg(F.min(F.struct("doc_id", "start")).alias("first"), F.count("*").alias("n")).where("n > 1")
-    hot = each.join(firsts, ["one", "two"]).where(F.struct("doc_id", "start") != F.col("first")).select("doc_id", "start", F.lit(1).cast("long").alias("windows"))
-    return whole.union(parted).union(hot)
+    hot = each.join(firsts, ["one", "two"]).where(F.struct("doc_id", "start") != F.col("first"))
+    return found.union(hot.select("doc_id", "start", F.lit(1).cast("long").alias("windows")))
 
 
-def remove_repeats(docs: DataFrame, length: int = 100, gram: int = 50, bucket: int = 256, id_col: str = "doc_id", text: str = "text") -> DataFrame:
+def remove_repeats(docs: DataFrame, length: int = 100, gram: int = 40, bucket: int = 4096, id_col: str = "doc_id", text: str = "text") -> DataFrame:
     """(doc_id, n_bytes, spans, kept): spans are the maximal removed runs of bytes as structs (start, stop), kept the bytes left.
 
     Null texts count as empty. Spans may cut UTF-8 characters, so kept is binary. Rows of one id are cut alike, each within
     its own length; rows with a null id are kept whole. One row for each row of docs.
     """
     runs = repeated_windows(docs, length, gram, bucket, id_col, text)
-    spans = runs.groupBy("doc_id").agg(F.sort_array(F.collect_list(F.struct("start", (F.col("start") + F.col("windows") + length - 1).alias("stop")))).alias("runs"))
+    # A run is one long: its start and its windows.
+    spans = runs.groupBy("doc_id").agg(F.collect_list(F.shiftleft("start", 32).bitwiseOR(F.col("windows"))).alias("runs"))
     source = docs.select(F.col(f"`{id_col}`").cast("long").alias("doc_id"), F.col(f"`{text}`").alias("text"))
 
+    def merged(runs: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
+        runs = np.sort(runs)
+        start, stop = np.minimum(runs >> 32, size), np.minimum((runs >> 32) + (runs & 0xFFFFFFFF) + length - 1, size)
+        stop = np.maximum.accumulate(stop)
+        opens = np.r_[True, start[1:] > stop[:-1]]
+        last = np.r_[opens[1:], True]
+        kept = start[opens] < stop[last]
+        return start[opens][kept], stop[last][kept]
+
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        kind = pa.list_(pa.struct([("start", pa.int64()), ("stop", pa.int64())]))
         for batch in slices(batches, "text"):
-            sizes, spans, left = [], [], []
-            for text, runs in zip(batch.column("text").cast(pa.large_binary()).to_pylist(), batch.column("runs").to_pylist(), strict=True):
-                text, merged = text or b"", []
-                for run in runs or ():
-                    a, b = run["start"], min(run["stop"], len(text))
-                    if merged and a <= merged[-1][1]:
-                        merged[-1][1] = max(merged[-1][1], b)
-                    elif a < b:
-                        merged.append([a, b])
+            sizes, counts, starts, stops, left = [], [], [], [], []
+            for text, runs in zip(batch.column("text").cast(pa.large_binary()).to_pylist(), batch.column("runs"), strict=True):
+                text = text or b""
                 sizes.append(len(text))
-                spans.append([{"start": a, "stop": b} for a, b in merged])
-                ends = [0, *(x for span in merged for x in span), len(text)]
-                left.append(b"".join(text[a:b] for a, b in zip(ends[::2], ends[1::2], strict=True)))
-            kind = pa.list_(pa.struct([("start", pa.int64()), ("stop", pa.int64())]))
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(sizes, pa.int64()), pa.array(spans, kind), pa.array(left, pa.binary())], ["doc_id", "n_bytes", "spans", "kept"])
+                if not runs.is_valid or not len(runs.values):
+                    counts.append(0)
+                    left.append(text)
+                    continue
+                a, b = merged(runs.values.to_numpy(), len(text))
+                counts.append(len(a))
+                starts.append(a)
+                stops.append(b)
+                left.append(b"".join(text[x:y] for x, y in zip([0, *b.tolist()], [*a.tolist(), len(text)], strict=True)))
+            inner = pa.StructArray.from_arrays([pa.array(np.concatenate([np.empty(0, np.int64), *x])) for x in (starts, stops)], ["start", "stop"])
+            spans = pa.ListArray.from_arrays(pa.array(np.cumsum([0, *counts]), pa.int32()), inner)
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(sizes, pa.int64()), spans.cast(kind), pa.array(left, pa.binary())], ["doc_id", "n_bytes", "spans", "kept"])
 
     return source.join(spans, "doc_id", "left").mapInArrow(cut, "doc_id long, n_bytes long, spans array<struct<start:long,stop:long>>, kept binary")

@@ -24,14 +24,16 @@ class TiedSuffixes:
 def tied_suffixes(symbols: np.ndarray, first: np.ndarray, end: np.ndarray, min_len: int, depth: int = 1, short: np.ndarray | None = None) -> TiedSuffixes:
     """symbols: integers to compare one by one; first: an integer key of the first `depth` symbols from each position
     in their order (equal keys, equal symbols); end: where each position's text ends, exclusive; short: where fewer than
-    `depth` are left, with the key of what is left and least symbols after it. min_len >= depth.
+    `depth` are left, with a key of what is left that comes before all that begin with it. min_len >= depth.
     Keys may hold more than the symbols (say, the document), which then parts equal suffixes.
     """
     n = len(symbols)
+    if n >= 1 << 30:
+        raise ValueError("too many symbols at once")
     none = TiedSuffixes(np.empty(0, np.int64), np.empty(0, np.int64))
     if n < 2:
         return none
-    live = np.argsort(first, kind="stable") if short is None else np.lexsort((~short, first))
+    live = np.argsort(first)
     key = first[live]
     new = np.r_[True, key[1:] != key[:-1]]
     if short is not None:
@@ -53,7 +55,7 @@ def tied_suffixes(symbols: np.ndarray, first: np.ndarray, end: np.ndarray, min_l
         inside = after < end[live]
         second = np.where(inside, rank[np.minimum(after, n - 1)], -1 - live)
         own = rank[live]
-        order = np.lexsort((second, own))
+        order = np.argsort((own << 32) + (second + n + 1))
         live, own, second = live[order], own[order], second[order]
         new = np.r_[True, (own[1:] != own[:-1]) | (second[1:] != second[:-1])]
         old = np.r_[True, own[1:] != own[:-1]]
