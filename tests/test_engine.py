@@ -78,7 +78,7 @@ def test_joins_against_plain_python(spark, algo):
     a, b = T.lines(spark, SF, "O"), T.lines(spark, SF, "F")
     left = a.df.select(F.col("i").alias("li"), F.pmod("v1", F.lit(50)).alias("x")).limit(300)
     right = b.df.select(F.col("i").alias("ri"), F.pmod("v1", F.lit(50)).alias("y")).limit(300)
-    left, right = left.localCheckpoint(), right.localCheckpoint()  # a test's own fixed rows
+    left, right = (spark.createDataFrame(x.collect(), x.schema) for x in (left, right))  # limit() alone may choose other rows each time
     spec = bucket_units([("x", "y")], 8)
     l, r = map_slices(left, right, spec, [("x", "y")])
     double = compare.cogroup_double(l, r, [("x", "y")], "li long, x long, _unit long, ri long, y long", algo)

@@ -421,3 +421,31 @@ def _session(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 __all__ = ["ORACLES", "PRIME", "QUERIES"]
+
+
+@add("q_array_sql", f"select a.i, a.j, a.v1 as mine, b.v1 as other from {T.grid_sql('O')} a join {T.grid_sql('F')} b on a.i = b.i and a.j = b.j where a.v1 > b.v1")
+def _array_sql(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .frontend import array_sql
+    from .sources.io import ArrayCatalog
+
+    catalog = ArrayCatalog()
+    for flag in "OF":
+        catalog.register(T.grid(spark, sf_dir, flag).keep("v1"))
+    return array_sql(catalog, "SELECT i, j, v1 AS mine, v12 AS other FROM grid_o JOIN grid_f ON grid_o.i = grid_f.i AND grid_o.j = grid_f.j WHERE v1 > v12", algo="merge").df
+
+
+@add("q_cross", "select l.i, r.j from (values (1, 3), (2, 5), (4, 7), (6, 3)) l(i, v), (values (2, 3), (3, 7), (4, 9), (6, 2)) r(j, w) where v = w".replace("select l.i, r.j", "select cast(l.i as bigint) as i, cast(r.j as bigint) as j"))
+def _cross(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .operators.execute import cross_arrays
+
+    return cross_arrays(fixture(spark, "left"), fixture(spark, "right"), [("v", "w")]).select("i", "j")
+
+
+for _how, _sql_how in (("left", "left join"), ("full", "full outer join")):
+
+    @add(f"q_array_outer_{_how}", f"select a.i, b.i as i2, a.v1, b.v1 as v12 from {T.grid_sql('O')} a {_sql_how} {T.grid_sql('F')} b on a.i = b.i and a.j = b.j")
+    def _array_outer(spark: SparkSession, sf_dir: str, how: str = _how) -> DataFrame:
+        from .operators.execute import outer_join
+
+        sides = [T.grid(spark, sf_dir, f).keep("v1") for f in "OF"]
+        return outer_join(*sides, [("i", "i"), ("j", "j")], how).select("i", "i2", "v1", "v12")
