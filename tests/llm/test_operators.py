@@ -421,3 +421,22 @@ def test_substrings_of_odd_rows(spark, documents):
 
 def test_scratch_is_the_shared_folder(spark):
     assert common.scratch_root(spark) == spark.conf.get("spark.checkpoint.dir")
+
+
+def test_lockstep_merging_is_the_fold():
+    model = pieces.PieceModel.load(_tokenizer_assets.path("piece_bpe_32k.model"))
+    rng = random.Random(2)
+    words = ["".join(rng.choice(["a", "b", "th", "er", "▁", "日", "🙂", ".", "in", "g", "é", "\n", "zz"]) for _ in range(rng.randrange(0, 16))) for _ in range(3000)]
+    made = pieces.Merger(model).fold(words)
+    assert [np.frombuffer(x, np.int32).tolist() for x in made] == [model.fold(w) for w in words]
+
+
+def test_long_words_take_the_heap():
+    from sentencepiece import SentencePieceProcessor
+
+    path = _tokenizer_assets.path("piece_bpe_32k.model")
+    model, library = pieces.PieceModel.load(path), SentencePieceProcessor(model_file=path)
+    rng = random.Random(9)
+    for size in (25, 60, 3000):
+        word = "".join(rng.choice("thereatinglo") for _ in range(size))
+        assert model.fold("▁" + word) == library.encode(word)

@@ -12,11 +12,15 @@ word outside it is folded by the same rule in the task that meets it. Documents
 from __future__ import annotations
 
 import heapq
+import re
 from array import array
+from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
 from functools import lru_cache
+from operator import add
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -83,6 +87,15 @@ class PieceModel:
         if self.kind == "unigram":
             return self._best_path(word)
         n, pieces = len(word), self.pieces
+        if n <= 24:
+            parts = list(word)
+            while len(parts) > 1:
+                found = [(pieces[x][1], -i) for i, x in enumerate(map(add, parts, parts[1:])) if x in pieces]
+                if not found:
+                    break
+                i = -max(found)[1]
+                parts[i : i + 2] = [parts[i] + parts[i + 1]]
+            return [x for t in parts for x in ((pieces[t][0],) if t in pieces else self.of_character(t))]
         text, after, before = list(word), list(range(1, n + 1)), list(range(-1, n - 1))
         heap: list[tuple[float, int, str]] = []
 
@@ -191,76 +204,232 @@ def encode_words(words: DataFrame, model: PieceModel) -> DataFrame:
     return ids.groupBy("word").agg(F.flatten(F.transform(F.sort_array(F.collect_list(F.struct("at", "ids"))), lambda x: x.ids)).alias("ids"))
 
 
-def _words(text: str, model: PieceModel, find) -> list[str]:
-    return find((SPACE if model.prefix else "") + text.replace(" ", SPACE)) if text else []
+class WordCutter:
+    """Words of texts, as keys that need no copying: what stands between two blanks is a word that a blank begins, one with a line end in front has none.
 
+    Texts where blanks meet or that hold the marks used here are cut by the model's pattern; their words have a zero in front.
+    """
 
-def encode(docs: DataFrame, path: str, table_words: int = 1 << 17, id_col: str = "doc_id", text: str = "text") -> DataFrame:
-    """(doc_id, ids): the library's ids of each whole text. Null and empty texts have none. Repeated rows are encoded each."""
-    import re
+    def __init__(self, model: PieceModel):
+        pattern = model.word_pattern()
+        self.find, self.prefix = re.compile(pattern).findall, model.prefix
+        self.simple = model.prefix and pattern.endswith("\n+")
 
+    def keys(self, text: str | None) -> list[str]:
+        if not text:
+            return []
+        if self.simple and "\x00" not in text and SPACE not in text and text[0] != " ":
+            marked = text.replace("\n", " \n")
+            if "  " not in marked:
+                return marked.split(" ")
+        return ["\x00" + w for w in self.find((SPACE if self.prefix else "") + text.replace(" ", SPACE))]
+
+    @staticmethod
+    def word(key: str) -> str:
+        first = key[:1]
+        return key[1:] if first == "\x00" else key if first == "\n" else SPACE + key
+
+    @staticmethod
+    def key(word: str) -> str:
+        """The key of a word as the simple way has it."""
+        return word[1:] if word[:1] == SPACE else word
+
+
+class Merger:
+    """The byte-pair fold over many words in lockstep: each step merges the best neighbours of every word that has any.
+
+    Pairs of pieces that make a piece are in a table with open addressing, sized by the model.
+    """
+
+    LONGEST, TOGETHER = 24, 4096
+    of: dict[str, "Merger"] = {}
+
+    def __init__(self, model: PieceModel):
+        self.model, pieces = model, model.pieces
+        number = {p: i for i, p in enumerate(pieces)}
+        self.ids = np.array([i for i, _ in pieces.values()], np.int32)
+        score = np.array([s for _, s in pieces.values()])
+        self.rank = np.searchsorted(np.unique(-score), -score).astype(np.int32)
+        self.none = np.int32(len(pieces))
+        single = sorted((ord(p), i) for p, i in number.items() if len(p) == 1)
+        self.points, self.single = (np.array(x, np.int64) for x in zip(*single, strict=True))
+        pairs = [(number[p[:k]], number[p[k:]], i) for p, i in number.items() for k in range(1, len(p)) if p[:k] in number and p[k:] in number]
+        left, right, made = (np.array(x, np.int64) for x in zip(*pairs, strict=True))
+        key, self.bits = left * len(pieces) + right, max(10, len(pairs).bit_length() + 3)
+        self.keys, self.to = np.full(1 << self.bits, -1, np.int64), np.zeros(1 << self.bits, np.int64)
+        waiting, self.probes = np.arange(len(key)), 0
+        while len(waiting):
+            slot = self._slot(key[waiting], self.probes)
+            free = np.flatnonzero(self.keys[slot] < 0)
+            slots, first = np.unique(slot[free], return_index=True)
+            chosen = waiting[free[first]]
+            self.keys[slots], self.to[slots] = key[chosen], made[chosen]
+            waiting = np.setdiff1d(waiting, chosen)
+            self.probes += 1
+
+    def _slot(self, key: np.ndarray, probe: int) -> np.ndarray:
+        mixed = key.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+        return ((mixed >> np.uint64(64 - self.bits)).astype(np.int64) + probe) & ((1 << self.bits) - 1)
+
+    def _joined(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
+        """The piece that two make, -1 for none; a left or right of -1 makes none."""
+        key = left * len(self.model.pieces) + right
+        out = np.full(len(key), -1, np.int64)
+        live = np.flatnonzero((left >= 0) & (right >= 0))
+        for probe in range(self.probes):
+            slot = self._slot(key[live], probe)
+            held = self.keys[slot]
+            hit = held == key[live]
+            out[live[hit]] = self.to[slot[hit]]
+            live = live[~hit & (held >= 0)]
+            if not len(live):
+                break
+        return out
+
+    def fold(self, words: list[str]) -> list[bytes]:
+        out: list[bytes | None] = [None] * len(words)
+        order = sorted((i for i, w in enumerate(words) if 0 < len(w) <= self.LONGEST), key=lambda i: len(words[i]))
+        for at in range(0, len(order), self.TOGETHER):
+            self._fold_some([words[i] for i in order[at : at + self.TOGETHER]], order[at : at + self.TOGETHER], out)
+        return [array("i", self.model.fold(w)).tobytes() if x is None else x for w, x in zip(words, out, strict=True)]
+
+    def _fold_some(self, words: list[str], places: list[int], out: list[bytes | None]) -> None:
+        sizes = np.array([len(w) for w in words])
+        width = int(sizes[-1])
+        points = np.frombuffer("".join(words).encode("utf-32-le"), "<u4").astype(np.int64)
+        found = np.minimum(np.searchsorted(self.points, points), len(self.points) - 1)
+        number = np.where(self.points[found] == points, self.single[found], -2)
+        parts = np.full((len(words), width + 1), -1, np.int64)
+        inside = np.arange(width + 1) < sizes[:, None]
+        parts[inside] = number
+        rows = np.flatnonzero(~(parts == -2).any(axis=1))  # characters without a piece: left to the fold of one word
+        parts, sizes = parts[rows], sizes[rows]
+        if not len(rows):
+            return
+        made = self._joined(parts[:, :-1].ravel(), parts[:, 1:].ravel()).reshape(len(rows), width)
+        rank = np.where(made >= 0, self.rank[made], self.none)
+        live, column = np.arange(len(rows)), np.arange(width)
+        while True:
+            best = rank[live].argmin(axis=1)
+            some = rank[live, best] < self.none
+            live, best = live[some], best[some]
+            if not len(live):
+                break
+            joined = made[live, best]
+            # What follows the merged pair moves up by one place.
+            later = column[None, :] > best[:, None]
+            moved = parts[live]
+            moved[:, :-1] = np.where(later, moved[:, 1:], moved[:, :-1])
+            moved[:, -1] = -1
+            moved[np.arange(len(live)), best] = joined
+            parts[live] = moved
+            for table, empty in ((made, -1), (rank, self.none)):
+                kept = table[live]
+                kept[:, :-1] = np.where(later[:, :-1], kept[:, 1:], kept[:, :-1])
+                kept[:, -1] = empty
+                table[live] = kept
+            sizes[live] -= 1
+            for at in (best - 1, best):
+                ok = np.flatnonzero((at >= 0) & (at < width))
+                row, at = live[ok], at[ok]
+                new = self._joined(parts[row, at], parts[row, at + 1])
+                made[row, at], rank[row, at] = new, np.where(new >= 0, self.rank[new], self.none)
+        flat = self.ids[parts[parts >= 0]].tobytes()
+        ends = np.cumsum(sizes * 4).tolist()
+        for row, a, b in zip(rows.tolist(), [0, *ends], ends, strict=False):
+            out[places[row]] = flat[a:b]
+
+
+class WordMemory:
+    """Ids of words outside the table, folded when first met: two generations of bounded size for each worker."""
+
+    of: dict[str, "WordMemory"] = {}
+
+    def __init__(self, model: PieceModel, most: int = 200_000):
+        self.merger = Merger(model) if model.kind == "bpe" else None
+        self.model, self.most, self.near, self.before = model, most, {}, {}
+
+    def learn(self, keys: set[str]) -> dict[str, bytes]:
+        """The ids of all these keys."""
+        found = {k: x for k in keys if (x := self.near.get(k) or self.before.get(k)) is not None}
+        new = [k for k in keys if k not in found]
+        words = [WordCutter.word(k) for k in new]
+        made = self.merger.fold(words) if self.merger else [array("i", self.model.fold(w)).tobytes() for w in words]
+        found.update(zip(new, made, strict=True))
+        if len(self.near) + len(found) > self.most:
+            self.before, self.near = self.near, {}
+        self.near.update(found)
+        return found
+
+
+def _speller(model: PieceModel):
+    spell = {i: p.replace(SPACE, " ").encode() for p, (i, _) in model.pieces.items()} | {i: bytes([b]) for b, i in enumerate(model.bytes_)} | {model.unknown: " ⁇ ".encode()}
+
+    def text(ids: list[int]) -> str:
+        out = b"".join(map(spell.__getitem__, ids)).decode("utf-8", "replace")
+        return out[1:] if model.prefix and out[:1] == " " else out
+
+    return text
+
+
+def encode(docs: DataFrame, path: str, table_words: int = 1 << 16, id_col: str = "doc_id", text: str = "text", back: bool = False) -> DataFrame:
+    """(doc_id, ids): the library's ids of each whole text; with back, also `text`, decoded from the ids again.
+
+    Null and empty texts have none. Repeated rows are encoded each.
+    """
     model, spark = PieceModel.load(path), docs.sparkSession
-    find = re.compile(model.word_pattern()).findall
     source = docs.select(F.col(f"`{id_col}`").alias("doc_id"), F.col(f"`{text}`").alias("text"))
 
     def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: dict[str, int] = {}
+        held, cutter = Counter(), WordCutter(model)
 
         def out() -> pa.RecordBatch:
-            batch = pa.RecordBatch.from_arrays([pa.array(list(held), pa.string()), pa.array(list(held.values()), pa.int64())], ["word", "n"])
+            batch = pa.RecordBatch.from_arrays([pa.array(list(map(cutter.word, held)), pa.string()), pa.array(list(held.values()), pa.int64())], ["word", "n"])
             held.clear()
             return batch
 
-        for batch in slices(batches, "text"):
+        for batch in slices(batches, "text", 2 << 20):
             for t in batch.column("text").to_pylist():
-                for w in _words(t or "", model, find):
-                    held[w] = held.get(w, 0) + 1
-            if len(held) > 200_000:
+                held.update(cutter.keys(t))
+            if len(held) > 300_000:
                 yield out()
         yield out()
 
     counts = source.mapInArrow(counted, "word string, n long").groupBy("word").agg(F.sum("n").alias("n"))
     frequent = materialize(counts.where(F.length("word") <= LONGEST_WORD).orderBy(F.desc("n"), "word").limit(table_words).select("word"), "words")
     table = encode_words(frequent, model).toArrow()  # table_words rows of at most LONGEST_WORD characters
-    known = spark.sparkContext.broadcast({w: array("i", ids).tobytes() for w, ids in zip(table.column("word").to_pylist(), table.column("ids").to_pylist(), strict=True)})
+    known = spark.sparkContext.broadcast({WordCutter.key(w): array("i", ids).tobytes() for w, ids in zip(table.column("word").to_pylist(), table.column("ids").to_pylist(), strict=True)})
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        import numpy as np
-
-        near: dict[str, bytes] = {}
-        for batch in slices(batches, "text"):
-            ids = []
-            for t in batch.column("text").to_pylist():
-                words = _words(t or "", model, find)
-                found = list(map(known.value.get, words))
-                if None in found:
-                    for k, w in enumerate(words):
-                        if found[k] is None:
-                            if w not in near:
-                                if len(near) > 300_000:
-                                    near.clear()
-                                near[w] = array("i", model.fold(w)).tobytes()
-                            found[k] = near[w]
-                ids.append(b"".join(found))
+        cutter, known_, spelt = WordCutter(model), known.value, _speller(model)
+        memory = WordMemory.of.setdefault(path, WordMemory(model))
+        for batch in slices(batches, "text", 2 << 20):
+            keys = [cutter.keys(t) for t in batch.column("text").to_pylist()]
+            parts = [list(map(known_.get, own)) for own in keys]
+            new = memory.learn({k for own, found in zip(keys, parts, strict=True) if None in found for k, x in zip(own, found, strict=True) if x is None})
+            ids = [b"".join([new[k] if x is None else x for k, x in zip(own, found, strict=True)] if None in found else found) for own, found in zip(keys, parts, strict=True)]
             ends = np.cumsum([0, *(len(x) // 4 for x in ids)])
             lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.frombuffer(b"".join(ids), "<i4")))
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), lists], ["doc_id", "ids"])
+            columns = {"doc_id": batch.column("doc_id"), "ids": lists}
+            if back:
+                columns["text"] = pa.array([spelt(array("i", x).tolist()) for x in ids], pa.string())
+            yield pa.RecordBatch.from_arrays(list(columns.values()), list(columns))
 
-    return source.mapInArrow(run, f"doc_id {source.schema['doc_id'].dataType.simpleString()}, ids array<int>")
+    return source.mapInArrow(run, f"doc_id {source.schema['doc_id'].dataType.simpleString()}, ids array<int>" + ", text string" * back)
 
 
 def decode(tokens: DataFrame, path: str, *carried: str) -> DataFrame:
     """(doc_id, text, and the carried columns) of encode()'s rows. Bytes that are not UTF-8 become the replacement character."""
     model = PieceModel.load(path)
-    spell = {i: p.replace(SPACE, " ").encode() for p, (i, _) in model.pieces.items()} | {i: bytes([b]) for b, i in enumerate(model.bytes_)} | {model.unknown: " ⁇ ".encode()}
     names = list(dict.fromkeys(["doc_id", *carried]))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        spelt = _speller(model)
         for batch in batches:
-            texts = []
-            for ids in batch.column("ids").to_pylist():
-                text = b"".join(map(spell.__getitem__, ids)).decode("utf-8", "replace")
-                texts.append(text[1:] if model.prefix and text[:1] == " " else text)
+            lists = batch.column("ids")
+            ids, bounds = lists.values.to_numpy(), lists.offsets.to_numpy().tolist()
+            # One text's ids as Python numbers at a time.
+            texts = [spelt(ids[a:b].tolist()) for a, b in zip(bounds, bounds[1:], strict=False)]
             yield pa.RecordBatch.from_arrays([*(batch.column(n) for n in names), pa.array(texts, pa.string())], [*names, "text"])
 
     source = tokens.select(*dict.fromkeys([*names, "ids"]))
