@@ -129,8 +129,9 @@ from m"""
 
 OP9_SQL = """
 with h as (select doc_id, hex(encode(coalesce(text, ''))) as x, octet_length(encode(coalesce(text, ''))) as n from documents),
-w as (select doc_id, x, unnest(range(n - 99)) as i from h where n >= 100),
-later as (select doc_id, i from (select doc_id, i, row_number() over (partition by md5(substr(x, 2 * i + 1, 200)) order by doc_id, i) as r from w) where r > 1),
+blocks as (select doc_id, b, substr(x, 2000 * b + 1, 2198) as y, least(n - 99 - 1000 * b, 1000) as m from (select doc_id, x, n, unnest(range((n + 900) // 1000)) as b from h where n >= 100)),
+w as (select doc_id, 1000 * b + k as i, md5(substr(y, 2 * k + 1, 200)) as body from (select doc_id, b, y, unnest(range(m)) as k from blocks)),
+later as (select doc_id, i from (select doc_id, i, row_number() over (partition by body order by doc_id, i) as r from w) where r > 1),
 marked as (select doc_id, i, case when i <= lag(i) over (partition by doc_id order by i) + 100 then 0 else 1 end as opens from later),
 numbered as (select doc_id, i, sum(opens) over (partition by doc_id order by i) as s from marked),
 spans as (select doc_id, s, min(i) as a, max(i) + 100 as b from numbered group by doc_id, s),
