@@ -78,7 +78,8 @@ def remove_repeated_chunks(docs: DataFrame, id_col: str = "doc_id", text: str =
         return _cut(frame, every).select("_id", F.explode_outer("_chunks").alias("c")).where("c.h is not null")
 
     found = materialize(listed(safe.select("_id", "_text")).select("_id", "c.idx", "c.h"), "chunks")
-    repeated = found.groupBy("h").agg(F.count("*").alias("n")).where("n > 1").select("h")
+    # A table of its own: joins with it are then of plain exchanges, of which Spark splits a hot chunk's.
+    repeated = materialize(found.groupBy("h").agg(F.count("*").alias("n")).where("n > 1").select("h"), "repeated")
     marked = found.join(repeated, "h").select(F.col("_id").alias("_marked")).distinct()
 
     # The comparison: the candidates' bytes are grouped, each group with its earliest place.
