@@ -144,7 +144,8 @@ def near_duplicates(docs: DataFrame, width: int = 3, distance: int = 3, id_col:
     joined = materialize(joined, "classes")
     least = distinct.join(joined, distinct.fp == joined.node).groupBy("component").agg(F.min("first").alias("least"))
     classes = joined.join(least, "component").select(F.col("node").alias("fp"), "least")
-    own = distinct.join(classes, "fp", "left").select("fp", F.coalesce("least", "first").alias("component_id"))
+    # A table of its own: both sides of the last join are then plain exchanges, of which Spark splits a hot fingerprint's.
+    own = materialize(distinct.join(classes, "fp", "left").select("fp", F.coalesce("least", "first").alias("component_id")), "members")
     return marked.join(own, "fp").select("doc_id", "fp", "component_id")
 
 
