@@ -376,6 +376,53 @@ def test_passages_of_lines_go_once(spark, documents):
     assert next(r.text for r in made if r.doc_id == 7) is None
 
 
+def plain_passages(rows):
+    """Lines left of each text, where no two lines that are not blank stand in a row as they do earlier."""
+    seen, out = set(), {}
+    for d, text in sorted(rows):
+        lines = text.split("\n")
+        solid = [i for i, x in enumerate(lines) if x.strip(" \n\t\r")]
+        gone = set()
+        for a, b in zip(solid, solid[1:], strict=False):
+            body = "\n".join(lines[a : b + 1])
+            if body in seen:
+                gone.update(range(a, b + 1))
+            seen.add(body)
+        out[d] = ("\n".join(x for i, x in enumerate(lines) if i not in gone), len(gone))
+    return out
+
+
+def test_passages_of_two_to_eight_lines_are_all_found(spark, documents):
+    rng = random.Random(3)
+    passages = [[f"passage {k} line {i}{rng.choice(['', ' and more'])}" + "\n" * (i % 3 == 2) for i in range(k)] for k in range(2, 9) for _ in range(6)]
+    rows = [(i, "\n".join(p)) for i, p in enumerate(passages)]
+    rows += [(100 + i, "\n".join([f"own {i} {j}" for j in range(rng.randrange(4))] + p + [f"end {i}"])) for i, p in enumerate(passages)]
+    rows += [(300, "a b\nc d\na b\nc d\na b"), (301, "\n\n \n"), (302, ""), (303, "a b\n\nc d"), (304, "c d")]
+    made = {r.doc_id: (r.text, r.n_removed_lines) for r in line_dedup.remove_repeated_passages(documents(rows)).collect()}
+    assert made == plain_passages(rows)
+    assert all("passage" not in made[100 + i][0] for i in range(len(passages)))
+
+
+def test_passages_of_the_sample(spark):
+    made = {r.doc_id: (r.text, r.n_removed_lines) for r in line_dedup.remove_repeated_passages(docs_of(spark)).collect()}
+    assert made == plain_passages([(d, t) for d, t in texts_of(spark).items()])
+
+
+def test_the_pipeline_leaves_no_repeated_passage(spark, documents):
+    import corpus_pipeline
+
+    rows = [(i, f"own {i}\nshared one\nshared two\nend {i}", "en", "web", 9) for i in range(3)] + [(3, "shared one\nshared two", "en", "web", 9)]
+    made = corpus_pipeline.lines(spark, documents(rows, "doc_id long, text string, lang string, source string, n_chars long"), SF)
+    assert {r.doc_id: r.text for r in made.collect()} == {0: rows[0][1], 1: "own 1\nend 1", 2: "own 2\nend 2"}
+
+
+def test_odd_rows_have_no_passages(spark, documents):
+    rows = [(None, "a\nb", "x"), (5, "a\nb\nc", "x"), (5, "c\na\nb", "x"), (6, None, "x")]
+    made = line_dedup.remove_repeated_passages(documents(rows, "doc_id long, text string, n_lines string")).collect()
+    assert sorted((str(r.doc_id), r.text, r.n_lines, r.n_removed_lines) for r in made if r.text is not None) == [("5", "c", 3, 2), ("5", "c", 3, 2), ("None", "a\nb", 2, 0)]
+    assert [(r.doc_id, r.n_lines) for r in made if r.text is None] == [(6, 0)]
+
+
 def plain_removed(rows, length):
     seen, out = set(), {}
     for d, text in sorted(rows):

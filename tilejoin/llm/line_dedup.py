@@ -6,10 +6,15 @@ removed; the earliest occurrence stays.
 
 Hashes find the candidates; the bytes of candidates alone are shuffled and grouped, which is the comparison. A chunk that
 a third of all documents hold is one row a task after the partial aggregation, and its joins are split by Spark where skewed.
+
+A chunk misses a passage that too few boundaries fall into. remove_repeated_passages() needs none: every two lines in a row are
+compared, blank lines between them included, so a repeat of two lines or more is found at any length and wherever it stands.
 """
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -62,21 +67,11 @@ def _cut(docs: DataFrame, every: int, where: Column | None = None) -> DataFrame:
     return docs.withColumn("_chunks", made if where is None else F.when(where, made))
 
 
-def remove_repeated_chunks(docs: DataFrame, id_col: str = "doc_id", text: str = "text", every: int = 4) -> DataFrame:
-    """docs with the text without repeated chunks, and the columns n_lines, n_removed_lines (replaced if docs has them).
+def _later(safe: DataFrame, listed: Callable[[DataFrame], DataFrame]) -> DataFrame:
+    """(_id, _drop): structs (idx, h, body) of the parts of each text that an earlier place has; body is null where the hash is enough.
 
-    A null text stays null with 0 lines; an empty text is one empty line. Rows of one id are told apart by their chunks:
-    a chunk at the same place in both is no repeat. Rows with a null id count as earlier than all others and keep their text.
-    A text of which all is removed is empty. All other columns of docs come back as they are.
+    listed gives (_id, c) of some rows of safe, c a struct that holds idx, h and body.
     """
-    renamed = {c: f"_c{i}" for i, c in enumerate(docs.columns) if c not in ("n_lines", "n_removed_lines")}
-    safe = docs.select(*(F.col(f"`{c}`").alias(n) for c, n in renamed.items()))
-    safe = safe.withColumns({"_id": F.col(renamed[id_col]), "_text": F.col(renamed[text])})
-
-    def listed(frame: DataFrame) -> DataFrame:
-        # The outer form: the other one would compute the chunks twice, to find out whether there are any.
-        return _cut(frame, every).select("_id", F.explode_outer("_chunks").alias("c")).where("c.h is not null")
-
     found = materialize(listed(safe.select("_id", "_text")).select("_id", "c.idx", "c.h"), "chunks")
     # A table of its own: joins with it are then of plain exchanges, of which Spark splits a hot chunk's.
     repeated = materialize(found.groupBy("h").agg(F.count("*").alias("n")).where("n > 1").select("h"), "repeated")
@@ -93,7 +88,25 @@ def remove_repeated_chunks(docs: DataFrame, id_col: str = "doc_id", text: str =
     if not compared.where("bodies > 1").isEmpty():
         mixed = candidates.join(compared.where("bodies > 1"), "h", "left_semi")
         later = later.union(mixed.join(groups.where("n > 1"), ["h", "body"]).where(elsewhere).select("_id", "idx", "h", "body"))
-    decided = later.groupBy("_id").agg(F.collect_set(F.struct("idx", "h", "body")).alias("_drop")).where("_id is not null")
+    return later.groupBy("_id").agg(F.collect_set(F.struct("idx", "h", "body")).alias("_drop")).where("_id is not null")
+
+
+def remove_repeated_chunks(docs: DataFrame, id_col: str = "doc_id", text: str = "text", every: int = 4) -> DataFrame:
+    """docs with the text without repeated chunks, and the columns n_lines, n_removed_lines (replaced if docs has them).
+
+    A null text stays null with 0 lines; an empty text is one empty line. Rows of one id are told apart by their chunks:
+    a chunk at the same place in both is no repeat. Rows with a null id count as earlier than all others and keep their text.
+    A text of which all is removed is empty. All other columns of docs come back as they are.
+    """
+    renamed = {c: f"_c{i}" for i, c in enumerate(docs.columns) if c not in ("n_lines", "n_removed_lines")}
+    safe = docs.select(*(F.col(f"`{c}`").alias(n) for c, n in renamed.items()))
+    safe = safe.withColumns({"_id": F.col(renamed[id_col]), "_text": F.col(renamed[text])})
+
+    def listed(frame: DataFrame) -> DataFrame:
+        # The outer form: the other one would compute the chunks twice, to find out whether there are any.
+        return _cut(frame, every).select("_id", F.explode_outer("_chunks").alias("c")).where("c.h is not null")
+
+    decided = _later(safe, listed)
 
     drop = F.col("_drop")
     touched = drop.isNotNull()
@@ -116,6 +129,60 @@ def remove_repeated_chunks(docs: DataFrame, id_col: str = "doc_id", text: str =
     return rebuilt.select(*(v.alias(c) for c, v in outcome.items()))
 
 
+def _solid_places(lines: Column) -> Column:
+    """The places, from 0, of the lines that are not blank."""
+    solid = lambda x: F.trim(F.translate(x, "\n\t\r", "   ")) != ""
+    return F.filter(F.transform(lines, lambda x, i: F.when(solid(x), i)), lambda i: i.isNotNull())
+
+
+def _pairs(lines: Column) -> Column:
+    """Structs (idx, body, h) of each line that is not blank with the next one that is not, and the blank ones between them."""
+
+    def pairs(solid: Column) -> Column:
+        ends = F.transform(F.slice(solid, F.lit(1), F.greatest(F.size(solid) - 1, F.lit(0))), lambda a, k: F.struct(a.alias("idx"), F.get(solid, k + 1).alias("last")))
+        bodies = F.transform(ends, lambda c: F.struct(c.idx.alias("idx"), F.array_join(F.slice(lines, c.idx + 1, c["last"] - c.idx + 1), "\n").alias("body")))
+        return F.transform(bodies, lambda c: F.struct(c.idx.alias("idx"), c.body.alias("body"), F.xxhash64(c.body).alias("h")))
+
+    return let(_solid_places(lines), pairs)
+
+
+def remove_repeated_passages(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
+    """docs without any passage of two lines or more that an earlier place has, and the columns n_lines, n_removed_lines (replaced if docs has them).
+
+    Blank lines make no passage, but belong to the one they stand in. The first place of each line always stays. Nulls, empty
+    texts, repeated and null ids are treated as by remove_repeated_chunks().
+    """
+    renamed = {c: f"_c{i}" for i, c in enumerate(docs.columns) if c not in ("n_lines", "n_removed_lines")}
+    safe = docs.select(*(F.col(f"`{c}`").alias(n) for c, n in renamed.items()))
+    safe = safe.withColumns({"_id": F.col(renamed[id_col]), "_text": F.col(renamed[text])})
+    split = F.split("_text", "\n")
+    decided = _later(safe, lambda frame: frame.select("_id", F.explode_outer(let(split, _pairs)).alias("c")).where("c.h is not null"))
+
+    def after(lines: Column) -> Column:
+        def places(solid: Column) -> Column:
+            # Each pair as this row has it: rows of one id may have other texts.
+            def of(d: Column) -> Column:
+                last = F.when(F.array_position(solid, d.idx) > 0, F.get(solid, F.array_position(solid, d.idx).cast("int")))
+                return let(last, lambda z: F.struct(d.idx.alias("idx"), z.alias("last"), d.h.alias("h"), d.body.alias("want"), F.array_join(F.slice(lines, d.idx + 1, z - d.idx + 1), "\n").alias("body")))
+
+            same = F.filter(F.transform("_drop", of), lambda c: (F.xxhash64(c.body) == c.h) & F.coalesce(c.body == c.want, F.lit(True)) & c["last"].isNotNull())
+            return F.flatten(F.transform(same, lambda c: F.sequence(c.idx, c["last"])))
+
+        def rest(kept: Column) -> Column:
+            return F.struct(F.array_join(F.transform(kept, lambda i: F.get(lines, i)), "\n").alias("text"), (F.size(lines) - F.size(kept)).alias("n_gone"))
+
+        return let(F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), let(_solid_places(lines), places)), rest)
+
+    touched = F.col("_drop").isNotNull()
+    rebuilt = safe.join(decided, "_id", "left").withColumn("_after", F.when(touched, let(split, after)))
+    outcome = {
+        **{c: F.when(touched, F.col("_after.text")).otherwise(F.col("_text")) if c == text else F.col(n) for c, n in renamed.items()},
+        "n_lines": F.when(F.col("_text").isNull(), 0).otherwise(F.size(split)).cast("long"),
+        "n_removed_lines": F.when(touched, F.col("_after.n_gone")).otherwise(0).cast("long"),
+    }
+    return rebuilt.select(*(v.alias(c) for c, v in outcome.items()))
+
+
 ORACLE = f"""
 with lines as (
   select doc_id, text, string_split(text, chr(10)) as ls from documents
@@ -140,3 +207,22 @@ select d.doc_id, case when max(gone::int) = 1 then coalesce(string_agg(case when
   cast(coalesce(sum(size), 0) as bigint) as n_lines, cast(coalesce(sum(case when gone then size end), 0) as bigint) as n_removed_lines
 from documents d left join judged j on d.doc_id = j.doc_id group by d.doc_id
 """
+
+PASSAGES_ORACLE = """
+with split as (
+  select doc_id, string_split(text, chr(10)) as ls from documents where text is not null
+), lines as (
+  select doc_id, ls, unnest(ls) as line, unnest(range(len(ls))) as i from split
+), pairs as (
+  select doc_id, i, lead(i) over (partition by doc_id order by i) as z, ls from lines where trim(translate(line, chr(9) || chr(13), '  ')) <> ''
+), judged as (
+  select doc_id, i, z, row_number() over (partition by array_to_string(list_slice(ls, i + 1, z + 1), chr(10)) order by doc_id, i) > 1 as later from pairs where z is not null
+), gone as (
+  select distinct doc_id, unnest(range(i, z + 1)) as i from judged where later
+), sums as (
+  select l.doc_id, coalesce(string_agg(case when g.i is null then line end, chr(10) order by l.i), '') as text, count(*) as n_lines, count(g.i) as n_removed_lines
+  from lines l left join gone g on l.doc_id = g.doc_id and l.i = g.i group by l.doc_id
+)
+select d.doc_id, s.text, cast(coalesce(n_lines, 0) as bigint) as n_lines, cast(coalesce(n_removed_lines, 0) as bigint) as n_removed_lines
+from documents d left join sums s on d.doc_id = s.doc_id
+"""

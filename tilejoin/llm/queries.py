@@ -69,6 +69,10 @@ def op7_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_dedup.remove_repeated_chunks(table(spark, sf_dir, "documents")).select("doc_id", "text", "n_lines", "n_removed_lines")
 
 
+def op7_line_passages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_dedup.remove_repeated_passages(table(spark, sf_dir, "documents")).select("doc_id", "text", "n_lines", "n_removed_lines")
+
+
 def op8_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     from . import packing
 
@@ -98,6 +102,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op5_perplexity": op5_perplexity,
     "op6_simhash": op6_simhash,
     "op7_line_dedup": op7_line_dedup,
+    "op7_line_passages": op7_line_passages,
     "op8_best_fit_packing": op8_best_fit_packing,
     "op9_suffix_array_dedup": op9_suffix_array_dedup,
     "op10_quality_rules": op10_quality_rules,
@@ -144,6 +149,7 @@ from h left join sums using (doc_id) left join kept using (doc_id)"""
 
 ORACLE_SQL: dict[str, str] = {
     "op7_line_dedup": line_dedup.ORACLE,
+    "op7_line_passages": line_dedup.PASSAGES_ORACLE,
     "op9_suffix_array_dedup": OP9_SQL,
     "op10_quality_rules": OP10_SQL,
 }
