@@ -200,6 +200,25 @@ def test_pseudonyms_keep_the_format(text, kind, shape):
     assert pii.pseudonymise(text, pii.Feistel(b"other"))[0] != made[4:-4]
 
 
+@pytest.mark.parametrize(
+    "value",
+    ["10.0.0.1", "8.8.8.8", "password=hunter2x", "AIza" + "aBcDeFgHiJ" * 3, "AKIA" + "ABCDEFGH" * 2, "ghp_" + "abCdE" * 4, "sk-" + "abcde" * 4, "xoxb-abcdefghij", "a1b2c3d4e5f6" * 3, "JOHN.DOE@ACME.COM", "ab@cd.org", "GB82WEST12345698765432"],
+)
+def test_a_value_alone_in_its_text_is_replaced_as_anywhere(value):
+    cipher = pii.Feistel(b"key")
+    alone, counts = pii.pseudonymise(f"see {value} ok", cipher)
+    beside, _ = pii.pseudonymise(f"see {value} ok, in 1999 @ home", cipher)
+    assert sum(counts.values()) == 1 and value not in alone
+    assert beside == f"{alone}, in 1999 @ home"
+
+
+def test_addresses_are_linked_whatever_their_case():
+    cipher = pii.Feistel(b"key")
+    lower, mixed, upper = (pii.pseudonymise(a, cipher)[0] for a in ("john.doe7@acme.com", "John.Doe7@Acme.com", "JOHN.DOE7@ACME.COM"))
+    assert lower == mixed.lower() == upper.lower() and not {"john", "doe", "acme"} & set(re.split("[.@7]", lower))
+    assert mixed[0].isupper() and mixed[1:4].islower() and upper.isupper()
+
+
 def test_check_digits_and_clean_texts():
     cipher = pii.Feistel(b"key")
     card = "".join(c for c in pii.pseudonymise("4111111111111111", cipher)[0])

@@ -101,8 +101,10 @@ def _put(text: str, digits: str) -> str:
 def _email(cipher: Feistel, found: re.Match) -> str:
     name, _, host = found[0].rpartition("@")
     head, dot, top = host.rpartition(".")
-    new = cipher.symbols(b"name-digits", cipher.symbols(b"name", name, string.ascii_lowercase), string.digits)
-    return f"{new}@{cipher.symbols(b'host-digits', cipher.symbols(b'host', head, string.ascii_lowercase), string.digits)}{dot}{top}"
+    new = cipher.symbols(b"name-digits", cipher.symbols(b"name", name.lower(), string.ascii_lowercase), string.digits)
+    new += "@" + cipher.symbols(b"host-digits", cipher.symbols(b"host", head.lower(), string.ascii_lowercase), string.digits)
+    # Addresses that differ in case alone are one; each keeps its own capitals' places.
+    return "".join(c.upper() if o.isupper() else c for c, o in zip(new, f"{name}@{head}", strict=True)) + dot + top
 
 
 def _iban(cipher: Feistel, found: re.Match) -> str | None:
@@ -210,7 +212,8 @@ KINDS: tuple[tuple[str, str, Callable[[Feistel, re.Match], str | None]], ...] =
     ("card", r"(?<![\d.])(?:\d{4}[ -]\d{4}[ -]\d{4}[ -]\d{1,7}|\d{4}[ -]\d{6}[ -]\d{5}|\d{13,19})(?![\d])", _card),
     ("phone", r"(?<![\w.])(?:\+|00)\d{1,3}[ .-]?(?:\(\d{1,4}\)[ .-]?)?\d{1,4}(?:[ .-]?\d{2,4}){1,4}(?!\d)|(?<![\w.])\(?\d{3}\)?[ .-]\d{3}[ .-]\d{4}(?!\d)|(?<![\w.])0\d{2,4}[ /-]\d{3,4}[ -]?\d{3,5}(?!\d)", _phone),
 )
-_MAYBE = re.compile(r"\d{3}|\d\D\d{2}|@|AKIA|ASIA|gh[pousr]_|sk-|xox")
+#: Every match of KINDS holds one of these: an e-mail address its @, a secret with a prefix the prefix, all others a digit.
+_MAYBE = re.compile(r"\d|@|AKIA|ASIA|gh[pousr]_|sk-|xox[abp]-|AIza")
 _PATTERNS = tuple((kind, re.compile(pattern), make) for kind, pattern, make in KINDS)
 
 
