@@ -265,6 +265,15 @@ def test_perplexity_on_held_out_labels(spark):
     assert np.mean([kept[r.doc_id] for r in held if r.quality == 1]) > 0.9
 
 
+def test_perplexity_rejects_held_out_bad_texts(spark):
+    folder = SF.replace("0.001", "0.1")
+    docs, labels = (spark.read.parquet(f"{folder}/{t}.parquet") for t in ("documents", "labels"))
+    held = labels.where("doc_id % 2 = 1")
+    judged = perplexity.classify(docs, labels.where("quality = 1 and doc_id % 2 = 0")).join(held, "doc_id")
+    share = {r.quality: r.share for r in judged.groupBy("quality").agg(F.avg(F.col("kept").cast("int")).alias("share")).collect()}
+    assert share[1] > 0.97 and share[0] < 0.12, share
+
+
 def plain_quality(text):
     words = re.findall(r"[^\x20\x09-\x0D]+", text or "")
     seen, repeat = {}, set()

@@ -3,7 +3,7 @@
 The model is one of characters, folded to 64 symbols: n-grams of ORDER symbols have 24 bits, so a table of them has
 at most 2**24 rows however large the corpus is. Counts of all trusted text are sharded by n-gram; contexts, continuation
 counts and lower orders are joined to them shard by shard, and so are the n-grams that the scored texts have. The
-one table that is broadcast, a log-probability for each n-gram, is bounded by the alphabet: 64 MB.
+one table that is broadcast, a log-probability for each n-gram that occurs, is bounded by the alphabet: 128 MB.
 """
 
 from __future__ import annotations
@@ -153,15 +153,16 @@ def gram_logs(grams: DataFrame, model: Model) -> DataFrame:
 def perplexities(docs: DataFrame, model: Model, id_col: str = "doc_id", text: str = "text", group: str = "lang") -> DataFrame:
     """(doc_id, lang, n_symbols, log_perplexity): the mean negative log-probability of a character; null for an empty text."""
     logs = gram_logs(gram_counts(docs, text), model).toArrow()
-    dense = np.zeros(SYMBOLS**ORDER, np.float32)
-    dense[logs.column("gram").to_numpy()] = logs.column("logp").to_numpy()
-    known = docs.sparkSession.sparkContext.broadcast(dense)
+    # Sent as n-grams that occur, each with its place: a table of all would be 64 MB on every disk, for each of three models.
+    known = docs.sparkSession.sparkContext.broadcast((logs.column("gram").to_numpy().astype(np.int32), logs.column("logp").to_numpy().astype(np.float32)))
     source = docs.select(F.col(f"`{id_col}`").alias("doc_id"), F.col(f"`{group}`").alias("lang"), F.col(f"`{text}`").alias("text"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        dense = np.zeros(SYMBOLS**ORDER, np.float32)
+        dense[known.value[0]] = known.value[1]
         for batch in slices(batches, "text", 1 << 20):
             code, sizes = _grams(batch.column("text").to_pylist())
-            sums = np.r_[0.0, np.cumsum(known.value[code], dtype=np.float64)]
+            sums = np.r_[0.0, np.cumsum(dense[code], dtype=np.float64)]
             ends = np.cumsum(sizes)
             with np.errstate(invalid="ignore", divide="ignore"):
                 mean = -(sums[ends] - sums[ends - sizes]) / sizes
@@ -170,23 +171,27 @@ def perplexities(docs: DataFrame, model: Model, id_col: str = "doc_id", text: st
     return source.mapInArrow(run, f"doc_id {source.schema['doc_id'].dataType.simpleString()}, lang {source.schema['lang'].dataType.simpleString()}, n_symbols long, log_perplexity double")
 
 
-def classify(docs: DataFrame, trusted: DataFrame, quantile: float = 0.99, slack: float = 0.3, id_col: str = "doc_id", text: str = "text", group: str = "lang") -> DataFrame:
+def classify(docs: DataFrame, trusted: DataFrame, quantile: float = 0.99, id_col: str = "doc_id", text: str = "text", group: str = "lang") -> DataFrame:
     """(doc_id, lang, n_symbols, log_perplexity, threshold, kept) of each row of docs.
 
     trusted: ids of texts to learn from; all of them are. The threshold of a language is the quantile of the log-perplexity of its
-    trusted texts, plus slack; a language without trusted texts (or null) takes that of all. Empty and null texts are not kept.
+    trusted texts, each half of them (copies in the same) under a model of the other half: a model knows its own texts too well,
+    the more so the fewer there are. A language without trusted texts (or null) takes the threshold of all. Empty and null texts are not kept.
     Without any trusted text there is no threshold and nothing is kept. Ids that repeat in trusted count once; repeated rows of docs are judged each.
     """
     good = trusted.select(F.col(f"`{id_col}`")).distinct()
     # Always by shuffle: a plan that is cheap as long as the list of ids is short would not show what a long one costs.
-    model = train(docs.select(id_col, text).join(good.hint("merge"), id_col, "left_semi"), text)
-    scored = materialize(perplexities(docs, model, id_col, text, group), "perplexities")
-    known = scored.join(good.select(F.col(f"`{id_col}`").alias("doc_id")), "doc_id", "left_semi").where("log_perplexity is not null")
+    known = docs.select(id_col, text, group).join(good.hint("merge"), id_col, "left_semi")
+    known = materialize(known.withColumn("_half", F.xxhash64(F.col(f"`{text}`")).bitwiseAND(1)), "trusted")
+    scored = materialize(perplexities(docs, train(known, text), id_col, text, group), "perplexities")
+    halves = [known.where(F.col("_half") == k) for k in (0, 1)]
+    unseen = [materialize(perplexities(halves[k], train(halves[1 - k], text), id_col, text, group), "held") for k in (0, 1)]
+    held = unseen[0].union(unseen[1]).where("log_perplexity is not null")
     limit = F.percentile_approx("log_perplexity", F.lit(quantile), F.lit(10_000))
-    by_group = materialize(known.where("lang is not null").groupBy("lang").agg(limit.alias("own")), "thresholds")
+    by_group = materialize(held.where("lang is not null").groupBy("lang").agg(limit.alias("own")), "thresholds")
     if by_group.count() <= MOST_BROADCAST:
         by_group = F.broadcast(by_group)
-    overall = known.agg(limit.alias("overall"))
+    overall = held.agg(limit.alias("overall"))
     judged = scored.join(by_group, "lang", "left").join(F.broadcast(overall))
-    threshold = F.coalesce("own", "overall") + F.lit(slack)
+    threshold = F.coalesce("own", "overall")
     return judged.select("doc_id", "lang", "n_symbols", "log_perplexity", threshold.alias("threshold"), F.coalesce(F.col("log_perplexity") <= threshold, F.lit(False)).alias("kept"))
