@@ -6,30 +6,64 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-#: Assignments of up to so many units are broadcast (16 bytes each); longer ones are joined by shuffle.
+#: Assignments of up to so many units are broadcast (24 bytes each); longer ones are joined by shuffle.
 MOST_BROADCAST = 4_000_000
 
 
-def assignment_frame(spark: SparkSession, home: np.ndarray) -> DataFrame:
+def lanes(spark: SparkSession, k: int) -> int:
+    """How many partitions a site has: its share of the larger of the cluster's cores and the session's shuffle partitions."""
+    most = max(spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    return max(1, -(-most // k))
+
+
+def assignment_frame(spark: SparkSession, home: np.ndarray, parts: np.ndarray | None = None, left_larger: np.ndarray | None = None) -> DataFrame:
+    """(unit, home, parts, left_larger): parts above 1 deal a unit's larger side over so many partitions of its site."""
     import pyarrow as pa
 
-    return spark.createDataFrame(pa.table({"unit": np.arange(len(home), dtype=np.int64), "home": home.astype(np.int32)}))
+    n = len(home)
+    parts = np.ones(n, np.int32) if parts is None else parts.astype(np.int32)
+    larger = np.ones(n, bool) if left_larger is None else left_larger
+    return spark.createDataFrame(pa.table({"unit": np.arange(n, dtype=np.int64), "home": home.astype(np.int32), "parts": parts, "left_larger": larger}))
+
+
+def hot_parts(left: np.ndarray, right: np.ndarray, k: int, per_site: int) -> np.ndarray:
+    """Into how many parts each unit is dealt: one, unless it holds over twice the mean of a partition; per_site at most."""
+    size = left + right
+    fair = max(float(size.sum()) / (k * per_site), 1.0)
+    return np.where(size > 2 * fair, np.minimum(np.ceil(size / fair), per_site), 1).astype(np.int32)
+
+
+def hot_frame(stats: DataFrame, assignment: DataFrame, k: int, per_site: int) -> DataFrame:
+    """The same for an assignment that no driver holds."""
+    units = stats.groupBy("unit").agg(F.sum("n_left").alias("l"), F.sum("n_right").alias("r"))
+    fair = F.broadcast(stats.agg(F.greatest(F.lit(1.0), F.sum(F.col("n_left") + F.col("n_right")) / F.lit(k * per_site)).alias("fair")))
+    size = F.col("l") + F.col("r")
+    parts = F.when(size > 2 * F.col("fair"), F.least(F.ceil(size / F.col("fair")), F.lit(per_site))).otherwise(1).cast("int")
+    return assignment.join(units, "unit").crossJoin(fair).select("unit", "home", parts.alias("parts"), (F.col("l") >= F.col("r")).alias("left_larger"))
 
 
-def align(cells: DataFrame, assignment: DataFrame, k: int, units: int, per_site: int = 1) -> DataFrame:
+def align(cells: DataFrame, assignment: DataFrame, k: int, units: int, per_site: int = 1, left: bool = True, split: bool = False) -> DataFrame:
     """cells (with _unit) with `site`, in partitions of one site each: per_site of them to a site, by unit.
 
     Plain hash partitioning would put several sites in one partition and leave others empty: rows go by the site's number itself.
-    A unit without a site would vanish here; the assignment must name every unit of both sides.
+    With split, a unit of several parts has its larger side dealt over them by the cells' hash and its smaller side sent to
+    each, so every pair of cells still meets in one place. A unit without a site would vanish here; the assignment must name
+    every unit of both sides.
     """
-    mapped = assignment.select(F.col("unit").alias("_unit"), F.col("home").alias("site"))
+    mapped = assignment.select(F.col("unit").alias("_unit"), F.col("home").alias("site"), *(["parts", "left_larger"] if split else []))
     if units <= MOST_BROADCAST:
         mapped = F.broadcast(mapped)
     joined = cells.join(mapped, "_unit")
     if per_site == 1:
-        return joined.repartitionById(k, "site")
-    lane = (F.col("site") * per_site + F.pmod("_unit", F.lit(per_site))).cast("int")
-    return joined.withColumn("site", lane).repartitionById(k * per_site, "site")
+        return joined.drop("parts", "left_larger").repartitionById(k, "site")
+    place = F.col("_unit")
+    if split:
+        dealt = F.col("left_larger") if left else ~F.col("left_larger")
+        own = F.array(F.pmod(F.xxhash64(*map(F.col, cells.columns)), F.col("parts")).cast("int"))
+        joined = joined.withColumn("_part", F.explode(F.when((F.col("parts") == 1) | dealt, own).otherwise(F.sequence(F.lit(0), F.col("parts") - 1))))
+        place = place + F.col("_part")
+    lane = (F.col("site") * per_site + F.pmod(place, F.lit(per_site))).cast("int")
+    return joined.withColumn("site", lane).drop("parts", "left_larger", "_part").repartitionById(k * per_site, "site")
 
 
 def assemble(aligned: DataFrame, order: list[str]) -> DataFrame:

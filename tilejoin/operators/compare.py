@@ -8,6 +8,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .align import MOST_BROADCAST
+
 
 def _named(right: DataFrame) -> DataFrame:
     """The right side under names of its own. Fields of the two sides differ already."""
@@ -23,27 +25,32 @@ def _on(keys: list[tuple[str, str]], unit: bool = True) -> Column:
     return on
 
 
-def compare_merge(left: DataFrame, right: DataFrame, keys: list[tuple[str, str]]) -> DataFrame:
+def compare_merge(left: DataFrame, right: DataFrame, keys: list[tuple[str, str]], how: str = "inner") -> DataFrame:
     """Two cursors over sides in the order of the keys; a side that assemble() has sorted is not sorted again."""
-    return left.hint("merge").join(_named(right), _on(keys, unit=False))
+    return left.hint("merge").join(_named(right), _on(keys, unit=False), how)
+
 
+def compare_hash(left: DataFrame, right: DataFrame, keys: list[tuple[str, str]], left_small: DataFrame | None = None, units: int = 1 << 62, how: str = "inner") -> DataFrame:
+    """Builds on the right side; with left_small (units whose left part is the smaller), on each unit's smaller side, in two joins.
 
-def compare_hash(left: DataFrame, right: DataFrame, keys: list[tuple[str, str]], left_small: DataFrame | None = None) -> DataFrame:
-    """Builds on the right side; with left_small (units whose left part is the smaller), on each unit's smaller side, in two joins."""
+    units: how many there are; the list of the chosen ones is broadcast only if they are few.
+    """
     if left_small is None:
-        return left.join(_named(right).hint("shuffle_hash"), _on(keys))
-    chosen = F.broadcast(left_small.select("_unit"))
+        return left.join(_named(right).hint("shuffle_hash"), _on(keys), how)
+    chosen = left_small.select("_unit")
+    if units <= MOST_BROADCAST:
+        chosen = F.broadcast(chosen)
     by_left = left.join(chosen, "_unit", "left_semi").hint("shuffle_hash").join(_named(right.join(chosen, "_unit", "left_semi")), _on(keys))
     by_right = left.join(chosen, "_unit", "left_anti").join(_named(right.join(chosen, "_unit", "left_anti")).hint("shuffle_hash"), _on(keys))
     return by_left.unionByName(by_right)
 
 
-def compare_nested(left: DataFrame, right: DataFrame, keys: list[tuple[str, str]]) -> DataFrame:
+def compare_nested(left: DataFrame, right: DataFrame, keys: list[tuple[str, str]], how: str = "inner") -> DataFrame:
     """All pairs of a unit. The equalities are written as two inequalities, which the planner does not take for join keys."""
     on = (F.col("site") == F.col("_site_r")) & (F.col("_unit") == F.col("_unit_r"))
     for a, b in keys:
         on &= (F.col(a) <= F.col(b)) & (F.col(a) >= F.col(b))
-    return left.hint("merge").join(_named(right), on)
+    return left.hint("merge").join(_named(right), on, how)
 
 
 def cogroup_double(left: DataFrame, right: DataFrame, keys: list[tuple[str, str]], schema: str, algo: str = "merge") -> DataFrame:

@@ -1,10 +1,12 @@
-"""A join from request to result: logical plan, slices, assignment, alignment, comparison, output."""
+"""A join from request to result: slices, logical plan, assignment, alignment, comparison, output."""
 
 from __future__ import annotations
 
 import time
+from collections.abc import Callable
 from dataclasses import dataclass, field, replace
 
+from pyspark import StorageLevel
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -12,17 +14,20 @@ from ..array import ArrayFrame
 from ..functions.address import chunk_id
 from ..plans import assigners, logical
 from ..plans.costmodel import CostParams, SliceTable
-from ..plans.predicate import JoinPredicate, JoinSchema, default_output, infer_join_schema
+from ..plans.predicate import JoinPredicate, JoinSchema, default_output, even_dim, infer_join_schema
 from ..schema import ArraySchema, Dim
 from . import compare
-from .align import align, assemble, assignment_frame
+from .align import align, assemble, assignment_frame, hot_frame, hot_parts, lanes
 from .placement import Placement
 from .units import UnitSpec, bucket_units, chunk_units, drop_one_sided, map_slices, slice_stats
 
 
 @dataclass
 class JoinRun:
-    """What a join gives: its cells, the array if the result has a schema, and how it was planned."""
+    """What a join gives: its cells, the array if the result has a schema, and how it was planned.
+
+    timings: seconds of 'plan'; measure() adds 'align' and 'compare'.
+    """
 
     df: DataFrame
     schema: ArraySchema
@@ -32,11 +37,29 @@ class JoinRun:
     assignment: DataFrame
     plan: assigners.PlanResult | None
     timings: dict[str, float] = field(default_factory=dict)
+    sides: tuple[DataFrame, DataFrame] | None = None
+    finish: Callable[[DataFrame, DataFrame], DataFrame] | None = None
+    n_out: float = 0.0
 
     @property
     def array(self) -> ArrayFrame:
         return ArrayFrame(self.schema, self.df, bag=True)
 
+    def measure(self) -> dict[str, float]:
+        """Runs the join in its two steps, one after the other: the cells are moved and kept, then compared and written to nowhere."""
+        began = time.perf_counter()
+        kept = [s.persist(StorageLevel.MEMORY_AND_DISK) for s in self.sides]
+        try:
+            for side in kept:
+                side.write.format("noop").mode("overwrite").save()
+            moved = time.perf_counter()
+            self.finish(*kept).write.format("noop").mode("overwrite").save()
+            self.timings |= {"align": moved - began, "compare": time.perf_counter() - moved}
+        finally:
+            for side in kept:
+                side.unpersist()
+        return self.timings
+
 
 def _sides(a: ArrayFrame, b: ArrayFrame, pairs: list[tuple[str, str]]) -> tuple[ArrayFrame, ArrayFrame, list[tuple[str, str]]]:
     """The right array's fields renamed where they clash with the left's."""
@@ -67,80 +90,127 @@ def shuffle_join(
     split_build: bool = False,
     one_sided: bool = False,
     quantum: int = 1,
-    per_site: int = 1,
+    per_site: int | None = None,
     budget_s: float = 5.0,
     bins: int = 75,
+    how: str = "inner",
+    chunks: int = 32,
 ) -> JoinRun:
     """Joins two arrays over k sites. Fields of the right array that clash get a 2; the result has all fields of both.
 
     algo names the comparison, else the cheapest logical plan decides. buckets: hash units of the keys instead of chunks. planner: see
-    assign(), or 'frame' for the least-movement plan as a DataFrame, which no number of units is too large for.
+    assign(), or 'frame' for the least-movement plan as a DataFrame, which no number of units is too large for. A site is per_site
+    partitions (by default its share of the cores); a unit that holds over twice a partition's share is dealt over several of them.
+    Attributes joined in chunk units without a given extent get one from their values, cut into about `chunks` by their histogram.
+    how: 'inner', 'left', 'right', 'full', 'left_semi' or 'left_anti'; unmatched cells stay in a unit of their own side.
     """
     began = time.perf_counter()
     requested = JoinPredicate(tuple(on))
     if into is None:
         default_output(a.schema, b.schema, requested)  # raises where the result's schema must be named
     a, b, pairs = _sides(a, b, on)
-    pred = JoinPredicate(tuple(pairs))
+    spark, pred = a.df.sparkSession, JoinPredicate(tuple(pairs))
     classes = pred.classes(a.schema, b.schema)
     join: JoinSchema | None = None
     if buckets is None:
+        targets = set(into.dim_names) if into else set()
+        if extents is None and set(classes) == {"AA"} and not any(x in targets or y in targets for x, y in pairs):
+            extents = {pairs[0][0]: _value_dim(a, b, pairs[0], chunks)}
         join = infer_join_schema(a.schema, b.schema, pred, into, extents=extents)
     spec = chunk_units(join) if join else bucket_units(pairs, buckets or 1024)
-    chosen = _logical(a, b, pred, join, into, spec, algo, k, selectivity, classes)
 
     left, right = (x.df.withColumn("_site", p.site(x, k)) for x, p in zip((a, b), placements, strict=True))
-    left, right = map_slices(left, right, spec, pairs)
+    left, right = map_slices(left, right, spec, pairs, how != "inner")
     stats = slice_stats(left, right, quantum)
-    plan = None
+    per_site = lanes(spark, k) if per_site is None else per_site
+    plan, split, table = None, how == "inner" and per_site > 1, None
     if planner == "frame":
-        assignment = assigners.greedy_frame(stats, k)
+        sums = stats.agg(F.sum("n_left"), F.sum("n_right")).first()
+        n_left, n_right = sums[0] or 0, sums[1] or 0
     else:
         table = SliceTable.of(stats, spec.count, k)
-        plan = assigners.assign(table, planner, params, chosen.algo if chosen.algo != "nested" else "hash", budget_s, bins, spec.kind)
+        n_left, n_right = int(table.left.sum()), int(table.right.sum())
+    n_out = _expected(a, b, pairs, n_left, n_right, selectivity, algo)
+    chosen = _logical(a, b, pred, join, into, spec, algo, k, n_left, n_right, n_out)
+    if table is None:
+        assignment = assigners.greedy_frame(stats, k)
+        if split:
+            assignment = hot_frame(stats, assignment, k, per_site)
+    else:
+        priced = chosen.algo if chosen.algo != "nested" else "hash"
+        plan = assigners.assign(table, planner, params, priced, budget_s, bins, spec.kind)
         if plan.home is None:
-            plan = replace(assigners.assign(table, "greedy", params, "hash", unit_kind=spec.kind), status="none")
-        assignment = assignment_frame(a.df.sparkSession, plan.home)
+            plan = replace(assigners.assign(table, "greedy", params, priced, unit_kind=spec.kind), status="none")
+        sizes = table.left.sum(axis=1), table.right.sum(axis=1)
+        parts = hot_parts(*sizes, k, per_site)
+        split = split and bool((parts > 1).any())
+        assignment = assignment_frame(spark, plan.home, parts, sizes[0] >= sizes[1])
     planned = time.perf_counter()
-    if one_sided:
+    if one_sided and how == "inner":
         left, right = drop_one_sided(left, right, stats)
-    site_of = {"k": k, "units": spec.count if planner != "frame" else 1 << 62, "per_site": per_site}
-    left = align(left.drop("_site"), assignment, **site_of)
-    right = align(right.drop("_site"), assignment, **site_of)
-    if chosen.algo == "merge":
-        left, right = assemble(left, [p[0] for p in pairs]), assemble(right, [p[1] for p in pairs])
-        matched = compare.compare_merge(left, right, pairs)
-    elif chosen.algo == "hash":
-        small = None
-        if split_build:
-            small = stats.groupBy(F.col("unit").alias("_unit")).agg(F.sum("n_left").alias("l"), F.sum("n_right").alias("r")).where("l < r")
-        matched = compare.compare_hash(left, right, pairs, small)
-    else:
-        matched = compare.compare_nested(left, right, pairs)
-    fields = [*a.schema.fields, *b.schema.fields]
-    cells = matched.select(*fields)
+    site_of = {"k": k, "units": spec.count if table is not None else 1 << 62, "per_site": per_site, "split": split}
+    sides = tuple(align(df.drop("_site"), assignment, **site_of, left=own) for df, own in ((left, True), (right, False)))
+    fields = list(a.schema.fields) if how in ("left_semi", "left_anti") else [*a.schema.fields, *b.schema.fields]
+
+    def finish(left: DataFrame, right: DataFrame) -> DataFrame:
+        if chosen.algo == "merge":
+            # Sides that the plan has in order (scan of chunks in order, redimension) are read by two cursors.
+            left, right = assemble(left, [p[0] for p in pairs]), assemble(right, [p[1] for p in pairs])
+            matched = compare.compare_merge(left, right, pairs, how)
+        elif chosen.algo == "hash":
+            # A redimensioned side is in order though hashing asks for none.
+            left = assemble(left, ["_unit", *(p[0] for p in pairs)]) if chosen.left == "redim" else left
+            small = None
+            if split_build and how == "inner":
+                small = stats.groupBy(F.col("unit").alias("_unit")).agg(F.sum("n_left").alias("l"), F.sum("n_right").alias("r")).where("l < r")
+            matched = compare.compare_hash(left, right, pairs, small, site_of["units"], how)
+        else:
+            matched = compare.compare_nested(left, right, pairs, how)
+        cells = matched.select(*fields)
+        if into and into.dims and chosen.out == "sort":  # the cells lie in the result's chunks: no exchange
+            return cells.withColumn("_chunk", chunk_id(into)).sortWithinPartitions("_chunk", *into.dim_names).drop("_chunk")
+        if into and into.dims and chosen.out == "redim":
+            n = max(1, min(into.n_chunks, k * per_site))
+            dealt = cells.withColumn("_chunk", chunk_id(into)).withColumn("_part", F.coalesce(F.pmod("_chunk", F.lit(n)), F.lit(0)).cast("int"))
+            return dealt.repartitionById(n, "_part").sortWithinPartitions("_chunk", *into.dim_names).drop("_chunk", "_part")
+        return cells
+
     schema = into or ArraySchema("joined", (), (*a.schema.attrs, *b.schema.attrs))
-    if into and into.dims and chosen.out in ("redim", "sort"):
-        cells = cells.withColumn("_chunk", chunk_id(into)).repartition("_chunk").sortWithinPartitions("_chunk", *into.dim_names).drop("_chunk")
-    return JoinRun(cells, schema, chosen, spec, stats, assignment, plan, {"plan": planned - began})
-
-
-def _logical(a: ArrayFrame, b: ArrayFrame, pred: JoinPredicate, join: JoinSchema | None, into: ArraySchema | None, spec: UnitSpec, algo: str | None, k: int, selectivity: float | None, classes: list[str]) -> logical.LogicalPlan:
-    """The cheapest plan of the unit kind. Cells are counted only where the choice needs it."""
-    dims = set(into.dim_names) if into else set()
-    names = {d.name for d in join.dims} if join else set()
-    ready = [bool(join) and {p[i] for p in join.pairs} == set(s.dim_names) and all(s.by_name[p[i]].step == d.step for p, d in zip(join.pairs, join.dims, strict=True)) for i, s in enumerate((a.schema, b.schema))]
-    ctx = logical.Context(*ready, bool(dims), bool(join) and dims == names, bool(join) and dims == names, all_dims=bool(join) and len(join.pairs) == len(pred.pairs))
-    if algo is None or selectivity is not None:
-        n_left, n_right = a.df.count(), b.df.count()
-    else:
-        n_left = n_right = 1
-    n_out = (selectivity if selectivity is not None else 0.1) * (n_left + n_right)
+    return JoinRun(finish(*sides), schema, chosen, spec, stats, assignment, plan, {"plan": planned - began}, sides, finish, n_out)
+
+
+def _value_dim(a: ArrayFrame, b: ArrayFrame, pair: tuple[str, str], chunks: int) -> Dim:
+    """A dimension for two attributes that are joined: the union of their values, in even chunks by their histograms."""
+    own, other = even_dim(a.df, pair[0], chunks), even_dim(b.df, pair[1], chunks)
+    return Dim(pair[0], min(own.lo, other.lo), max(own.hi, other.hi), max(own.step, other.step))
+
+
+def _expected(a: ArrayFrame, b: ArrayFrame, pairs: list[tuple[str, str]], n_left: int, n_right: int, selectivity: float | None, algo: str | None) -> float:
+    """Cells expected in the result: by a given selectivity, else by the keys' distinct values, of which one pass makes an estimate.
+
+    Where the comparison is named already, the keys of the larger side are taken to be distinct and nothing is read.
+    """
+    if selectivity is not None:
+        return selectivity * (n_left + n_right)
+    if algo is not None:
+        return float(min(n_left, n_right))
+    sides = [df.agg(*(F.approx_count_distinct(p[i]).alias(f"d{n}") for n, p in enumerate(pairs))).first() for i, df in enumerate((a.df, b.df))]
+    return logical.estimate_output(n_left, n_right, list(zip(*sides, strict=True)))
+
+
+def _logical(a: ArrayFrame, b: ArrayFrame, pred: JoinPredicate, join: JoinSchema | None, into: ArraySchema | None, spec: UnitSpec, algo: str | None, k: int, n_left: int, n_right: int, n_out: float) -> logical.LogicalPlan:
+    """The cheapest plan of the unit kind."""
+    same = lambda x, d: (x.lo, x.hi, x.step) == (d.lo, d.hi, d.step)
+    ready, dims = [False, False], {d.name: d for d in into.dims} if into else {}
+    target = False
+    if join:
+        for i, s in enumerate((a.schema, b.schema)):
+            ready[i] = {p[i] for p in join.pairs} == set(s.dim_names) and all(same(s.by_name[p[i]], d) for p, d in zip(join.pairs, join.dims, strict=True))
+        names = {n: d for p, d in zip(join.pairs, join.dims, strict=True) for n in p if n in dims}
+        target = len(dims) == len(join.dims) == len(names) and all(same(dims[n], d) for n, d in names.items())
+    ctx = logical.Context(*ready, bool(dims), target, target, all_dims=bool(join) and len(join.pairs) == len(pred.pairs))
     stats = logical.Stats(n_left, n_right, n_out, spec.count, spec.count, into.n_chunks if into and into.dims else spec.count, k)
-    plans = [p for p in logical.valid_plans(ctx, stats) if (p.left == "hash") == (spec.kind != "chunk") and algo in (None, p.algo)]
-    if not plans:
-        raise ValueError(f"no valid plan with {algo} over {spec.kind} units")
-    return min(plans, key=lambda p: p.total)
+    return logical.choose(ctx, stats, algo, buckets=spec.kind != "chunk")
 
 
 def band_join(a: ArrayFrame, b: ArrayFrame, field: str, other: str, width: int) -> DataFrame:
@@ -154,14 +224,11 @@ def band_join(a: ArrayFrame, b: ArrayFrame, field: str, other: str, width: int)
     return left.join(right, "_unit").where(F.abs(F.col(field) - F.col(other)) <= width).drop("_unit")
 
 
-def outer_join(a: ArrayFrame, b: ArrayFrame, on: list[tuple[str, str]], how: str) -> DataFrame:
-    """'left', 'right', 'full', 'left_semi' or 'left_anti' over the same keys: unmatched cells stay in their unit."""
-    a, b, pairs = _sides(a, b, on)
-    cond = None
-    for x, y in pairs:
-        term = a.df[x] == b.df[y]
-        cond = term if cond is None else cond & term
-    return a.df.join(b.df, cond, how)
+def outer_join(a: ArrayFrame, b: ArrayFrame, on: list[tuple[str, str]], how: str, **options) -> DataFrame:
+    """'left', 'right', 'full', 'left_semi' or 'left_anti' over the same units and sites as an inner join: unmatched cells stay in their unit."""
+    names = {"outer": "full", "left_outer": "left", "right_outer": "right", "semi": "left_semi", "anti": "left_anti"}
+    options = {"algo": "hash", "buckets": 1024} | options
+    return shuffle_join(a, b, on, ArraySchema("outer", (), ()), how=names.get(how, how), **options).df
 
 
 def cross_arrays(a: ArrayFrame, b: ArrayFrame, on: list[tuple[str, str]] | None = None) -> DataFrame:

@@ -63,8 +63,17 @@ def equi_depth_splits(df: DataFrame, column: str, n: int) -> list:
     return sorted(set(df.agg(F.percentile_approx(column, shares).alias("s")).first()["s"] or []))
 
 
-def map_slices(left: DataFrame, right: DataFrame, spec: UnitSpec, keys: list[tuple[str, str]]) -> tuple[DataFrame, DataFrame]:
-    """Both sides with _unit. Narrow. Cells with a null key match nothing and are left out."""
+def map_slices(left: DataFrame, right: DataFrame, spec: UnitSpec, keys: list[tuple[str, str]], unmatched: bool = False) -> tuple[DataFrame, DataFrame]:
+    """Both sides with _unit. Narrow. Cells with a null key, and values outside the grid, match nothing and are left out.
+
+    With unmatched they stay (an outer join hands them on): each in some unit, dealt by its fields.
+    """
+    if unmatched:
+        sides = []
+        for df, unit, inside in ((left, spec.left, spec.left_in), (right, spec.right, spec.right_in)):
+            spare = F.pmod(F.xxhash64(*map(F.col, df.columns)), F.lit(spec.count))
+            sides.append(df.withColumn("_unit", F.coalesce(unit if inside is None else F.when(inside, unit), spare).cast("bigint")))
+        return sides[0], sides[1]
     for a, b in keys:
         left, right = left.where(F.col(a).isNotNull()), right.where(F.col(b).isNotNull())
     if spec.left_in is not None:

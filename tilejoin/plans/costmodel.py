@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import cached_property
 
 import numpy as np
 from pyspark.sql import DataFrame
@@ -27,7 +28,7 @@ class SliceTable:
     left: np.ndarray
     right: np.ndarray
 
-    @property
+    @cached_property
     def both(self) -> np.ndarray:
         return self.left + self.right
 
