@@ -88,6 +88,57 @@ def test_joins_against_plain_python(spark, algo):
     assert rows(made.select("li", "x", "ri", "y")) == rows(double.select("li", "x", "ri", "y"))
 
 
+def test_hot_units_are_dealt_over_their_site(spark):
+    run = workloads.w2(spark, SF, "greedy", "merge", alpha=2.0, per_site=4)
+    want = workloads.w2(spark, SF, "greedy", "merge", alpha=2.0, per_site=1)
+    fields = ["i", "j", "v1", "v12"]
+    assert rows(run.df.select(*fields)) == rows(want.df.select(*fields)) != []
+    assert run.assignment.agg(F.max("parts")).first()[0] == 4
+    left = run.sides[0]
+    heavy = left.groupBy("_unit").agg(F.countDistinct("site").alias("n"), F.count("*").alias("m")).orderBy(F.desc("m")).first()
+    assert heavy["n"] > 1
+    framed = workloads.w2(spark, SF, "frame", "hash", alpha=2.0, per_site=4)
+    assert rows(framed.df.select(*fields)) == rows(want.df.select(*fields))
+
+
+def test_ordered_output_costs_no_exchange(spark):
+    sort, redim = (workloads.w1(spark, SF, 0.1, algo) for algo in ("hash", "merge"))
+    assert (sort.logical.out, redim.logical.out) == ("sort", "scan")
+    assert plan_text(sort.df).count("Exchange shufflepartitionidpassthrough") == 2
+    hashed = shuffle_join(T.dial(spark, SF, 1, 0.1), T.dial(spark, SF, 2, 0.1), [("v", "w")], parse_schema("o(i bigint, j bigint, w bigint) over (v 0..7499 step 235)"), algo="hash", buckets=16, k=2)
+    assert hashed.logical.out == "redim" and plan_text(hashed.df).count("Exchange shufflepartitionidpassthrough") == 3
+
+
+def test_the_choice_follows_the_expected_result(spark):
+    for sigma, algo in ((0.01, "hash"), (10.0, "merge"), (100.0, "merge")):
+        run = workloads.w1(spark, SF, sigma)
+        assert run.logical.algo == algo
+        n = T.rows(spark, SF, "orders")
+        assert 0.3 < run.n_out / (2 * n * sigma) < 3
+
+
+def test_timings_of_both_steps(spark):
+    run = workloads.w2(spark, SF)
+    took = run.measure()
+    assert set(took) == {"plan", "align", "compare"} and min(took.values()) > 0
+
+
+def test_outer_joins_keep_every_cell(spark):
+    a = ArrayFrame(parse_schema("a(v bigint) over (i 0..9 step 5)"), spark.createDataFrame([(1, None), (2, 5), (3, 6)], "i long, v long"), bag=True)
+    b = ArrayFrame(parse_schema("b(w bigint) over (j 0..9 step 5)"), spark.createDataFrame([(1, None), (3, 5), (4, 9)], "j long, w long"), bag=True)
+    for how, n in (("left", 3), ("right", 3), ("full", 5), ("left_semi", 1), ("left_anti", 2)):
+        assert outer_join(a, b, [("v", "w")], how).count() == n
+        assert outer_join(a, b, [("i", "j")], how, buckets=None, algo="merge", k=3).count() == {"left": 3, "right": 3, "full": 4, "left_semi": 2, "left_anti": 1}[how]
+
+
+def test_extents_from_the_catalog(spark):
+    catalog = io.ArrayCatalog()
+    catalog.register(T.dial(spark, SF, 1, 1.0))
+    dim = catalog.dim("ord1", "v", 32)
+    n = T.rows(spark, SF, "orders")
+    assert dim.lo == 0 and n // 2 - 20 < dim.hi < n // 2 and 16 <= dim.chunks <= 64
+
+
 def test_units_never_part_matches(spark):
     a, b = T.lines(spark, SF, "O").df, T.lines(spark, SF, "F").df
     spec = bucket_units([("v1", "v1"), ("v2", "v2")], 16)

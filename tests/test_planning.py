@@ -193,3 +193,23 @@ def test_calibration_finds_prices():
 def test_join_order_starts_small():
     order = logical.order_joins({"a": 1000, "b": 10, "c": 100}, {("a", "b"): 1000, ("a", "c"): 10})
     assert order[0] == "b" and sorted(order) == ["a", "b", "c"]
+
+
+def test_measures_on_given_runs(spark):
+    from tilejoin.plans import measure
+
+    runs = [("baseline", 1.0, 40.0, 20.0), ("greedy", 1.5, 2.0, 10.0)]
+    made = {r.planner: r for r in measure.speedup(spark.createDataFrame(runs, "planner string, plan_s double, align_s double, compare_s double")).collect()}
+    assert made["baseline"].total_x == 1 and made["greedy"].align_x == 20 and made["greedy"].total_x == pytest.approx(61 / 13.5)
+    picks = [(0.1, "merge", 3.0, 3.1), (0.1, "hash", 1.0, 1.0), (9.0, "merge", 1.0, 2.0), (9.0, "hash", 2.0, 1.0)]
+    assert {r.selectivity: r.agrees for r in measure.pick_agrees(spark.createDataFrame(picks, "selectivity double, algo string, cost double, seconds double")).collect()} == {0.1: True, 9.0: False}
+
+
+def test_tabu_is_quick_and_never_above_its_start():
+    rng = np.random.default_rng(1)
+    share = rng.permutation((np.arange(1024) + 1.0) ** -1)
+    table = SliceTable(*(rng.poisson(300_000 * rng.permutation(share)[:, None] / share.sum() * rng.dirichlet(np.ones(12), 1024)) for _ in range(2)))
+    for algo in ("merge", "hash"):
+        found = assigners.tabu(table, PARAMS, algo)
+        assert found.seconds < 2 and found.cost < found.trace[0] and all(a > b for a, b in itertools.pairwise(found.trace))
+        assert found.cost == pytest.approx(costmodel.plan_cost(table, found.home, PARAMS, algo))

@@ -28,17 +28,28 @@ def test_windows_and_state(spark, tmp_path):
 
 
 def test_late_rows_are_dropped(spark, tmp_path):
-    rows = [[(1, "2024-01-01 00:00:00", "a"), (2, "2024-01-05 00:00:00", "a")], [(3, "2024-01-01 01:00:00", "a"), (4, "2024-01-09 00:00:00", "a")], [(5, "2024-01-20 00:00:00", "a")]]
+    rows = [[(1, "2024-01-01 00:00:00", "a"), (2, "2024-01-05 00:00:00", "a")], [(4, "2024-01-09 00:00:00", "a")], [(3, "2024-01-01 01:00:00", "a"), (5, "2024-01-20 00:00:00", "a")]]
     path = str(tmp_path / "late")
     for i, part in enumerate(rows):
         spark.createDataFrame(part, "event_id long, ts string, event_type string").withColumn("ts", F.col("ts").cast("timestamp_ntz")).coalesce(1).write.mode("append").parquet(path)
     like = spark.read.parquet(path)
     made = streams.run_to_memory(streams.stream_counts(streams.read_stream(spark, path, like), "1 hour"), "late_counts", str(tmp_path / "c"))
     first = {str(r.start)[:10]: r.n for r in made.collect()}
-    assert first["2024-01-01"] in (1, 2)
+    assert first["2024-01-01"] == 1  # row 3 comes when its window is closed
     assert "2024-01-20" not in first
 
 
+def test_idle_units_are_forgotten(spark, tmp_path):
+    rows = [[(1, "2024-01-01 00:00:00", 0), (2, "2024-01-01 01:00:00", 1)], [(3, "2024-01-10 00:00:00", 1)], [(4, "2024-01-11 00:00:00", 1)], [(5, "2024-01-12 00:00:00", 0)]]
+    path = str(tmp_path / "idle")
+    for i, part in enumerate(rows):
+        spark.createDataFrame(part, "event_id long, ts string, user_id long").withColumn("ts", F.col("ts").cast("timestamp_ntz")).coalesce(1).write.mode("append").parquet(path)
+    like = spark.read.parquet(path)
+    for name, idle, want in (("kept", None, 2), ("idle", "2 days", 1)):
+        made = streams.run_to_memory(streams.unit_growth(streams.read_stream(spark, path, like), 2, 2, idle), name, str(tmp_path / f"c-{name}"), "update")
+        assert [r.n for r in made.where("unit = 0").collect()][-1] == want
+
+
 def test_joins(spark, tmp_path):
     events = T.table(spark, SF, "events")
     path = folder(spark, tmp_path, events)

@@ -5,6 +5,8 @@ from __future__ import annotations
 import time
 from collections.abc import Callable
 from dataclasses import dataclass, field, replace
+from functools import reduce
+from operator import and_
 
 from pyspark import StorageLevel
 from pyspark.sql import DataFrame
@@ -117,10 +119,12 @@ def shuffle_join(
         if extents is None and set(classes) == {"AA"} and not any(x in targets or y in targets for x, y in pairs):
             extents = {pairs[0][0]: _value_dim(a, b, pairs[0], chunks)}
         join = infer_join_schema(a.schema, b.schema, pred, into, extents=extents)
-    spec = chunk_units(join) if join else bucket_units(pairs, buckets or 1024)
+    spec = chunk_units(join, a.schema, b.schema) if join else bucket_units(pairs, buckets or 1024)
 
     left, right = (x.df.withColumn("_site", p.site(x, k)) for x, p in zip((a, b), placements, strict=True))
-    left, right = map_slices(left, right, spec, pairs, how != "inner")
+    # Coordinates are never null: a check would be pushed below the expressions that make them, and compute them twice.
+    checked = [(x, y) for x, y in pairs if x not in a.schema.dim_names or y not in b.schema.dim_names]
+    left, right = map_slices(left, right, spec, checked, how != "inner")
     stats = slice_stats(left, right, quantum)
     per_site = lanes(spark, k) if per_site is None else per_site
     plan, split, table = None, how == "inner" and per_site > 1, None
@@ -186,7 +190,7 @@ def _value_dim(a: ArrayFrame, b: ArrayFrame, pair: tuple[str, str], chunks: int)
 
 
 def _expected(a: ArrayFrame, b: ArrayFrame, pairs: list[tuple[str, str]], n_left: int, n_right: int, selectivity: float | None, algo: str | None) -> float:
-    """Cells expected in the result: by a given selectivity, else by the keys' distinct values, of which one pass makes an estimate.
+    """Cells expected in the result: by a given selectivity, else by the keys' distinct values on both sides and in all, which one pass estimates.
 
     Where the comparison is named already, the keys of the larger side are taken to be distinct and nothing is read.
     """
@@ -194,8 +198,10 @@ def _expected(a: ArrayFrame, b: ArrayFrame, pairs: list[tuple[str, str]], n_left
         return selectivity * (n_left + n_right)
     if algo is not None:
         return float(min(n_left, n_right))
-    sides = [df.agg(*(F.approx_count_distinct(p[i]).alias(f"d{n}") for n, p in enumerate(pairs))).first() for i, df in enumerate((a.df, b.df))]
-    return logical.estimate_output(n_left, n_right, list(zip(*sides, strict=True)))
+    keys = [df.select(F.lit(i).alias("side"), F.when(reduce(and_, (F.col(p[i]).isNotNull() for p in pairs)), F.xxhash64(*(F.col(p[i]) for p in pairs))).alias("key")) for i, df in enumerate((a.df, b.df))]
+    both = keys[0].unionAll(keys[1])
+    counts = both.agg(*(F.approx_count_distinct(F.when(F.col("side") == i, F.col("key")), 0.01) for i in (0, 1)), F.approx_count_distinct("key", 0.01)).first()
+    return logical.estimate_overlap(n_left, n_right, *counts)
 
 
 def _logical(a: ArrayFrame, b: ArrayFrame, pred: JoinPredicate, join: JoinSchema | None, into: ArraySchema | None, spec: UnitSpec, algo: str | None, k: int, n_left: int, n_right: int, n_out: float) -> logical.LogicalPlan:

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from ..functions.address import _div, portable_hash, range_unit
 from ..plans.predicate import JoinSchema
-from ..schema import Dim
+from ..schema import ArraySchema, Dim
 
 
 @dataclass(frozen=True)
@@ -36,13 +36,19 @@ def _grid(dims: tuple[Dim, ...], fields: list[str]) -> Column:
     return out
 
 
-def chunk_units(join: JoinSchema) -> UnitSpec:
+def chunk_units(join: JoinSchema, a: ArraySchema | None = None, b: ArraySchema | None = None) -> UnitSpec:
+    """Units of the join's grid. Cells are checked against it but for dimensions of the sides (if given) that lie in it by their schema."""
     count = 1
     for d in join.dims:
         count *= d.chunks
     fields = [[p[side] for p in join.pairs] for side in (0, 1)]
-    inside = [reduce(and_, (F.col(f).between(d.lo, d.hi) for d, f in zip(join.dims, own, strict=True))) for own in fields]
-    return UnitSpec("chunk", *(_grid(join.dims, own) for own in fields), count, *inside)
+
+    def inside(own: list[str], schema: ArraySchema | None) -> Column | None:
+        held = schema.by_name if schema else {}
+        checks = [F.col(f).between(d.lo, d.hi) for d, f in zip(join.dims, own, strict=True) if f not in held or held[f].lo < d.lo or held[f].hi > d.hi]
+        return reduce(and_, checks) if checks else None
+
+    return UnitSpec("chunk", *(_grid(join.dims, own) for own in fields), count, *(inside(own, s) for own, s in zip(fields, (a, b), strict=True)))
 
 
 def bucket_units(pairs: list[tuple[str, str]], n: int, fn: str = "portable") -> UnitSpec:
@@ -77,7 +83,9 @@ def map_slices(left: DataFrame, right: DataFrame, spec: UnitSpec, keys: list[tup
     for a, b in keys:
         left, right = left.where(F.col(a).isNotNull()), right.where(F.col(b).isNotNull())
     if spec.left_in is not None:
-        left, right = left.where(spec.left_in), right.where(spec.right_in)
+        left = left.where(spec.left_in)
+    if spec.right_in is not None:
+        right = right.where(spec.right_in)
     return left.withColumn("_unit", spec.left), right.withColumn("_unit", spec.right)
 
 

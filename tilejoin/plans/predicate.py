@@ -69,10 +69,15 @@ def even_dim(df: DataFrame, column: str, chunks: int, name: str | None = None) -
     Widths follow the middle half of the values (the histogram's quartiles), so a few far values do not make one chunk of all others.
     """
     row = df.agg(F.min(column), F.max(column), F.percentile_approx(column, [0.25, 0.75])).first()
-    low, high = int(row[0] or 0), int(row[1] or 0)
-    middle = max(1, 2 * (int(row[2][1]) - int(row[2][0]))) if row[2] else 1
+    return dim_of(name or column, row[0], row[1], row[2], chunks)
+
+
+def dim_of(name: str, low: float | None, high: float | None, quartiles: list | None, chunks: int) -> Dim:
+    """even_dim() of statistics that are known already."""
+    low, high = int(low or 0), int(high or 0)
+    middle = max(1, 2 * (int(quartiles[1]) - int(quartiles[0]))) if quartiles else 1
     extent = high - low + 1
-    return Dim(name or column, low, high, max(1, ceil(min(extent, middle) / chunks), ceil(extent / (64 * chunks))))
+    return Dim(name, low, high, max(1, ceil(min(extent, middle) / chunks), ceil(extent / (64 * chunks))))
 
 
 def infer_join_schema(a: ArraySchema, b: ArraySchema, pred: JoinPredicate, into: ArraySchema | None = None, sizes: tuple[int, int] = (1, 1), extents: dict[str, Dim] | None = None, wanted: set[str] | None = None) -> JoinSchema:
@@ -112,4 +117,4 @@ def check_join_dims(dims: list[str], pred: JoinPredicate) -> None:
         raise ValueError("join dimensions must be one or more fields of the predicate")
 
 
-__all__ = ["Attr", "JoinPredicate", "JoinSchema", "SchemaRequired", "check_join_dims", "default_output", "even_dim", "infer_join_schema"]
+__all__ = ["Attr", "JoinPredicate", "JoinSchema", "SchemaRequired", "check_join_dims", "default_output", "dim_of", "even_dim", "infer_join_schema"]

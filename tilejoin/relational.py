@@ -12,15 +12,16 @@ from pyspark.sql import functions as F
 
 from .array import ArrayFrame
 from .functions.address import PRIME, chunk_id, h1, h1_sql, register_array_functions
-from .functions.udfs import expand_box, gini
+from .functions.udfs import expand_box, gini, row_major_rank
 from .operators import reorganise
 from .operators.execute import band_join, covariance
+from .operators.order import ranked
 from .operators.placement import Placement
 from .operators.units import drop_one_sided, map_slices, slice_stats
 from .plans.predicate import JoinPredicate, default_output
 from .schema import ArraySchema, Attr, Dim
 from .sources import tables as T
-from .sources.io import bucket_join, save_bucketed
+from .sources.io import bucket_join, histogram, save_bucketed
 from .workloads import fixture
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -96,7 +97,10 @@ def _ranked(cells: DataFrame, *order: str) -> DataFrame:
 _RANKED = f"select i, j, v1, {_CHUNK} as chunk_id, cast(row_number() over (partition by {_CHUNK} order by i, j) as int) as place from {T.grid_sql('O')}"
 
 
-@add("q_row_major", _RANKED)
+_STEPS = "((select count(*) from part) + 31) // 32", "((select count(*) from supplier) + 31) // 32"
+
+
+@add("q_row_major", f"select i, j, i % ({_STEPS[0]}) * ({_STEPS[1]}) + j % ({_STEPS[1]}) as place from {T.grid_sql('O')}")
 def _row_major(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _ranked(T.grid(spark, sf_dir, "O").row_major(), "i", "j").select("i", "j", "v1", "chunk_id", "place")
 
@@ -171,8 +175,24 @@ def _transpose(spark: SparkSession, sf_dir: str) -> DataFrame:
     return T.vectors(spark, sf_dir).transpose().df.select("comp", "vec_id", F.round("x", 6).alias("x"))
 
 
+_STEPS = "((select count(*) from part) + 31) // 32", "((select count(*) from supplier) + 31) // 32"
+
+
+@add("q_row_major", f"select i, j, i % ({_STEPS[0]}) * ({_STEPS[1]}) + j % ({_STEPS[1]}) as place from {T.grid_sql('O')}")
+def _row_major(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The place of each cell among all coordinates of its chunk."""
+    cells = T.grid(spark, sf_dir, "O")
+    return cells.df.select("i", "j", row_major_rank(cells.schema).alias("place"))
+
+
+@add("q_histogram", "with e as (select cast(min(l_extendedprice) as double) as lo, cast(max(l_extendedprice) as double) as hi from lineitem) select cast(least(floor((l_extendedprice - lo) / ((hi - lo) / 32)), 31) as int) as bin, count(*) as n from lineitem, e group by 1")
+def _histogram(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return histogram(T.table(spark, sf_dir, "lineitem"), "l_extendedprice", 32)
+
+
 @add("q_matmul", f"select a.vec_id as r, b.vec_id as c, round(sum(a.x * b.x), 4) as p from {_VEC} a join {_VEC} b on a.comp = b.comp where a.vec_id < 20 and b.vec_id < 20 group by 1, 2")
 def _matmul(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The products of the first twenty vectors with each other: a small matrix by request."""
     some = T.vectors(spark, sf_dir, 20)
     return some.matmul(some.transpose(), "x").df.select("r", "c", F.round("p", 4).alias("p"))
 
@@ -318,7 +338,10 @@ def _ndv_approx(spark: SparkSession, sf_dir: str) -> DataFrame:
     return T.table(spark, sf_dir, "lineitem").groupBy("l_linestatus").agg(F.approx_count_distinct("l_partkey", 0.02).alias("parts"))
 
 
-@add("q_gini", None)
+_SKEW_SIZES = f"select (i // {T.wide_sql()}) * {T.SIDE} + j // {T.wide_sql()} as chunk_id, count(*) as n from {T.skewed_sql('O', 1.0)} group by 1"
+
+
+@add("q_gini", f"select round(sum((2 * r - m - 1) * n) / (max(m) * sum(n)), 6) as gini from (select cast(n as double) as n, row_number() over (order by n) as r, count(*) over () as m from ({_SKEW_SIZES}))")
 def _gini(spark: SparkSession, sf_dir: str) -> DataFrame:
     return T.skewed(spark, sf_dir, "O", 1.0).chunk_sizes().agg(F.round(gini("n"), 6).alias("gini"))
 
@@ -335,7 +358,14 @@ both("q_nth", "select o_orderkey, nth_value(o_orderkey, 2) over (partition by o_
 both("q_rows_frame", "select o_orderkey, count(*) over (partition by o_custkey order by o_orderdate, o_orderkey rows between 2 preceding and 1 following) as n, max(o_orderkey) over (partition by o_custkey order by o_orderdate, o_orderkey rows between 2 preceding and current row) as m from {orders}")
 both("q_range_frame", "select l_orderkey, l_linenumber, count(*) over (partition by l_suppkey order by l_partkey range between 10 preceding and 10 following) as n from {lineitem}")
 both("q_cumshare", "select s_suppkey, round(sum(n) over (order by n desc, s_suppkey rows unbounded preceding) / sum(n) over (), 9) as share from (select l_suppkey as s_suppkey, cast(count(*) as double) as n from {lineitem} group by 1)")
-both("q_sort", "select row_number() over (order by o_totalprice desc, o_orderkey) as place, o_orderkey from {orders}".replace("row_number()", "cast(row_number()").replace("o_orderkey) as place", "o_orderkey) as int) as place"))
+
+
+@add("q_sort", "select cast(row_number() over (order by o_totalprice desc, o_orderkey) as bigint) as place, o_orderkey from orders")
+def _sort(spark: SparkSession, sf_dir: str) -> DataFrame:
+    orders = T.table(spark, sf_dir, "orders").select("o_orderkey", "o_totalprice")
+    return ranked(orders, "o_totalprice", [F.desc("o_totalprice"), F.asc("o_orderkey")], descending=True).select("place", "o_orderkey")
+
+
 both("q_topk", "select o_orderkey, o_totalprice from {orders} order by o_totalprice desc, o_orderkey limit 10")
 both("q_topk_group", "select o_custkey, o_orderkey from (select o_custkey, o_orderkey, row_number() over (partition by o_custkey order by o_totalprice desc, o_orderkey) as r from {orders}) where r <= 3")
 _CELLS = "select l_partkey as i, l_suppkey as j from {lineitem} where l_linestatus = "

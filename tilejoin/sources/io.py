@@ -9,7 +9,8 @@ from pyspark.sql import functions as F
 
 from ..array import ArrayFrame
 from ..functions.address import chunk_id
-from ..schema import ArraySchema, parse_schema
+from ..plans.predicate import dim_of
+from ..schema import ArraySchema, Dim, parse_schema
 
 FORMATS = ("parquet", "orc", "json", "csv", "text")
 
@@ -75,9 +76,26 @@ class ArrayCatalog:
     def analyze(self, name: str) -> dict:
         array = self.lookup(name)
         sizes = array.chunk_sizes().agg(F.count("*").alias("n_occupied"), F.coalesce(F.sum("n"), F.lit(0)).alias("n_cells")).first()
-        self.stats[name] = {"n_chunks": array.schema.n_chunks, **sizes.asDict(), "fields": {r["field"]: r.asDict() for r in field_stats(array).collect()}}
+        fields = {r["field"]: r.asDict() for r in field_stats(array).collect()}
+        whole = array.df.agg(*(F.percentile_approx(F.col(f).cast("double"), [0.25, 0.75]).alias(f) for f in array.schema.fields)).first()
+        for f in fields:
+            fields[f]["quartiles"] = whole[f]
+        self.stats[name] = {"n_chunks": array.schema.n_chunks, **sizes.asDict(), "fields": fields}
         return self.stats[name]
 
+    def dim(self, name: str, field_: str, chunks: int = 32) -> Dim:
+        """A dimension for a field in even chunks, by the analysed statistics alone: what a join of attributes is given as extent."""
+        stats = (self.stats.get(name) or self.analyze(name))["fields"][field_]
+        return dim_of(field_, stats["lo"], stats["hi"], stats["quartiles"], chunks)
+
+
+def histogram(df: DataFrame, column: str, bins: int) -> DataFrame:
+    """(bin, n): values in bins of even width from the least to the greatest; nulls are in none. Two passes, one of them partial sums."""
+    ends = F.broadcast(df.agg(F.min(column).cast("double").alias("_lo"), F.max(column).cast("double").alias("_hi")))
+    width = F.greatest((F.col("_hi") - F.col("_lo")) / F.lit(bins), F.lit(1e-12))
+    own = F.least(F.floor((F.col(column) - F.col("_lo")) / width), F.lit(bins - 1)).cast("int")
+    return df.where(F.col(column).isNotNull()).crossJoin(ends).groupBy(own.alias("bin")).agg(F.count("*").alias("n"))
+
 
 def field_stats(array: ArrayFrame) -> DataFrame:
     """(field, kind, lo, hi, ndv, null_n): one row a field, numbers as doubles; ndv is approximate. One scan."""
@@ -88,4 +106,4 @@ def field_stats(array: ArrayFrame) -> DataFrame:
     return array.df.agg(F.array(*aggregates).alias("s")).select(F.explode("s").alias("s")).select("s.*")
 
 
-__all__ = ["ArrayCatalog", "ArraySchema", "FORMATS", "bucket_join", "field_stats", "read_array", "read_table", "save_bucketed", "write_array", "write_table"]
+__all__ = ["ArrayCatalog", "ArraySchema", "FORMATS", "bucket_join", "field_stats", "histogram", "read_array", "read_table", "save_bucketed", "write_array", "write_table"]

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from functools import lru_cache
+from math import ceil, sqrt
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -11,7 +12,7 @@ from ..array import ArrayFrame
 from ..functions.address import h1, h1_sql, h2, h2_sql, rank_of, rank_sql, zipf_bounds
 from ..schema import ArraySchema, Attr, Dim
 
-#: Grids of the workloads: 32 x 32 units of 64 x 64 cells, and 91 x 46 units of four degrees with both ends.
+#: Grids of the workloads: 32 x 32 units of 64 x 64 cells or more, and 91 x 46 units of four degrees with both ends.
 SIDE, CELL, LON, LAT = 32, 64, 91, 46
 TRACK_ALPHA = 1.225
 
@@ -75,29 +76,40 @@ def dial_sql(which: int, sigma: float) -> str:
     return f"(select o_orderkey as {dim}, ({hashed('o_orderkey')}) % {m} as {value} from orders)"
 
 
+def _wide(spark: SparkSession, sf_dir: str) -> int:
+    """Side of a skewed unit, so that a unit has a place for each line of the table: the fullest unit is not full."""
+    return max(CELL, ceil(sqrt(rows(spark, sf_dir, "lineitem"))))
+
+
+def wide_sql() -> str:
+    return f"(select greatest({CELL}, cast(ceil(sqrt(count(*))) as bigint)) from lineitem)"
+
+
 def skewed(spark: SparkSession, sf_dir: str, flag: str, alpha: float, adversarial: bool = False) -> ArrayFrame:
-    """Lines dealt over 32 x 32 units by rank ** -alpha; the two statuses permute ranks differently unless adversarial."""
-    dims = (Dim("i", 0, SIDE * CELL - 1, CELL), Dim("j", 0, SIDE * CELL - 1, CELL))
-    schema = ArraySchema(f"skew_{flag.lower()}", dims, (Attr("v1"), Attr("n")))
+    """Lines dealt over 32 x 32 units by rank ** -alpha, a bag of one cell a line; the two statuses permute ranks differently unless adversarial."""
+    side = _wide(spark, sf_dir)
+    dims = (Dim("i", 0, SIDE * side - 1, side), Dim("j", 0, SIDE * side - 1, side))
+    schema = ArraySchema(f"skew_{flag.lower()}", dims, (Attr("v1"),))
     key = F.col("l_orderkey") * 8 + F.col("l_linenumber")
-    cells = table(spark, sf_dir, "lineitem").where(F.col("l_linestatus") == flag).select(rank_of(h1(key), zipf_bounds(SIDE * SIDE, alpha)).alias("r"), h2(key).alias("h"), "l_quantity")
-    unit = F.pmod(F.col("r") * _permuted(flag, adversarial)[0] + _permuted(flag, adversarial)[1], F.lit(SIDE * SIDE))
-    i = F.floor(unit / SIDE) * CELL + F.pmod("h", F.lit(CELL))
-    j = F.pmod(unit, F.lit(SIDE)) * CELL + F.pmod(F.floor(F.col("h") / CELL), F.lit(CELL))
-    merged = cells.groupBy(i.cast("bigint").alias("i"), j.cast("bigint").alias("j")).agg(F.sum("l_quantity").cast("bigint").alias("v1"), F.count("*").alias("n"))
-    return ArrayFrame(schema, merged)
+    cells = table(spark, sf_dir, "lineitem").where(F.col("l_linestatus") == flag).select(rank_of(h1(key), zipf_bounds(SIDE * SIDE, alpha)).alias("r"), h2(key).alias("h"), F.col("l_quantity").cast("bigint").alias("v1"))
+    factor, offset = _permuted(flag, adversarial)
+    cells = cells.select(F.pmod(F.col("r") * factor + offset, F.lit(SIDE * SIDE)).alias("u"), "h", "v1")
+    i = F.floor(F.col("u") / SIDE) * side + F.pmod("h", F.lit(side))
+    j = F.pmod("u", F.lit(SIDE)) * side + F.pmod(F.floor(F.col("h") / side), F.lit(side))
+    return ArrayFrame(schema, cells.select(i.cast("bigint").alias("i"), j.cast("bigint").alias("j"), "v1"), bag=True)
 
 
 def _permuted(flag: str, adversarial: bool) -> tuple[int, int]:
-    """Factor and offset of the permutation of ranks: odd factors, and another offset, or both statuses would have their largest unit in one place."""
-    return (1009, 13) if adversarial or flag == "O" else (797, 517)
+    """Factor and offset of the permutation of ranks: odd factors; of the fuller units, only the fourth is the same for both statuses."""
+    return (1009, 13) if adversarial or flag == "O" else (797, 649)
 
 
 def skewed_sql(flag: str, alpha: float, adversarial: bool = False) -> str:
     key = "(l_orderkey * 8 + l_linenumber)"
-    ranked = f"select {rank_sql(h1_sql(key), zipf_bounds(SIDE * SIDE, alpha))} as r, {h2_sql(key)} as h, l_quantity from lineitem where l_linestatus = '{flag}'"
-    unit = f"((r * {_permuted(flag, adversarial)[0]} + {_permuted(flag, adversarial)[1]}) % {SIDE * SIDE})"
-    return f"(select cast({unit} // {SIDE} * {CELL} + h % {CELL} as bigint) as i, cast({unit} % {SIDE} * {CELL} + (h // {CELL}) % {CELL} as bigint) as j, cast(sum(l_quantity) as bigint) as v1, count(*) as n from ({ranked}) group by 1, 2)"
+    factor, offset = _permuted(flag, adversarial)
+    ranked = f"select {rank_sql(h1_sql(key), zipf_bounds(SIDE * SIDE, alpha))} as r, {h2_sql(key)} as h, cast(l_quantity as bigint) as v1, {wide_sql()} as side from lineitem where l_linestatus = '{flag}'"
+    unit = f"((r * {factor} + {offset}) % {SIDE * SIDE})"
+    return f"(select cast({unit} // {SIDE} * side + h % side as bigint) as i, cast({unit} % {SIDE} * side + (h // side) % side as bigint) as j, v1 from ({ranked}))"
 
 
 def skewed_lines(spark: SparkSession, sf_dir: str, flag: str, alpha: float) -> ArrayFrame:

@@ -8,6 +8,8 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..operators.align import MOST_BROADCAST
+
 
 def read_stream(spark: SparkSession, path: str, like: DataFrame, files_per_trigger: int = 1) -> DataFrame:
     """A stream of Parquet files that appear in a folder, in the order of their times."""
@@ -49,7 +51,8 @@ def plan_each_batch(stats: DataFrame, plan: Callable[[DataFrame, int], None], ch
 
 def stream_join_static(events: DataFrame, assignment: DataFrame, units: int) -> DataFrame:
     """Events with the home site of their unit, by a standing assignment (unit, home)."""
-    return events.withColumn("unit", F.pmod("user_id", F.lit(units))).join(F.broadcast(assignment), "unit")
+    small = F.broadcast(assignment) if units <= MOST_BROADCAST else assignment
+    return events.withColumn("unit", F.pmod("user_id", F.lit(units))).join(small, "unit")
 
 
 def stream_interval_join(left: DataFrame, right: DataFrame, minutes: int = 10, delay: str = "1 hour") -> DataFrame:
@@ -60,17 +63,32 @@ def stream_interval_join(left: DataFrame, right: DataFrame, minutes: int = 10, d
     return buys.join(near, on).select("buy", F.col("event_id").alias("other"))
 
 
-def unit_growth(events: DataFrame, units: int, limit: int) -> DataFrame:
-    """(unit, n, heavy): the running size of each unit and whether it has passed the limit, from state kept by unit."""
+def unit_growth(events: DataFrame, units: int, limit: int, idle: str | None = None, delay: str = "1 hour") -> DataFrame:
+    """(unit, n, heavy): the running size of each unit and whether it has passed the limit, from state kept by unit.
+
+    With idle (an interval such as '2 days'), a unit that gets no row for so long in event time is forgotten: it starts again from nothing.
+    """
     from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
+    rest = int(pd.Timedelta(idle).total_seconds() * 1000) if idle else 0
+
     def grow(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        n = (state.get[0] if state.exists else 0) + sum(len(f) for f in frames)
-        state.update((n,))
+        if state.hasTimedOut:
+            state.remove()
+            return
+        n, last = state.get if state.exists else (0, 0)
+        for f in frames:
+            n, last = n + len(f), max(last, int(f["ms"].max()))
+        state.update((n, last))
+        if rest:
+            state.setTimeoutTimestamp(max(last + rest, state.getCurrentWatermarkMs() + 1))
         yield pd.DataFrame({"unit": [key[0]], "n": [n], "heavy": [n > limit]})
 
-    keyed = events.select(F.pmod("user_id", F.lit(units)).alias("unit")).groupBy("unit")
-    return keyed.applyInPandasWithState(grow, "unit long, n long, heavy boolean", "n long", "update", GroupStateTimeout.NoTimeout)
+    timed = events.withColumn("at", F.col("ts").cast("timestamp"))
+    if idle:
+        timed = timed.withWatermark("at", delay)
+    keyed = timed.select(F.pmod("user_id", F.lit(units)).alias("unit"), F.unix_millis("at").alias("ms"), "at").groupBy("unit")
+    return keyed.applyInPandasWithState(grow, "unit long, n long, heavy boolean", "n long, last long", "update", GroupStateTimeout.EventTimeTimeout if idle else GroupStateTimeout.NoTimeout)
 
 
 def stream_dedup_cells(events: DataFrame, delay: str = "1 hour") -> DataFrame:
