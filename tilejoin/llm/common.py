@@ -13,6 +13,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import ByteType, IntegerType, LongType, ShortType
 
 #: Runs of anything but blank, tab, line feed, vertical tab, form feed and carriage return.
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -26,11 +27,21 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def whole_numbers(df: DataFrame, id_col: str) -> Column:
+    """The id column as a long. Operators that order documents, or compute with ids, need whole numbers."""
+    kind = df.schema[id_col].dataType
+    if not isinstance(kind, (ByteType, ShortType, IntegerType, LongType)):
+        raise ValueError(f"{id_col} must hold whole numbers, not {kind.simpleString()}")
+    return F.col(f"`{id_col}`").cast("long")
+
+
 def scratch_root(spark: SparkSession) -> str:
-    """The shared folder of the cluster; a temporary folder only where none is named (local tests)."""
+    """The shared folder of the cluster. A temporary folder only where none is named and all runs in one process (local tests)."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if root:
         return root.rstrip("/")
+    if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+        raise RuntimeError("name a folder that all executors share in spark.checkpoint.dir")
     if not _own_scratch:
         _own_scratch.append(tempfile.mkdtemp(prefix="tilejoin-scratch-"))
         atexit.register(shutil.rmtree, _own_scratch[0], True)

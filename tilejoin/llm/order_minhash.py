@@ -2,7 +2,8 @@
 
 A text's words give k-mers; equal ones are numbered in text order, so repeats count. Each of `components` hash orders selects
 the `sampled` smallest numbered k-mers; kept in the order of the text and hashed together they are one component of the
-fingerprint. The orders are the hash values counted from different anchors on a ring, which takes one sort for all of them.
+fingerprint. Orders come from RINGS permutations of the hash values, each counted from several anchors on a ring, so that
+one sort serves several orders.
 """
 
 from __future__ import annotations
@@ -12,8 +13,12 @@ import math
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import let
+from .common import let, whole_numbers
 
+#: Permutations of the hash values: odd factors, powers of one fixed value.
+RINGS, FACTOR = 8, 0x9E3779B97F
+#: Words longer than this are taken as single characters: texts in scripts without blanks, encoded data.
+LONGEST_WORD = 24
 #: Bits of a numbered k-mer's hash and of its place, packed in a positive long. Places count modulo 2**24 words.
 HASH_BITS, PLACE_BITS = 39, 24
 #: Ranges of ids at most, and rows in one if there are fewer.
@@ -43,29 +48,40 @@ def _numbered(kmers: Column) -> Column:
 def fingerprint(text: Column, k: int = 5, components: int = 32, sampled: int = 2) -> Column:
     """An array of `components` ints; empty for a text without words (null counts as empty).
 
-    Words are what white space of ASCII parts. With fewer than k words the whole sequence is the only k-mer; with fewer than
-    `sampled` k-mers each component holds all of them. components is a power of two.
+    Words are what white space of ASCII parts; one of over LONGEST_WORD characters counts as so many words of one character. With fewer
+    than k words the whole sequence is the only k-mer; with fewer than `sampled` k-mers each component holds all of them. components is a
+    power of two of RINGS or more.
     """
-    if components & (components - 1):
-        raise ValueError("components must be a power of two")
-    bits = HASH_BITS + PLACE_BITS
-    anchors = F.array(*(F.lit(j << (bits - components.bit_length() + 1)).cast("long") for j in range(components)))
+    if components & (components - 1) or components < RINGS:
+        raise ValueError(f"components must be a power of two, {RINGS} or more")
+    each = components // RINGS
+    anchors = F.array(*(F.lit(j << (HASH_BITS + PLACE_BITS - each.bit_length() + 1)).cast("long") for j in range(each)))
     words = F.filter(F.split(F.coalesce(text, F.lit("")), r"[\x20\x09-\x0D]+"), lambda w: w != "")
-    hashes = F.transform(words, lambda w: F.xxhash64(w))
+    apart = lambda ws: F.flatten(F.transform(ws, lambda w: F.when(F.length(w) > LONGEST_WORD, F.filter(F.split(w, ""), lambda c: c != "")).otherwise(F.array(w))))
+    short = let(words, lambda ws: F.when(F.exists(ws, lambda w: F.length(w) > LONGEST_WORD), apart(ws)).otherwise(ws))
+    hashes = F.transform(short, lambda w: F.xxhash64(w))
     kmers = lambda h: F.transform(F.sequence(F.lit(1), F.greatest(F.size(h) - k + 1, F.lit(1))), lambda i: F.xxhash64(F.slice(h, i, F.lit(k))))
-    pack = lambda v: F.transform(v, lambda x, i: F.shiftleft(F.shiftrightunsigned(x, 64 - HASH_BITS), PLACE_BITS).bitwiseOR(F.pmod(i, F.lit(1 << PLACE_BITS)).cast("long")))
+    mask = (1 << HASH_BITS) - 1
+
+    def pack(v: Column, factor: int) -> Column:
+        """Hash and place of each numbered k-mer, the hash permuted."""
+        return F.transform(v, lambda x, i: F.shiftleft((F.shiftrightunsigned(x, 64 - HASH_BITS) * F.lit(factor)).bitwiseAND(mask), PLACE_BITS).bitwiseOR(F.pmod(i, F.lit(1 << PLACE_BITS)).cast("long")))
 
     def sample(own: Column, ring: Column) -> Column:
         def one(anchor: Column, j: Column) -> Column:
             first = F.array_position(ring, anchor).cast("int") - 1 - j
             taken = F.transform(F.sequence(F.lit(0), F.least(F.lit(sampled), F.size(own)) - 1), lambda t: F.get(own, F.pmod(first + t, F.size(own))))
             placed = F.sort_array(F.transform(taken, lambda x: F.shiftleft(x.bitwiseAND((1 << PLACE_BITS) - 1), HASH_BITS).bitwiseOR(F.shiftrightunsigned(x, PLACE_BITS))))
-            return F.xxhash64(F.transform(placed, lambda x: x.bitwiseAND((1 << HASH_BITS) - 1))).bitwiseAND(0xFFFFFFFF)
+            return F.xxhash64(F.transform(placed, lambda x: x.bitwiseAND(mask))).bitwiseAND(0xFFFFFFFF)
 
         return F.transform(anchors, one)
 
+    def ring_of(numbered: Column, r: int) -> Column:
+        factor = pow(FACTOR, r, 1 << 24) | 1  # the product of a hash and a factor fits a long
+        return let(pack(numbered, factor), lambda v: let(F.sort_array(v), lambda own: let(F.sort_array(F.concat(v, anchors)), lambda ring: sample(own, ring))))
+
     def all_of(h: Column) -> Column:
-        return let(kmers(h), lambda x: let(pack(_numbered(x)), lambda v: let(F.sort_array(v), lambda own: let(F.sort_array(F.concat(v, anchors)), lambda ring: sample(own, ring)))))
+        return let(kmers(h), lambda x: let(_numbered(x), lambda v: F.concat(*(ring_of(v, r) for r in range(RINGS)))))
 
     return let(hashes, lambda h: F.when(F.size(h) > 0, all_of(h)).otherwise(F.array().cast("array<bigint>")))
 
@@ -117,18 +133,21 @@ def with_next(docs: DataFrame, id_col: str, carried: list[str], order: list[str]
     is_head = F.col(id_col).isNull() | (F.col(id_col).cast("long") == head)
     twice = F.when(is_head, F.array(F.struct(F.col("_range").cast("long").alias("r"), F.lit(False).alias("guest")), F.struct(to.alias("r"), F.lit(True).alias("guest"))))
     sent = own.withColumn("_to", F.explode(F.coalesce(twice, F.array(F.struct(F.col("_range").cast("long").alias("r"), F.lit(False).alias("guest"))))))
-    inside = Window.partitionBy("_to.r").orderBy("_to.guest", F.col(id_col).desc_nulls_last(), *order)
-    followed = sent.withColumn("_next", F.lead(F.struct(*carried)).over(inside))
-    return followed.where("not _to.guest").drop("_to", "_range")
+    # One range a partition: ranges dealt by hash would share some tasks and leave others empty.
+    dealt = sent.withColumns({"_guest": F.col("_to.guest"), "_at": (F.col("_to.r") + 1).cast("int")}).drop("_to").repartitionById(len(bounds) + 2, "_at")
+    inside = Window.partitionBy("_at").orderBy("_guest", F.col(id_col).desc_nulls_last(), *order)
+    followed = dealt.withColumn("_next", F.lead(F.struct(*carried)).over(inside))
+    return followed.where("not _guest").drop("_at", "_guest", "_range")
 
 
 def edits(docs: DataFrame, id_col: str = "doc_id", text: str = "text", k: int = 5, components: int = 32, sampled: int = 2) -> DataFrame:
     """(doc_id, n_chars, edited, fp, edited_fp, next_fp): each text, and the text with its last third replaced by the next one's beginning.
 
     The last floor(n_chars / 3) code points give way to the first as many, or all, of the next document in descending order of ids.
-    Null texts count as empty. Repeated rows follow each other.
+    Ids are whole numbers (ValueError otherwise), null ones the last. Null texts count as empty. Repeated rows follow each other. Other
+    columns are not carried. An empty table gives no rows.
     """
-    source = docs.select(F.col(f"`{id_col}`").alias("doc_id"), F.coalesce(F.col(f"`{text}`"), F.lit("")).alias("text"))
+    source = docs.select(whole_numbers(docs, id_col).alias("doc_id"), F.coalesce(F.col(f"`{text}`"), F.lit("")).alias("text"))
     marked = source.withColumn("fp", fingerprint(F.col("text"), k, components, sampled))
     rows = with_next(marked, "doc_id", ["text", "fp"], ["text"])
     third = F.floor(F.length("text") / 3).cast("int")

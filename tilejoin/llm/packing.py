@@ -1,8 +1,8 @@
 """Bounded-space best-fit packing of token pieces into sequences of one length.
 
 Texts are cut into pieces in the tasks that read them, so only a few integers a piece are shuffled. Pieces are dealt by
-hash into groups of about `group_pieces`, whatever the size of the table; each group is packed in one pass, longest piece first,
-with a fixed number of open bins.
+hash into groups of about `group_pieces`, whatever the size of the table; each group is packed online, in the order of the pieces'
+hashes and without looking ahead, with a fixed number of open bins that is far below the group's.
 """
 
 from __future__ import annotations
@@ -80,17 +80,18 @@ def cut(docs: DataFrame, tokenizer: str, end_id: int, capacity: int, id_col: str
     return source.mapInArrow(run, f"doc_id {source.schema['doc_id'].dataType.simpleString()}, {PIECES}")
 
 
-def pack_documents(docs: DataFrame, tokenizer: str, end_id: int = 1, capacity: int = 4096, open_bins: int = 16384, group_pieces: int = 16384, id_col: str = "doc_id", text: str = "text") -> DataFrame:
+def pack_documents(docs: DataFrame, tokenizer: str, end_id: int = 1, capacity: int = 4096, open_bins: int = 256, group_pieces: int = 1 << 18, id_col: str = "doc_id", text: str = "text") -> DataFrame:
     """cut()'s pieces with sequence_id and offset.
 
     Null and empty texts are one piece of the end id. Repeated rows are packed each for itself. An empty table gives no
-    rows. A task packs one group, so its memory is bounded by group_pieces and open_bins; what a group leaves open is one
-    nearly full set of bins, so more groups cost next to nothing.
+    rows. A task packs one group as it reads it and remembers open_bins bins; a piece that fits none opens one, for which the fullest
+    closes. What a group leaves open at its end is a few dozen bins that are not full: half a percent of a group at most.
     """
     pieces = materialize(cut(docs, tokenizer, end_id, capacity, id_col, text), "pieces")
     groups = max(1, math.ceil(pieces.count() / group_pieces))
-    keyed = pieces.withColumn("_group", F.pmod(F.xxhash64("doc_id", "piece"), F.lit(groups)).cast("int"))
-    dealt = keyed.repartitionById(groups, "_group").sortWithinPartitions("_group", F.desc("length"), "doc_id", "piece")
+    drawn = F.xxhash64("doc_id", "piece")
+    keyed = pieces.withColumns({"_group": F.pmod(drawn, F.lit(groups)).cast("int"), "_order": drawn})
+    dealt = keyed.repartitionById(groups, "_group").sortWithinPartitions("_group", "_order", "doc_id", "piece", "length", "ids_crc32").drop("_order")
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         bins: OpenBins | None = None

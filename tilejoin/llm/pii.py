@@ -16,6 +16,7 @@ import re
 import string
 from collections.abc import Callable, Iterator
 from datetime import date, timedelta
+from functools import lru_cache
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -63,6 +64,9 @@ class Feistel:
     def restore(self, tweak: bytes, value: int, size: int) -> int:
         return self._walk(tweak, value, size, range(ROUNDS - 1, -1, -1), -1)
 
+    def turn(self, tweak: bytes, value: int, size: int, back: bool) -> int:
+        return (self.restore if back else self.permute)(tweak, value, size)
+
     def symbols(self, tweak: bytes, text: str, alphabet: str, back: bool = False) -> str:
         """text with its characters of alphabet permuted together, whatever stands between them."""
         order = {c: i for i, c in enumerate(alphabet)}
@@ -70,7 +74,7 @@ class Feistel:
         value = 0
         for i in places:
             value = value * len(alphabet) + order[text[i]]
-        value = (self.restore if back else self.permute)(b"%b|%d" % (tweak, len(places)), value, len(alphabet) ** len(places))
+        value = self.turn(b"%b|%d" % (tweak, len(places)), value, len(alphabet) ** len(places), back)
         out = list(text)
         for i in reversed(places):
             value, digit = divmod(value, len(alphabet))
@@ -98,110 +102,137 @@ def _put(text: str, digits: str) -> str:
     return "".join(next(given) if c.isdigit() else c for c in text)
 
 
-def _email(cipher: Feistel, found: re.Match) -> str:
-    name, _, host = found[0].rpartition("@")
+def _email(cipher: Feistel, text: str, back: bool = False) -> str:
+    name, _, host = text.rpartition("@")
     head, dot, top = host.rpartition(".")
-    new = cipher.symbols(b"name-digits", cipher.symbols(b"name", name.lower(), string.ascii_lowercase), string.digits)
-    new += "@" + cipher.symbols(b"host-digits", cipher.symbols(b"host", head.lower(), string.ascii_lowercase), string.digits)
+    new = cipher.symbols(b"name-digits", cipher.symbols(b"name", name.lower(), string.ascii_lowercase, back), string.digits, back)
+    new += "@" + cipher.symbols(b"host-digits", cipher.symbols(b"host", head.lower(), string.ascii_lowercase, back), string.digits, back)
     # Addresses that differ in case alone are one; each keeps its own capitals' places.
     return "".join(c.upper() if o.isupper() else c for c, o in zip(new, f"{name}@{head}", strict=True)) + dot + top
 
 
-def _iban(cipher: Feistel, found: re.Match) -> str | None:
-    plain = found[0].replace(" ", "")
+def _iban(cipher: Feistel, text: str, back: bool = False) -> str | None:
+    plain = text.replace(" ", "")
     country, check, body = plain[:2], plain[2:4], plain[4:]
     if not 11 <= len(body) <= 30 or iban_digits(country, body) != check:
         return None
-    new = cipher.symbols(b"iban-letters", cipher.symbols(b"iban" + country.encode(), body, string.digits), string.ascii_uppercase)
+    new = cipher.symbols(b"iban-letters", cipher.symbols(b"iban" + country.encode(), body, string.digits, back), string.ascii_uppercase, back)
     given = iter(country + iban_digits(country, new) + new)
-    return "".join(c if c == " " else next(given) for c in found[0])
+    return "".join(c if c == " " else next(given) for c in text)
 
 
-def _address(cipher: Feistel, found: re.Match) -> str | None:
-    parts = [int(x) for x in found[0].split(".")]
+def _address(cipher: Feistel, text: str, back: bool = False) -> str | None:
+    parts = [int(x) for x in text.split(".")]
     if max(parts) > 255:
         return None
-    value = cipher.permute(b"ip4", int.from_bytes(bytes(parts), "big"), 1 << 32)
+    value = cipher.turn(b"ip4", int.from_bytes(bytes(parts), "big"), 1 << 32, back)
     return ".".join(map(str, value.to_bytes(4, "big")))
 
 
-def _date(cipher: Feistel, found: re.Match) -> str | None:
-    text = found[0]
+@lru_cache(maxsize=16)
+def _dates(form: tuple[str, str]) -> tuple[list[date], dict[date, int]]:
+    """The dates that are written in one form, and the place of each: `form` says of day and month which width and, if alone, which values."""
+    fits = {"1": lambda x: x < 10, "0": lambda x: x < 10, "2": lambda x: x >= 10, "any": lambda x: True}
+    every = (FIRST_DAY + timedelta(n) for n in range((LAST_DAY - FIRST_DAY).days + 1))
+    dates = [d for d in every if fits[form[0]](d.day) and fits[form[1]](d.month)]
+    return dates, {d: i for i, d in enumerate(dates)}
+
+
+def _form(day: str, month: str) -> tuple[str, str]:
+    """How day and month are written: one digit, a zero and a digit, or two digits. Where both have two, zeros may lead and any date is in that form."""
+    if len(day) == len(month) == 2:
+        return "any", "any"
+    return tuple("1" if len(x) == 1 else "0" if x[0] == "0" else "2" for x in (day, month))
+
+
+def _date(cipher: Feistel, text: str, back: bool = False) -> str | None:
     parts = re.split(r"[-./]", text)
     order = (0, 1, 2) if len(parts[0]) == 4 else (2, 1, 0)  # year first, or day first
-    year, month, day = (int(parts[i]) for i in order)
+    # The month may come first: where only that gives a date, and in all such dates alike (day over 12), that is how it is read.
+    if order[0] and int(parts[1]) > 12:
+        order = (2, 0, 1)
     try:
-        value = date(year, month, day)
+        value = date(*(int(parts[i]) for i in order))
     except ValueError:
-        if order[0] == 0 or month <= 12:
-            return None
-        order = (2, 0, 1)  # month first
-        try:
-            value = date(year, day, month)
-        except ValueError:
-            return None
+        return None
     if not FIRST_DAY <= value <= LAST_DAY:
         return None
-    new = FIRST_DAY + timedelta(cipher.permute(b"date", (value - FIRST_DAY).days, (LAST_DAY - FIRST_DAY).days + 1))
-    fields = dict(zip(order, (f"{new.year:04d}", f"{new.month:02d}", f"{new.day:02d}"), strict=True))
+    form = _form(parts[order[2]], parts[order[1]])
+    month_first = order == (2, 0, 1)
+    dates, place = _dates(form) if not month_first else _late(form)
+    new = dates[cipher.turn(b"date|%s|%s|%d" % (form[0].encode(), form[1].encode(), month_first), place[value], len(dates), back)]
+    written = {order[0]: f"{new.year:04d}", order[1]: f"{new.month:0{len(parts[order[1]])}d}", order[2]: f"{new.day:0{len(parts[order[2]])}d}"}
     marks = re.findall(r"[-./]", text)
-    return f"{fields[0]}{marks[0]}{fields[1]}{marks[1]}{fields[2]}"
+    return f"{written[0]}{marks[0]}{written[1]}{marks[1]}{written[2]}"
 
 
-def _social(cipher: Feistel, found: re.Match) -> str | None:
-    area, group, serial = found[0].split("-")
+@lru_cache(maxsize=16)
+def _late(form: tuple[str, str]) -> tuple[list[date], dict[date, int]]:
+    """Of _dates(), those that can only be read with the month first."""
+    dates = [d for d in _dates(form)[0] if d.day > 12]
+    return dates, {d: i for i, d in enumerate(dates)}
+
+
+def _social(cipher: Feistel, text: str, back: bool = False) -> str | None:
+    area, group, serial = text.split("-")
     if area in ("000", "666") or area[0] == "9" or group == "00" or serial == "0000":
         return None
     areas = [x for x in range(1, 900) if x != 666]
     value = (areas.index(int(area)) * 99 + int(group) - 1) * 9999 + int(serial) - 1
-    value = cipher.permute(b"social", value, len(areas) * 99 * 9999)
+    value = cipher.turn(b"social", value, len(areas) * 99 * 9999, back)
     value, last = divmod(value, 9999)
     first, middle = divmod(value, 99)
     return f"{areas[first]:03d}-{middle + 1:02d}-{last + 1:04d}"
 
 
-def _phone(cipher: Feistel, found: re.Match) -> str | None:
-    digits = _digits(found[0])
+def _phone(cipher: Feistel, text: str, back: bool = False) -> str | None:
+    digits = _digits(text)
     if not 8 <= len(digits) <= 15:
         return None
     # The country code (one digit, or what stands alone after the plus) stays.
-    code = re.match(r"(?:\+|00)?(\d{1,3})(?=[ (.-])", found[0])
-    kept = len(code[1]) + (found[0].startswith("00") and 2) if code and found[0][0] in "+0" else 0
-    return _put(found[0], digits[:kept] + cipher.symbols(b"phone" + digits[:kept].encode(), digits[kept:], string.digits))
+    code = re.match(r"(?:\+|00)?(\d{1,3})(?=[ (.-])", text)
+    kept = len(code[1]) + (text.startswith("00") and 2) if code and text[0] in "+0" else 0
+    return _put(text, digits[:kept] + cipher.symbols(b"phone" + digits[:kept].encode(), digits[kept:], string.digits, back))
 
 
-def _card(cipher: Feistel, found: re.Match) -> str | None:
-    digits = _digits(found[0])
+def _card(cipher: Feistel, text: str, back: bool = False) -> str | None:
+    digits = _digits(text)
     if not 13 <= len(digits) <= 19:
         return None
     if luhn_digit(digits[:-1]) == digits[-1]:
-        body = cipher.symbols(b"card", digits[:-1], string.digits)
-        return _put(found[0], body + luhn_digit(body))
+        body = cipher.symbols(b"card", digits[:-1], string.digits, back)
+        return _put(text, body + luhn_digit(body))
     # Another long number: its own permutation, away from the numbers that pass the check.
     value, size = int(digits), 10 ** len(digits)
     while True:
-        value = cipher.permute(b"number|%d" % len(digits), value, size)
+        value = cipher.turn(b"number|%d" % len(digits), value, size, back)
         new = str(value).zfill(len(digits))
         if luhn_digit(new[:-1]) != new[-1]:
-            return _put(found[0], new)
+            return _put(text, new)
 
 
-def _secret(cipher: Feistel, found: re.Match) -> str:
-    text = found[0]
-    hexadecimal = re.fullmatch(r"[0-9a-f]+", text)
+def _secret(cipher: Feistel, text: str, back: bool = False) -> str:
+    hexadecimal = re.fullmatch(r"(?=[0-9]*[a-f])(?=[a-f]*[0-9])[0-9a-f]+", text)
     if hexadecimal:
-        return cipher.symbols(b"hex", text, string.digits + "abcdef")
+        # The permutation goes on until there are letters and digits again, so that the result is told as hexadecimal too.
+        while True:
+            text = cipher.symbols(b"hex", text, string.digits + "abcdef", back)
+            if re.fullmatch(r"(?=[0-9]*[a-f])(?=[a-f]*[0-9])[0-9a-f]+", text):
+                return text
     prefix = re.match(r"(?:AKIA|ASIA|gh[pousr]_|sk-|xox[abp]-|AIza)?", text)[0]
-    rest = text[len(prefix) :]
-    for kind, alphabet in ((b"secret-d", string.digits), (b"secret-l", string.ascii_lowercase), (b"secret-u", string.ascii_uppercase)):
-        rest = cipher.symbols(kind, rest, alphabet)
-    return prefix + rest
+    while True:
+        rest = text[len(prefix) :]
+        for kind, alphabet in ((b"secret-d", string.digits), (b"secret-l", string.ascii_lowercase), (b"secret-u", string.ascii_uppercase)):
+            rest = cipher.symbols(kind, rest, alphabet, back)
+        text = prefix + rest
+        if prefix or not re.match(r"AKIA|ASIA|gh[pousr]_|sk-|xox[abp]-|AIza|(?=[0-9]*[a-f])(?=[a-f]*[0-9])[0-9a-f]+$", text):
+            return text
 
 
 _NAMES = [f"{name}{sign}" for name in ("password", "passwd", "pwd", "secret", "api_key", "apikey", "token") for sign in ("=", ": ", " = ", '="', ' = "', '": "')]
 _ASSIGNED = "(?:" + "|".join(f"(?<={re.escape(x)})" for x in _NAMES) + r")(?=[^\s\"']*\d)[^\s\"',;]{6,}"
 #: Kinds in the order in which they are tried at one place: name, pattern, a sign every match holds, pseudonym.
-KINDS: tuple[tuple[str, str, Callable[[Feistel, re.Match], str | None]], ...] = (
+KINDS: tuple[tuple[str, str, Callable[..., str | None]], ...] = (
     ("email", r"[A-Za-z0-9][A-Za-z0-9._%+-]*@[A-Za-z0-9](?:[A-Za-z0-9-]*[A-Za-z0-9])?(?:\.[A-Za-z0-9](?:[A-Za-z0-9-]*[A-Za-z0-9])?)*\.[A-Za-z]{2,}", _email),
     ("password", _ASSIGNED, _secret),
     ("secret", r"(?<![A-Za-z0-9])(?:AKIA|ASIA)[A-Z0-9]{16}(?![A-Za-z0-9])|(?<![A-Za-z0-9])(?:gh[pousr]_[A-Za-z0-9]{20,}|sk-[A-Za-z0-9_-]{20,}|xox[abp]-[A-Za-z0-9-]{10,}|AIza[A-Za-z0-9_-]{30,})|(?<![0-9a-z])(?=[0-9a-f]*[a-f])(?=[a-f]*[0-9])[0-9a-f]{32,}(?![0-9a-z])", _secret),
@@ -217,11 +248,10 @@ _MAYBE = re.compile(r"\d|@|AKIA|ASIA|gh[pousr]_|sk-|xox[abp]-|AIza")
 _PATTERNS = tuple((kind, re.compile(pattern), make) for kind, pattern, make in KINDS)
 
 
-def pseudonymise(text: str | None, cipher: Feistel, memory: dict[tuple[str, str], str | None] | None = None) -> tuple[str | None, dict[str, int]]:
-    """The text with pseudonyms, and how many of each kind. Null stays null."""
-    counts: dict[str, int] = {}
+def found_in(text: str | None, cipher: Feistel, memory: dict[tuple[str, str], str | None] | None = None) -> list[tuple[int, int, str, str]]:
+    """(start, stop, pseudonym, kind) of each value, in the order of the text. Of values that overlap, the kind that is tried first has it."""
     if not text or not _MAYBE.search(text):
-        return text, counts
+        return []
     memory = {} if memory is None else memory
     taken: list[tuple[int, int, str, str]] = []
     for kind, pattern, make in _PATTERNS:
@@ -233,22 +263,41 @@ def pseudonymise(text: str | None, cipher: Feistel, memory: dict[tuple[str, str]
             if key not in memory:
                 if len(memory) > 100_000:
                     memory.clear()
-                memory[key] = make(cipher, found)
+                memory[key] = make(cipher, found[0])
             if memory[key] is not None:
                 taken.append((a, b, memory[key], kind))
+    return sorted(taken)
+
+
+def _replaced(text: str, spans: list[tuple[int, int, str]]) -> str:
     parts, at = [], 0
-    for a, b, new, kind in sorted(taken):
+    for a, b, new in spans:
         parts += [text[at:a], new]
         at = b
+    return "".join([*parts, text[at:]])
+
+
+def pseudonymise(text: str | None, cipher: Feistel, memory: dict[tuple[str, str], str | None] | None = None) -> tuple[str | None, dict[str, int]]:
+    """The text with pseudonyms, and how many of each kind. Null stays null."""
+    counts: dict[str, int] = {}
+    taken = found_in(text, cipher, memory)
+    for *_, kind in taken:
         counts[kind] = counts.get(kind, 0) + 1
-    return "".join([*parts, text[at:]]), counts
+    return (_replaced(text, [x[:3] for x in taken]) if taken else text), counts
+
+
+def restored(text: str, spans: list[tuple[int, int, str]], cipher: Feistel) -> str:
+    """The original of a text with pseudonyms, by the key: spans are (start, stop, kind) in the text."""
+    makers = {kind: make for kind, _, make in KINDS}
+    return _replaced(text, [(a, b, makers[kind](cipher, text[a:b], True)) for a, b, kind in spans])
 
 
 def pseudonyms(docs: DataFrame, key: bytes, text: str = "text", counts: str | None = "pii_counts") -> DataFrame:
     """docs with pseudonyms in the text and, if named, a map of kind to number found (replaced if docs has it).
 
     Null texts stay null with an empty map; texts without personal data come back as they are, to the byte. Rows are
-    treated each for itself, so repeated rows come out equal. One pass, no shuffle.
+    treated each for itself, so repeated rows come out equal; ids are not read, other columns are kept whatever their names. Where
+    values overlap, the kind listed first in KINDS has them. Texts of any length are read whole. One pass, no shuffle.
     """
     names = [c for c in docs.columns if c != counts]
     held = {c: f"_c{i}" for i, c in enumerate(names)}

@@ -5,8 +5,10 @@
 2. Hashes under which one segment alone stands hold no repeat, unless it repeats in itself. A bitmap of fixed size, built by a distributed aggregation
    from the hashes that occur twice or more, keeps nearly all of them out of the shuffles; a false hit costs a row.
 3. Segments with equal bytes (128 hash bits) are one group: all but the first are repeats as a whole, and only the first goes on.
-4. Under each hash, the different segments (or one that repeats in itself) are sorted in a suffix array; an interval of common prefixes of `length` or
-   more is one repeated window with all its occurrences, and all but the earliest are repeats.
+4. Under each hash, the different segments (or one that repeats in itself) are sorted in an enhanced suffix array. A stack scan over its common prefixes
+   gives the interval tree; intervals of `length` or more whose occurrences differ on their left are the maximal repeats, each with all its
+   occurrences. Every repeated window lies in the maximal repeat that has the same occurrences, so the windows of all occurrences but each
+   repeat's earliest are those to remove.
    Hashes with more than `bucket` different segments are spread by window instead of gathered: a window's 128-bit hash is grouped.
 
 Texts are read again for each step and never shuffled before the last, which brings the repeats to their documents.
@@ -24,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import suffix
-from .common import materialize, partitions, slices
+from .common import materialize, partitions, slices, whole_numbers
 
 #: Odd multipliers and shifts of a 64-bit finalizer; fixed values.
 MIX1, MIX2 = np.uint64(0xFF51AFD7ED558CCD), np.uint64(0xC4CEB9FE1A85EC53)
@@ -196,16 +198,15 @@ def _tie(joined: np.ndarray, sizes: np.ndarray, length: int) -> tuple[suffix.Tie
     return suffix.tied_suffixes(joined, key.view(np.int64), end, length, 7, left < 7), owner, begin
 
 
-def repeated_windows(docs: DataFrame, length: int = 100, gram: int = 40, bucket: int = 4096, id_col: str = "doc_id", text: str = "text") -> DataFrame:
-    """(doc_id, start, windows): runs of window starts whose `length` bytes also start earlier (smaller id, or earlier in the same text).
+def find_repeats(docs: DataFrame, length: int, gram: int, bucket: int, id_col: str, text: str) -> "Repeats":
+    """Repeats of `length` bytes or more. Rows of one id count as one place: equal windows at equal places in them are no repeats.
 
-    A run names each window at most once; a window may be named by several runs. Rows of one id count as one place:
-    equal windows at equal places in them are no repeats. Rows with a null id are left out here.
+    Ids are whole numbers (ValueError otherwise). Rows with a null id are left out here.
     """
     if not 8 <= gram <= length:
         raise ValueError("gram must be from 8 to length")
     spark = docs.sparkSession
-    source = docs.select(F.col(f"`{id_col}`").cast("long").alias("doc_id"), F.col(f"`{text}`").alias("text")).where("doc_id is not null")
+    source = docs.select(whole_numbers(docs, id_col).alias("doc_id"), F.col(f"`{text}`").alias("text")).where("doc_id is not null")
 
     def hashes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[np.ndarray] = []
@@ -330,23 +331,27 @@ def repeated_windows(docs: DataFrame, length: int = 100, gram: int = 40, bucket:
                 high = int(sizes[stop - 1])
                 found, owner, begin = _tie(data[bounds[low] : bounds[high]], np.diff(bounds[low : high + 1]).astype(np.int64), length)
                 if len(found.start):
-                    own = owner[found.start]
-                    d, s = doc[low:high][own], start[low:high][own] + found.start - begin[own]
-                    group = suffix.groups_of(found)
+                    body = data[bounds[low] : bounds[high]].astype(np.int64)
+                    left = np.r_[-1, body[:-1]]
+                    left[begin] = -1 - begin
+                    sizes_of, a, b = suffix.repeat_intervals(found, left)
+                    counts = b - a
+                    group = np.repeat(np.arange(len(a)), counts)
+                    at_ = found.start[np.arange(len(group)) - np.repeat(np.cumsum(counts) - counts, counts) + np.repeat(a, counts)]
+                    own = owner[at_]
+                    d, s = doc[low:high][own], start[low:high][own] + at_ - begin[own]
                     order = np.lexsort((s, d, group))
                     d, s, group = d[order], s[order], group[order]
                     same = np.r_[False, group[1:] == group[:-1]]
                     head = np.maximum.accumulate(np.where(same, 0, np.arange(len(d))))
                     later = (d != d[head]) | (s != s[head])
-                    order = np.lexsort((s[later], d[later]))
-                    d, s = d[later][order], s[later][order]
-                    opens = np.flatnonzero(np.r_[True, (d[1:] != d[:-1]) | (s[1:] > s[:-1] + 1)])[: len(d)]
-                    stops = np.r_[opens[1:], len(d)] - 1
-                    yield pa.RecordBatch.from_arrays([pa.array(x) for x in (d[opens], s[opens], s[stops] - s[opens] + 1)], ["doc_id", "start", "windows"])
+                    size = sizes_of[group]
+                    name = _mix(_place_hash(d[head], s[head]) + size.astype(np.uint64)).view(np.int64)
+                    yield pa.RecordBatch.from_arrays([pa.array(x) for x in (name, size, d, s, later)], ["repeat", "length", "doc_id", "start", "later"])
                 at = stop
 
     grouped = texts.where(F.col("m") <= bucket).groupBy("under").agg(F.collect_list(F.struct("doc_id", "start", "bytes")).alias("parts")).select("parts")
-    parted = grouped.mapInArrow(compared, "doc_id long, start long, windows long")
+    repeats = grouped.mapInArrow(compared, "repeat long, length long, doc_id long, start long, later boolean")
 
     def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -364,13 +369,43 @@ def repeated_windows(docs: DataFrame, length: int = 100, gram: int = 40, bucket:
                 doc, start = (part.column(c).to_numpy()[owner] for c in ("doc_id", "start"))
                 yield pa.RecordBatch.from_arrays([pa.array(x) for x in (one.view(np.int64), two.view(np.int64), doc, start + inside)], ["one", "two", "doc_id", "start"])
 
-    found = whole.union(parted)
-    if not dense:
-        return found
-    each = materialize(texts.where(F.col("m") > bucket).mapInArrow(spread, "one long, two long, doc_id long, start long"), "windows")
-    firsts = each.groupBy("one", "two").agg(F.min(F.struct("doc_id", "start")).alias("first"), F.count("*").alias("n")).where("n > 1")
-    hot = each.join(firsts, ["one", "two"]).where(F.struct("doc_id", "start") != F.col("first"))
-    return found.union(hot.select("doc_id", "start", F.lit(1).cast("long").alias("windows")))
+    dense_runs = None
+    if dense:
+        each = materialize(texts.where(F.col("m") > bucket).mapInArrow(spread, "one long, two long, doc_id long, start long"), "windows")
+        firsts = each.groupBy("one", "two").agg(F.min(F.struct("doc_id", "start")).alias("first"), F.count("*").alias("n")).where("n > 1")
+        hot = each.join(firsts, ["one", "two"]).where(F.struct("doc_id", "start") != F.col("first"))
+        dense_runs = hot.select("doc_id", "start", F.lit(1).cast("long").alias("windows"))
+    return Repeats(whole, repeats, dense_runs)
+
+
+@dataclass
+class Repeats:
+    """What repeats: runs of windows of copied segments, maximal repeats among different segments (one row an occurrence), runs of crowded hashes."""
+
+    copies: DataFrame
+    maximal: DataFrame
+    crowded: DataFrame | None
+
+
+def repeat_groups(docs: DataFrame, length: int = 100, gram: int = 40, bucket: int = 4096, id_col: str = "doc_id", text: str = "text") -> DataFrame:
+    """(repeat, length, doc_id, start): every occurrence of each maximal repeat of `length` bytes or more, one row each; `repeat` names the group.
+
+    A repeat that runs over several segments is told in each of them. Segments that are copies of another one as a whole, and hashes with
+    over `bucket` segments, are not taken apart; remove_repeats() has their spans.
+    """
+    return find_repeats(docs, length, gram, bucket, id_col, text).maximal.drop("later")
+
+
+def repeated_windows(docs: DataFrame, length: int = 100, gram: int = 40, bucket: int = 4096, id_col: str = "doc_id", text: str = "text") -> DataFrame:
+    """(doc_id, start, windows): runs of window starts whose `length` bytes also start earlier (smaller id, or earlier in the same text).
+
+    A window may be named by several runs.
+    """
+    found = find_repeats(docs, length, gram, bucket, id_col, text)
+    # Of a repeat's nested ones, many begin at one place: the longest tells them all.
+    own = found.maximal.where("later").select("doc_id", "start", (F.col("length") - (length - 1)).alias("windows"))
+    out = found.copies.union(own)
+    return out if found.crowded is None else out.union(found.crowded)
 
 
 def remove_repeats(docs: DataFrame, length: int = 100, gram: int = 40, bucket: int = 4096, id_col: str = "doc_id", text: str = "text") -> DataFrame:
@@ -382,7 +417,7 @@ def remove_repeats(docs: DataFrame, length: int = 100, gram: int = 40, bucket: i
     runs = repeated_windows(docs, length, gram, bucket, id_col, text)
     # A run is one long: its start and its windows.
     spans = runs.groupBy("doc_id").agg(F.collect_list(F.shiftleft("start", 32).bitwiseOR(F.col("windows"))).alias("runs"))
-    source = docs.select(F.col(f"`{id_col}`").cast("long").alias("doc_id"), F.col(f"`{text}`").alias("text"))
+    source = docs.select(whole_numbers(docs, id_col).alias("doc_id"), F.col(f"`{text}`").alias("text"))
 
     def merged(runs: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
         runs = np.sort(runs)

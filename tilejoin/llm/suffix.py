@@ -107,27 +107,47 @@ def covered(found: TiedSuffixes, n: int) -> np.ndarray:
     return np.cumsum(edge[:-1]) > 0
 
 
-def maximal_repeats(found: TiedSuffixes, left: np.ndarray) -> list[tuple[int, np.ndarray]]:
-    """(length, starts of all occurrences) of each maximal repeat.
+def repeat_intervals(found: TiedSuffixes, left: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(length, first place, place after the last) of each maximal repeat, as intervals of found.start.
 
     A stack runs over the common-prefix lengths and closes the intervals of the suffix array's interval tree; an
     interval is a maximal repeat if its occurrences differ in the symbol on their left (left: that symbol, -1 - position
-    where a text begins, so that a beginning differs from all else).
+    where a text begins, so that a beginning differs from all else). Runs of suffixes whose common prefix and left symbol stay
+    the same are one step of the stack.
     """
-    out: list[tuple[int, np.ndarray]] = []
-    stack: list[list[int]] = []  # [length, first place, the one left symbol or None once they differ]
-    lcp, start = [*found.lcp.tolist(), 0], found.start
-    before = left[start].tolist()
-    for i in range(1, len(lcp)):
-        low, begin, seen = lcp[i], i - 1, before[i - 1]
-        while stack and stack[-1][0] > low:
-            length, begin, own = stack.pop()
-            seen = own if own == seen else None
-            if seen is None:
-                out.append((length, start[begin:i]))
+    n = len(found.start)
+    if not n:
+        return tuple(np.empty(0, np.int64) for _ in range(3))
+    own = left[found.start]
+    # Where the length or the symbol changes; in between, the top of the stack would stay as it is.
+    keep = np.r_[True, (found.lcp[1:] != found.lcp[:-1]) | (own[1:] != own[:-1])]
+    at = np.flatnonzero(keep)
+    lengths, begins, ends = [], [], []
+    size, first, symbol = [], [], []  # the open intervals: length, first place, the one left symbol or None once they differ
+    previous = int(own[0])
+    for i, low, mine in zip([*at[1:].tolist(), n], [*found.lcp[at[1:]].tolist(), 0], [*own[at[1:]].tolist(), 0], strict=True):
+        begin, seen = i - 1, previous
+        while size and size[-1] > low:
+            length, begin, held = size.pop(), first.pop(), symbol.pop()
+            if held is None or held != seen:
+                seen = None
+                lengths.append(length)
+                begins.append(begin)
+                ends.append(i)
+            else:
+                seen = held
         if low:
-            if stack and stack[-1][0] == low:
-                stack[-1][2] = stack[-1][2] if stack[-1][2] == seen else None
+            if size and size[-1] == low:
+                if symbol[-1] != seen:
+                    symbol[-1] = None
             else:
-                stack.append([low, begin, seen])
-    return out
+                size.append(low)
+                first.append(begin)
+                symbol.append(seen)
+        previous = mine
+    return tuple(np.array(x, np.int64) for x in (lengths, begins, ends))
+
+
+def maximal_repeats(found: TiedSuffixes, left: np.ndarray) -> list[tuple[int, np.ndarray]]:
+    """(length, starts of all occurrences) of each maximal repeat."""
+    return [(length, found.start[a:b]) for length, a, b in zip(*(x.tolist() for x in repeat_intervals(found, left)), strict=True)]

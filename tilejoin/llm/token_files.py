@@ -15,15 +15,18 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import partitions, slices
+from .common import partitions, slices, whole_numbers
 from .tokens import WordTokenizer
 
 SCHEMA = "doc_id long, before long, n_tokens long, ids array<int>"
 
 
 def write_tokens(docs: DataFrame, path: str, tokenizer: str, end_id: int = 1, id_col: str = "doc_id", text: str = "text", stripe_bytes: int = 64 << 20, index_rows: int = 1000, fpp: float = 0.01) -> None:
-    """Writes SCHEMA rows; before: ids of the file's earlier rows. Null texts count as empty; null ids come first, rows of one id by text."""
-    source = docs.select(F.col(f"`{id_col}`").cast("long").alias("doc_id"), F.coalesce(F.col(f"`{text}`"), F.lit("")).alias("text"))
+    """Writes SCHEMA rows; before: ids of the task's earlier rows. Null texts count as empty; null ids come first, rows of one id by text.
+
+    Ids are whole numbers (ValueError otherwise). Other columns are not written. An empty table gives a folder without rows.
+    """
+    source = docs.select(whole_numbers(docs, id_col).alias("doc_id"), F.coalesce(F.col(f"`{text}`"), F.lit("")).alias("text"))
     ranged = source.repartitionByRange(partitions(docs.sparkSession), F.col("doc_id").asc()).sortWithinPartitions("doc_id", "text")
     end = end_id.to_bytes(4, "little")
 
@@ -42,12 +45,15 @@ def write_tokens(docs: DataFrame, path: str, tokenizer: str, end_id: int = 1, id
 
 
 def read_tokens(spark: SparkSession, path: str) -> DataFrame:
-    """(doc_id, start, n_tokens, ids) of the files; start counts the ids of all documents before."""
+    """(doc_id, start, n_tokens, ids) of the files; start counts the ids of all documents before.
+
+    A task may have written several files: a row's place in its file is told by the first row's `before`.
+    """
     rows = spark.read.schema(SCHEMA).orc(path).withColumn("_file", F.col("_metadata.file_name"))
-    files = rows.groupBy("_file").agg(F.sum("n_tokens").alias("_total"), F.min(F.struct("doc_id")).alias("_first"))
+    files = rows.groupBy("_file").agg(F.sum("n_tokens").alias("_total"), F.min(F.struct("doc_id")).alias("_first"), F.min("before").alias("_begins"))
     # One row a file; their number is that of the writing tasks, not of documents.
-    order = Window.orderBy("_first", "_file").rowsBetween(Window.unboundedPreceding, -1)
-    offsets = files.select("_file", F.coalesce(F.sum("_total").over(order), F.lit(0)).alias("_offset"))
+    order = Window.orderBy("_first", F.regexp_extract("_file", r"part-(\d+)", 1), "_begins", "_file").rowsBetween(Window.unboundedPreceding, -1)
+    offsets = files.select("_file", (F.coalesce(F.sum("_total").over(order), F.lit(0)) - F.col("_begins")).alias("_offset"))
     return rows.join(F.broadcast(offsets), "_file").select("doc_id", (F.col("_offset") + F.col("before")).alias("start"), "n_tokens", "ids")
 
 
