@@ -56,6 +56,82 @@ def test_edits_follow_descending_ids(spark):
     assert np.mean([r.near_edited for r in found.values()]) > 0.1 > np.mean([r.near_next for r in found.values()])
 
 
+def _hash(value, seed=42):
+    """Spark's xxhash64 of whole numbers, one after the other, as an unsigned number."""
+    from xxhash import xxh64_intdigest
+
+    for v in value if isinstance(value, list) else [value]:
+        seed = xxh64_intdigest((v & (2**64 - 1)).to_bytes(8, "little"), seed)
+    return seed
+
+
+def plain_fingerprint(text, k=5, components=32, sampled=2):
+    from xxhash import xxh64_intdigest
+
+    words = []
+    for w in re.findall(r"[^\x20\x09-\x0D]+", text or ""):
+        words += list(w) if len(w) > 24 else [w]
+    if not words:
+        return []
+    hashes = [xxh64_intdigest(w.encode(), 42) for w in words]
+    seen, numbered = {}, []
+    for i in range(max(1, len(words) - k + 1)):
+        kmer = _hash(hashes[i : i + k])
+        n = seen[kmer >> 25] = seen.get(kmer >> 25, -1) + 1
+        numbered.append(_hash([kmer, n]))
+    out, each = [], components // 8
+    for r in range(8):
+        factor = pow(0x9E3779B97F, r, 1 << 24) | 1
+        ring = sorted(((h >> 25) * factor % 2**39, i) for i, h in enumerate(numbered))
+        for j in range(each):
+            first = sum(h < j * 2**39 // each for h, _ in ring)
+            taken = [ring[(first + t) % len(ring)] for t in range(min(sampled, len(ring)))]
+            out.append(_hash([h for h, _ in sorted(taken, key=lambda x: x[::-1])]) & 0xFFFFFFFF)
+    return out
+
+
+def test_fingerprints_against_plain_ones(spark, documents):
+    from tests.llm.conftest import long_text
+
+    texts = texts_of(spark)
+    order = sorted(texts, reverse=True)
+    found = {r.doc_id: r for r in queries.op1_order_minhash(spark, SF).collect()}
+    plain = {d: plain_fingerprint(texts[d]) for d in order}
+    like = lambda a, b: sum(x == y for x, y in zip(a, b, strict=False)) / max(len(a), len(b)) if a or b else 1.0
+    shown = lambda fp: "".join(f"{x:08x}" for x in fp)
+    for i, d in enumerate(order):
+        after = order[(i + 1) % len(order)]
+        n = len(texts[d] or "")
+        edited = plain_fingerprint((texts[d] or "")[: n - n // 3] + (texts[after] or "")[: n // 3])
+        assert (found[d].fingerprint, found[d].edited_fingerprint) == (shown(plain[d]), shown(edited))
+        assert found[d].near_edited == pytest.approx(like(plain[d], edited)) and found[d].near_next == pytest.approx(like(plain[d], plain[after]))
+    odd = [(i, t) for i, (_, t) in enumerate(ODD)] + [(50, "a b a b a b a b a b"), (51, long_text(40_000)), (52, "漢字" * 30 + " und so weiter")]
+    for r in documents(odd).select("doc_id", order_minhash.fingerprint(F.col("text")).alias("f")).collect():
+        assert r.f == plain_fingerprint(dict(odd)[r.doc_id])
+
+
+def test_short_texts_and_texts_without_blanks(spark, documents):
+    rng = random.Random(2)
+    rows = [(n, " ".join(f"w{rng.randrange(10**6)}" for _ in range(n))) for n in (12, 20, 50)]
+    han = "".join(chr(0x4E00 + rng.randrange(3000)) for _ in range(160))
+    rows += [(100, han), (101, han[:70] + "新" + han[70:]), (102, han[80:] + han[:80])]
+    fp = {r.doc_id: r.f for r in documents(rows).select("doc_id", order_minhash.fingerprint(F.col("text")).alias("f")).collect()}
+    assert len(set(fp[12])) > 20 and len(set(fp[20])) > 28 and len(set(fp[50])) > 30
+    like = lambda a, b: sum(x == y for x, y in zip(fp[a], fp[b], strict=True)) / 32
+    assert like(100, 101) > 0.8 > like(100, 102)
+
+
+@pytest.mark.parametrize("make", [lambda d: order_minhash.edits(d), lambda d: token_files.write_tokens(d, "/nowhere", BPE), lambda d: substrings.remove_repeats(d)])
+def test_ids_that_are_no_whole_numbers_are_refused(documents, make):
+    with pytest.raises(ValueError, match="doc_id must hold whole numbers"):
+        make(documents([("a", "x")], "doc_id string, text string"))
+
+
+def test_clashing_columns_are_left_out(spark, documents):
+    clash = documents([(1, "a b c d e f g", 5, 6), (2, "h i j k l m n", 7, 8)], "doc_id long, text string, _next int, _range int")
+    assert order_minhash.edits(clash).count() == 2
+
+
 def test_ranges_do_not_matter(spark, monkeypatch):
     whole = sorted(queries.op1_order_minhash(spark, SF).collect())
     monkeypatch.setattr(order_minhash, "RANGE_ROWS", 7)
@@ -85,7 +161,7 @@ def test_odd_texts_have_fingerprints(spark, documents):
 
 def test_token_files_round_trip(spark, tmp_path, documents):
     path = str(tmp_path / "t")
-    rows = ODD[:4] + ODD[5:]
+    rows = ODD
     token_files.write_tokens(documents(rows), path, BPE)
     start = 0
     for r in sorted(token_files.checksums(token_files.read_tokens(spark, path)).collect(), key=lambda r: -1 if r.doc_id is None else r.doc_id):
@@ -95,6 +171,76 @@ def test_token_files_round_trip(spark, tmp_path, documents):
     assert token_files.lookup(spark, path, [5]).first().ids == ids_of(dict(rows)[5])
 
 
+def test_token_files_of_several_files_a_task(spark, tmp_path, documents):
+    path, rows = str(tmp_path / "t"), [*ODD, *((i, f"text number {i} " * (i % 7)) for i in range(20, 60))]
+    spark.conf.set("spark.sql.files.maxRecordsPerFile", 3)
+    try:
+        token_files.write_tokens(documents([(*r, 1) for r in rows], "doc_id long, text string, before int"), path, BPE)
+    finally:
+        spark.conf.unset("spark.sql.files.maxRecordsPerFile")
+    made = sorted(token_files.checksums(token_files.read_tokens(spark, path)).collect(), key=lambda r: r.start)
+    assert [r.doc_id for r in made] == sorted((d for d, _ in rows), key=lambda d: -1 if d is None else d)
+    start = 0
+    for r in made:
+        assert r.start == start and any(d == r.doc_id and crc(ids_of(t)) == r.ids_crc32 for d, t in rows)
+        start += r.n_tokens
+
+
+def test_token_query_against_the_library(spark):
+    whole, start, texts = Tokenizer.from_file(BPE), 0, texts_of(spark)
+    made = {r.doc_id: r for r in queries.op2_token_files(spark, SF).collect()}
+    assert set(made) == set(texts)
+    for d in sorted(texts):
+        ids = whole.encode(texts[d] or "", add_special_tokens=False).ids + [1]
+        assert (made[d].start, made[d].n_tokens, made[d].ids_crc32) == (start, len(ids), crc(ids))
+        start += len(ids)
+
+
+def test_lookups_skip_row_groups(spark, tmp_path, documents):
+    path = str(tmp_path / "t")
+    rows = documents([(2 * i, f"text {i}") for i in range(8000)]).repartition(1)
+    token_files.write_tokens(rows, path, BPE, index_rows=1000)
+
+    def read(ids):
+        found = token_files.lookup(spark, path, ids)
+        n = len(found.collect())
+        leaf = found._jdf.queryExecution().executedPlan().collectLeaves().head()
+        return n, leaf.metrics().get("numOutputRows").get().value()
+
+    n, scanned = read([8000])
+    assert n == 1 and 0 < scanned <= 2000  # of 8,000 rows, by the row index
+    assert read([8001]) == (0, 0)  # by the Bloom filter: the id lies between others
+
+
+def test_packing_query_is_whole_and_tight(spark):
+    whole, texts = Tokenizer.from_file(BPE), texts_of(spark)
+    made = queries.op8_best_fit_packing(spark, SF).collect()
+    pieces_of, by_sequence = {}, {}
+    for r in made:
+        pieces_of.setdefault(r.doc_id, []).append((r.piece, r.start, r.length, r.ids_crc32))
+        by_sequence.setdefault(r.sequence_id, []).append((r.offset, r.length))
+    for d, t in texts.items():
+        ids = whole.encode(t or "", add_special_tokens=False).ids + [1]
+        assert sorted(pieces_of.pop(d)) == [(k, at, len(ids[at : at + 4096]), crc(ids[at : at + 4096])) for k, at in enumerate(range(0, len(ids), 4096))]
+    assert not pieces_of
+    for places in by_sequence.values():
+        ends = np.cumsum([n for _, n in sorted(places)])
+        assert [o for o, _ in sorted(places)] == [0, *ends[:-1]] and ends[-1] <= 4096
+    least = -(-sum(r.length for r in made) // 4096)
+    assert len(by_sequence) <= 1.02 * least + 8
+
+
+def test_few_open_bins_close_and_waste_little():
+    rng = random.Random(5)
+    lengths, bins = [min(4096, int(rng.expovariate(1 / 900)) + 1) for _ in range(20_000)], packing.OpenBins(4096, 64)
+    most = 0
+    for n in lengths:
+        bins.put(n)
+        most = max(most, bins.open)
+    assert most <= 64 and bins.next <= 1.01 * sum(lengths) / 4096 + 64
+    assert packing.pack_documents.__defaults__[2] * 100 <= packing.pack_documents.__defaults__[3]  # open bins of a group's pieces
+
+
 def test_packing_is_gapless_and_whole(spark, documents):
     rows = [*ODD, (8, "the cat " * 3000)]
     made = packing.pack_documents(documents(rows), BPE, capacity=64, open_bins=4, group_pieces=50).collect()
@@ -231,6 +377,45 @@ def test_check_digits_and_clean_texts():
         assert pii.pseudonymise(text, cipher)[0] == text
 
 
+@pytest.mark.parametrize(("text", "shape"), [("1/2/2024", r"[1-9]/[1-9]/\d{4}"), ("3.4.1999", r"[1-9]\.[1-9]\.\d{4}"), ("2024-1-5", r"\d{4}-[1-9]-[1-9]"), ("12/2/2024", r"[1-3]\d/[1-9]/\d{4}"), ("05/2/2024", r"0[1-9]/[1-9]/\d{4}"), ("12/25/2024", r"\d\d/[1-3]\d/\d{4}")])
+def test_dates_keep_their_widths(text, shape):
+    cipher = pii.Feistel(b"key")
+    made = pii.pseudonymise(text, cipher)[0]
+    assert made != text and re.fullmatch(shape, made) and pii.restored(made, [(0, len(made), "date")], cipher) == text
+
+
+def test_dates_of_one_form_are_permuted():
+    cipher = pii.Feistel(b"key")
+    every = [f"{d}/{m}/{y}" for y in range(1900, 2100, 7) for m in range(1, 10) for d in range(1, 10)]
+    made = [pii.pseudonymise(x, cipher)[0] for x in every]
+    assert len(set(made)) == len(every) and all(re.fullmatch(r"[1-9]/[1-9]/\d{4}", x) for x in made)
+
+
+def test_the_key_restores_the_whole_table(spark):
+    cipher, n = pii.Feistel(queries.PII_KEY), 0
+    made = {r.doc_id: r for r in queries.op3_pseudonyms(spark, SF).collect()}
+    for d, text in texts_of(spark).items():
+        found, spans, shift = pii.found_in(text, cipher), [], 0
+        for a, b, new, kind in found:
+            spans.append((a + shift, a + shift + len(new), kind))
+            assert made[d].text[spans[-1][0] : spans[-1][1]] == new != text[a:b]
+            shift += len(new) - (b - a)
+        n += len(found)
+        assert sum(made[d].pii_counts.values()) == len(found)
+        assert pii.restored(made[d].text, spans, cipher) == text if text else made[d].text == text
+    assert n > 0
+
+
+def test_overlapping_kinds_and_long_texts(documents):
+    cipher = pii.Feistel(b"key")
+    made, counts = pii.pseudonymise("password=jo7@example.com", cipher)
+    assert counts == {"email": 1} and made.startswith("password=") and made.endswith(".com")
+    long = "plain words " * 200_000 + "jo@example.com"
+    row = pii.pseudonyms(documents([(1, long), (1, long), (None, "10.0.0.1"), (2, "")]), b"key").collect()
+    assert row[0] == row[1] and row[0].text.startswith(long[:-14]) and row[0].pii_counts == {"email": 1}
+    assert row[2].pii_counts == {"ip4": 1} and row[3].text == ""
+
+
 def test_pseudonyms_of_a_table(spark, documents):
     rows = [(1, None, 7), (2, "card 4111111111111111", 8), (2, "card 4111111111111111", 8)]
     made = pii.pseudonyms(documents(rows, "doc_id long, text string, pii_counts int"), b"k").collect()
