@@ -79,8 +79,8 @@ def plain_fingerprint(text, k=5, components=32, sampled=2):
         kmer = _hash(hashes[i : i + k])
         n = seen[kmer >> 25] = seen.get(kmer >> 25, -1) + 1
         numbered.append(_hash([kmer, n]))
-    out, each = [], components // 8
-    for r in range(8):
+    out, each = [], components // order_minhash.RINGS
+    for r in range(order_minhash.RINGS):
         factor = pow(0x9E3779B97F, r, 1 << 24) | 1
         ring = sorted(((h >> 25) * factor % 2**39, i) for i, h in enumerate(numbered))
         for j in range(each):
@@ -425,19 +425,100 @@ def test_pseudonyms_of_a_table(spark, documents):
 # Quality.
 
 
-def test_perplexity_adds_up(spark, documents):
-    rows = [(i, t) for i, t in enumerate(["the cat sat", "the dog sat on the mat", "a cat and a dog", None, ""])]
-    model = perplexity.train(documents(rows))
-    for n in range(1, perplexity.ORDER + 1):
-        contexts = [r.context for r in model.gamma[n].limit(5).collect()]
-        for context in contexts:
-            grams = spark.range(perplexity.SYMBOLS).select((F.lit(context) * perplexity.SYMBOLS + F.col("id")).cast("int").alias("gram"))
-            if n == perplexity.ORDER:
-                total = perplexity.gram_logs(grams, model).agg(F.sum(F.exp("logp"))).first()[0]
-                assert total == pytest.approx(1.0, abs=1e-9)
-    good = perplexity.classify(documents([(i, t, "en") for i, t in rows] + [(9, "$$%% &&& ### @@ ||| $$$ %%%", None)], "doc_id long, text string, lang string"), documents([(0, ""), (1, ""), (2, "")]))
-    kept = {r.doc_id: r.kept for r in good.collect()}
-    assert kept == {0: True, 1: True, 2: True, 3: False, 4: False, 9: False}
+def plain_models(texts):
+    """{model: p(gram)} of modified Kneser-Ney by definition, for (language, text) pairs; gram: ORDER symbols."""
+    from collections import Counter, defaultdict
+
+    from xxhash import xxh64_intdigest
+
+    order, size = perplexity.ORDER, perplexity.SYMBOLS
+
+    def symbols(text):
+        return [0x30 if "0" <= c <= "9" else size - 1 if c == "\x00" else ord(c) if ord(c) < perplexity.PLAIN else perplexity.PLAIN + ord(c) % (size - perplexity.PLAIN - 1) for c in text]
+
+    whole = defaultdict(Counter)
+    for lang, text in texts:
+        half = str(xxh64_intdigest((text or "").encode(), 42) & 1) if text is not None else "0"
+        padded = [0] * (order - 1) + symbols(text or "")
+        for i in range(len(padded) - order + 1):
+            for model in {half, half + (lang or "")}:
+                whole[model][tuple(padded[i : i + order])] += 1
+
+    def probability(counts):
+        by_order = {order: counts}
+        for n in range(order - 1, 0, -1):
+            by_order[n] = Counter(g[1:] for g in by_order[n + 1])
+        discounts, totals = {}, {}
+        for n, own in by_order.items():
+            of = Counter(own.values())
+            y = of[1] / (of[1] + 2 * of[2]) if of[1] else 0.0
+            discounts[n] = [min(max(k - (k + 1) * y * of[k + 1] / of[k], 0.0), k) if of[k] else 0.5 for k in (1, 2, 3)]
+            totals[n] = defaultdict(list)
+            for g, c in own.items():
+                totals[n][g[:-1]].append(c)
+
+        def p(gram):
+            if not gram:
+                return 1 / size
+            n, seen = len(gram), totals[len(gram)].get(gram[:-1])
+            if not seen:
+                return p(gram[1:])
+            d = discounts[n]
+            mass = sum(d[min(c, 3) - 1] for c in seen) / sum(seen)
+            c = by_order[n].get(gram, 0)
+            return (c - d[min(c, 3) - 1] if c else 0.0) / sum(seen) + mass * p(gram[1:])
+
+        return p
+
+    return {model: probability(counts) for model, counts in whole.items()}, symbols
+
+
+@pytest.mark.parametrize("small", [True, False])
+def test_perplexity_against_the_definition(spark, documents, monkeypatch, small):
+    from math import log
+
+    if not small:  # the ways for tables that are not broadcast, and no n-gram summed where the text is read
+        monkeypatch.setattr(perplexity, "MOST_BROADCAST", 2)
+        monkeypatch.setattr(perplexity, "FREQUENT", 0)
+    rng = random.Random(8)
+    sound = ["the ", "cat ", "sat. ", "dog ", "on ", "12 ", "mat\n"]
+    rows = [(i, "".join(rng.choice(sound) for _ in range(rng.randrange(1, 30))), "en") for i in range(12)]
+    rows += [(20 + i, "".join(rng.choice(["日本", "語", "は ", "🙂", "\x00"]) for _ in range(9)), "ja") for i in range(6)] + [(30, None, "en"), (31, "", "en"), (32, "no language", None)]
+    model = perplexity.train(documents(rows, "doc_id long, text string, lang string"))
+    plain, symbols = plain_models([(lang, t) for _, t, lang in rows])
+    judged = [(100 + i, t, lang) for i, (t, lang) in enumerate([("the dog sat", "en"), ("cat 77 日本", "ja"), ("ça va", "fr"), ("x", None), ("", "en"), (None, "en"), *((t, lang) for _, t, lang in rows[:4])])]
+    found = {r.doc_id: r for r in perplexity.perplexities(documents(judged, "doc_id long, text string, lang string"), model).collect()}
+    from xxhash import xxh64_intdigest
+
+    for d, t, lang in judged:
+        if not t:
+            assert (found[d].n_symbols, found[d].log_perplexity) == (0, None)
+            continue
+        own = str(xxh64_intdigest(t.encode(), 42) & 1)
+        other = "10"[int(own)]
+        name = next(x for x in (other + (lang or ""), other, own + (lang or ""), own) if x in plain)
+        padded = [0] * (perplexity.ORDER - 1) + symbols(t)
+        grams = [tuple(padded[i : i + perplexity.ORDER]) for i in range(len(t))]
+        want = -sum(log(0.9 * plain[name](g) + 0.1 * plain[name[0]](g)) for g in grams) / len(t)
+        assert found[d].log_perplexity == pytest.approx(want, abs=1e-9)
+
+
+def test_probabilities_add_up(spark, documents):
+    model = perplexity.train(documents([(i, t, "en") for i, t in enumerate(["the cat sat", "the dog sat on the mat", "a cat and a dog"])], "doc_id long, text string, lang string"))
+    names = [r.model for r in model.names.collect()]
+    for context in ("the", "xyz", "\x00\x00t"):
+        high = sum(ord(c) << (16 * (3 - k)) for k, c in enumerate(context))
+        grams = spark.range(perplexity.SYMBOLS).select(F.lit(names[0]).alias("model"), (F.lit(high) + F.col("id")).alias("gram"))
+        assert perplexity.with_logs(grams, model).agg(F.sum(F.exp("logp"))).first()[0] == pytest.approx(1.0, abs=1e-9)
+
+
+def test_odd_rows_are_judged(spark, documents):
+    rows = [(i, t, "en", 1.0) for i, t in enumerate(["the cat sat", "the dog sat on the mat", "a cat and a dog", None, ""])]
+    rows += [(1, "the dog sat on the mat", "en", 2.0), (9, "$$%% &&& ### @@ ||| $$$ %%%", None, 3.0), (None, "the cat sat", "en", 4.0), (10, "the cat " * 20_000, "en", 5.0)]
+    made = perplexity.classify(documents(rows, "doc_id long, text string, lang string, threshold double"), documents([(0, ""), (1, ""), (1, ""), (2, ""), (None, "")])).collect()
+    kept = {r.doc_id: r.kept for r in made}
+    assert len(made) == len(rows) and kept[0] and kept[1] and kept[2] and not kept[3] and not kept[4] and not kept[9]
+    assert not any(r.kept for r in perplexity.classify(documents(rows, "doc_id long, text string, lang string, threshold double"), documents([], "doc_id long")).collect())
 
 
 def test_perplexity_on_held_out_labels(spark):
