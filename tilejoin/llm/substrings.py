@@ -8,7 +8,7 @@
 4. Under each hash, the different segments (or one that repeats in itself) are sorted in an enhanced suffix array. A stack scan over its common prefixes
    gives the interval tree; intervals of `length` or more whose occurrences differ on their left are the maximal repeats, each with all its
    occurrences. Every repeated window lies in the maximal repeat that has the same occurrences, so the windows of all occurrences but each
-   repeat's earliest are those to remove.
+   repeat's earliest are those to remove. The scan tells each occurrence once, with the longest repeat in which it is not the earliest.
    Hashes with more than `bucket` different segments are spread by window instead of gathered: a window's 128-bit hash is grouped.
 
 Texts are read again for each step and never shuffled before the last, which brings the repeats to their documents.
@@ -198,11 +198,8 @@ def _tie(joined: np.ndarray, sizes: np.ndarray, length: int) -> tuple[suffix.Tie
     return suffix.tied_suffixes(joined, key.view(np.int64), end, length, 7, left < 7), owner, begin
 
 
-def find_repeats(docs: DataFrame, length: int, gram: int, bucket: int, id_col: str, text: str) -> "Repeats":
-    """Repeats of `length` bytes or more. Rows of one id count as one place: equal windows at equal places in them are no repeats.
-
-    Ids are whole numbers (ValueError otherwise). Rows with a null id are left out here.
-    """
+def _compare(docs: DataFrame, length: int, gram: int, bucket: int, id_col: str, text: str, runs: bool) -> DataFrame:
+    """Runs of later windows, or the occurrences of the maximal repeats among different segments."""
     if not 8 <= gram <= length:
         raise ValueError("gram must be from 8 to length")
     spark = docs.sparkSession
@@ -315,6 +312,47 @@ def find_repeats(docs: DataFrame, length: int, gram: int, bucket: int, id_col: s
     if dense:  # they are read twice then
         texts = materialize(texts, "ends")
 
+    def runs_of(found: suffix.TiedSuffixes, left: np.ndarray, doc: np.ndarray, start: np.ndarray, owner: np.ndarray, begin: np.ndarray) -> Iterator[pa.RecordBatch]:
+        """What is later, as runs of windows that touch no more."""
+        place = np.empty(len(doc), np.int64)
+        place[np.argsort(doc, kind="stable")] = np.cumsum(np.r_[False, np.diff(np.sort(doc)) != 0])
+        rank = np.zeros(len(left), np.int64)
+        own = owner[found.start]
+        # Documents in order, places inside them below 2**40.
+        rank[found.start] = place[own] << 40 | (start[own] + found.start - begin[own])
+        at, size = suffix.later_occurrences(found, left, rank)
+        if not len(at):
+            return
+        own = owner[at]
+        d, s, w = doc[own], start[own] + at - begin[own], size - length + 1
+        order = np.lexsort((s, d))
+        d, s, w = d[order], s[order], w[order]
+        # Runs of one document that meet are one: places of documents far apart, so that one running maximum serves them all.
+        key = np.cumsum(np.r_[0, np.diff(d) != 0]) << 40
+        stop = np.maximum.accumulate(key + s + w)
+        opens = np.flatnonzero(np.r_[True, (key + s)[1:] > stop[:-1]])
+        last = np.r_[opens[1:], len(d)] - 1
+        yield pa.RecordBatch.from_arrays([pa.array(x) for x in (d[opens], s[opens], stop[last] - (key + s)[opens])], ["doc_id", "start", "windows"])
+
+    def groups_of(found: suffix.TiedSuffixes, left: np.ndarray, doc: np.ndarray, start: np.ndarray, owner: np.ndarray, begin: np.ndarray) -> Iterator[pa.RecordBatch]:
+        """Every occurrence of every maximal repeat, some 100,000 rows at a time or one repeat."""
+        size, a, b = suffix.repeat_intervals(found, left)
+        ends = np.cumsum(b - a)
+        k = 0
+        while k < len(a):
+            stop = max(k + 1, int(np.searchsorted(ends, (ends[k - 1] if k else 0) + 100_000)))
+            counts = (b - a)[k:stop]
+            group = np.repeat(np.arange(k, stop), counts)
+            at = found.start[np.arange(len(group)) - np.repeat(np.cumsum(counts) - counts, counts) + np.repeat(a[k:stop], counts)]
+            own = owner[at]
+            d, s = doc[own], start[own] + at - begin[own]
+            order = np.lexsort((s, d, group))
+            d, s, group = d[order], s[order], group[order]
+            head = np.maximum.accumulate(np.where(np.r_[False, group[1:] == group[:-1]], 0, np.arange(len(d))))
+            name = _mix(_place_hash(d[head], s[head]) + size[group].astype(np.uint64)).view(np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in (name, size[group], d, s)], ["repeat", "length", "doc_id", "start"])
+            k = stop
+
     def compared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             lists = batch.column("parts")
@@ -334,24 +372,13 @@ def find_repeats(docs: DataFrame, length: int, gram: int, bucket: int, id_col: s
                     body = data[bounds[low] : bounds[high]].astype(np.int64)
                     left = np.r_[-1, body[:-1]]
                     left[begin] = -1 - begin
-                    sizes_of, a, b = suffix.repeat_intervals(found, left)
-                    counts = b - a
-                    group = np.repeat(np.arange(len(a)), counts)
-                    at_ = found.start[np.arange(len(group)) - np.repeat(np.cumsum(counts) - counts, counts) + np.repeat(a, counts)]
-                    own = owner[at_]
-                    d, s = doc[low:high][own], start[low:high][own] + at_ - begin[own]
-                    order = np.lexsort((s, d, group))
-                    d, s, group = d[order], s[order], group[order]
-                    same = np.r_[False, group[1:] == group[:-1]]
-                    head = np.maximum.accumulate(np.where(same, 0, np.arange(len(d))))
-                    later = (d != d[head]) | (s != s[head])
-                    size = sizes_of[group]
-                    name = _mix(_place_hash(d[head], s[head]) + size.astype(np.uint64)).view(np.int64)
-                    yield pa.RecordBatch.from_arrays([pa.array(x) for x in (name, size, d, s, later)], ["repeat", "length", "doc_id", "start", "later"])
+                    yield from (runs_of if runs else groups_of)(found, left, doc[low:high], start[low:high], owner, begin)
                 at = stop
 
     grouped = texts.where(F.col("m") <= bucket).groupBy("under").agg(F.collect_list(F.struct("doc_id", "start", "bytes")).alias("parts")).select("parts")
-    repeats = grouped.mapInArrow(compared, "repeat long, length long, doc_id long, start long, later boolean")
+    told_of = grouped.mapInArrow(compared, "doc_id long, start long, windows long" if runs else "repeat long, length long, doc_id long, start long")
+    if not runs:
+        return told_of
 
     def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -369,43 +396,31 @@ def find_repeats(docs: DataFrame, length: int, gram: int, bucket: int, id_col: s
                 doc, start = (part.column(c).to_numpy()[owner] for c in ("doc_id", "start"))
                 yield pa.RecordBatch.from_arrays([pa.array(x) for x in (one.view(np.int64), two.view(np.int64), doc, start + inside)], ["one", "two", "doc_id", "start"])
 
-    dense_runs = None
-    if dense:
-        each = materialize(texts.where(F.col("m") > bucket).mapInArrow(spread, "one long, two long, doc_id long, start long"), "windows")
-        firsts = each.groupBy("one", "two").agg(F.min(F.struct("doc_id", "start")).alias("first"), F.count("*").alias("n")).where("n > 1")
-        hot = each.join(firsts, ["one", "two"]).where(F.struct("doc_id", "start") != F.col("first"))
-        dense_runs = hot.select("doc_id", "start", F.lit(1).cast("long").alias("windows"))
-    return Repeats(whole, repeats, dense_runs)
-
-
-@dataclass
-class Repeats:
-    """What repeats: runs of windows of copied segments, maximal repeats among different segments (one row an occurrence), runs of crowded hashes."""
-
-    copies: DataFrame
-    maximal: DataFrame
-    crowded: DataFrame | None
+    found = whole.union(told_of)
+    if not dense:
+        return found
+    each = materialize(texts.where(F.col("m") > bucket).mapInArrow(spread, "one long, two long, doc_id long, start long"), "windows")
+    firsts = each.groupBy("one", "two").agg(F.min(F.struct("doc_id", "start")).alias("first"), F.count("*").alias("n")).where("n > 1")
+    hot = each.join(firsts, ["one", "two"]).where(F.struct("doc_id", "start") != F.col("first"))
+    return found.union(hot.select("doc_id", "start", F.lit(1).cast("long").alias("windows")))
 
 
 def repeat_groups(docs: DataFrame, length: int = 100, gram: int = 40, bucket: int = 4096, id_col: str = "doc_id", text: str = "text") -> DataFrame:
     """(repeat, length, doc_id, start): every occurrence of each maximal repeat of `length` bytes or more, one row each; `repeat` names the group.
 
     A repeat that runs over several segments is told in each of them. Segments that are copies of another one as a whole, and hashes with
-    over `bucket` segments, are not taken apart; remove_repeats() has their spans.
+    over `bucket` segments, are not taken apart; remove_repeats() has their spans. Rows with a null id are left out.
     """
-    return find_repeats(docs, length, gram, bucket, id_col, text).maximal.drop("later")
+    return _compare(docs, length, gram, bucket, id_col, text, runs=False)
 
 
 def repeated_windows(docs: DataFrame, length: int = 100, gram: int = 40, bucket: int = 4096, id_col: str = "doc_id", text: str = "text") -> DataFrame:
     """(doc_id, start, windows): runs of window starts whose `length` bytes also start earlier (smaller id, or earlier in the same text).
 
-    A window may be named by several runs.
+    A window may be named by several runs. Rows of one id count as one place: equal windows at equal places in them are no repeats.
+    Ids are whole numbers (ValueError otherwise). Rows with a null id are left out here.
     """
-    found = find_repeats(docs, length, gram, bucket, id_col, text)
-    # Of a repeat's nested ones, many begin at one place: the longest tells them all.
-    own = found.maximal.where("later").select("doc_id", "start", (F.col("length") - (length - 1)).alias("windows"))
-    out = found.copies.union(own)
-    return out if found.crowded is None else out.union(found.crowded)
+    return _compare(docs, length, gram, bucket, id_col, text, runs=True)
 
 
 def remove_repeats(docs: DataFrame, length: int = 100, gram: int = 40, bucket: int = 4096, id_col: str = "doc_id", text: str = "text") -> DataFrame:

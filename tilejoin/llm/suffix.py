@@ -151,3 +151,44 @@ def repeat_intervals(found: TiedSuffixes, left: np.ndarray) -> tuple[np.ndarray,
 def maximal_repeats(found: TiedSuffixes, left: np.ndarray) -> list[tuple[int, np.ndarray]]:
     """(length, starts of all occurrences) of each maximal repeat."""
     return [(length, found.start[a:b]) for length, a, b in zip(*(x.tolist() for x in repeat_intervals(found, left)), strict=True)]
+
+
+def later_occurrences(found: TiedSuffixes, left: np.ndarray, rank: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(start, length): of each maximal repeat, the occurrences that are not its first, each told by the longest such repeat alone.
+
+    rank: the order of positions; positions of equal rank are one place. In the interval tree a position is the first of its own
+    suffix and of the intervals around it, up to one whose first is another: there it is later, and in all beyond. So each
+    position is told at most once, however deep the intervals are nested. An interval whose occurrences all have one symbol on
+    their left tells nothing: the repeat that begins one symbol earlier has the same occurrences, and covers it.
+    """
+    n = len(found.start)
+    own, order = left[found.start].tolist(), rank[found.start].tolist()
+    starts, lengths = [], []
+    size, symbol, first, losers = [], [], [], []  # the open intervals: length, the one left symbol or None, the place of the first, who is later here
+
+    for i, low in enumerate([*found.lcp[1:].tolist(), 0]) if n else ():
+        seen, best = own[i], i
+        while size and size[-1] >= low and size[-1]:
+            # What is closed so far is a child of the interval on top.
+            if symbol[-1] != seen:
+                symbol[-1] = None
+            top = first[-1]
+            if order[best] > order[top]:
+                losers[-1].append(best)
+            else:
+                if order[top] > order[best]:
+                    losers[-1].append(top)
+                first[-1] = best
+            if size[-1] == low:
+                break
+            length, seen, best, late = size.pop(), symbol.pop(), first.pop(), losers.pop()
+            if seen is None:
+                starts += late
+                lengths += [length] * len(late)
+        else:
+            if low:
+                size.append(low)
+                symbol.append(seen)
+                first.append(best)
+                losers.append([])
+    return found.start[np.array(starts, np.int64)], np.array(lengths, np.int64)
