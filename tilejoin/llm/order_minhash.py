@@ -16,7 +16,7 @@ from pyspark.sql import functions as F
 from .common import let, whole_numbers
 
 #: Permutations of the hash values: odd factors, powers of one fixed value.
-RINGS, FACTOR = 8, 0x9E3779B97F
+RINGS, FACTOR = 4, 0x9E3779B97F
 #: Words longer than this are taken as single characters: texts in scripts without blanks, encoded data.
 LONGEST_WORD = 24
 #: Bits of a numbered k-mer's hash and of its place, packed in a positive long. Places count modulo 2**24 words.
