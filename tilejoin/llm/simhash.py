@@ -19,6 +19,7 @@ from pyspark.sql import functions as F
 
 from .common import WORD, materialize, partitions, slices, words_of
 from .components import connected_components
+from .substrings import Bitmap
 
 BLOCKS = 6
 SEED = 42
@@ -154,8 +155,10 @@ def hexadecimal(fp: str) -> F.Column:
     return F.lower(F.lpad(F.hex(F.col(fp)), 16, "0"))
 
 
-#: Bits of the wide fingerprint that verifies a pair, parts of a shingle set that give keys, and the largest group compared pairwise.
+#: Bits of the wide fingerprint that sorts out pairs, parts of a shingle set that give keys, and the largest group compared pairwise.
 WIDE, PARTS, PAIRWISE = 512, 32, 64
+#: How many parts in a row make the keys of a crowded group, one after the other.
+RUNS = (2, 4, 8, 16)
 
 
 def _mixed(x: np.ndarray) -> np.ndarray:
@@ -196,30 +199,41 @@ def sketch(hashes: np.ndarray) -> tuple[int, bytes, list[int]]:
     return whole, wide.tobytes(), keys
 
 
+def _shingle_sets(width: int):
+    """A function from texts to the sorted hashes of their sets of width-word shingles (of all words, if they are fewer)."""
+    from xxhash import xxh64_intdigest
+
+    known: dict[str, int] = {}
+
+    def of(text: str | None) -> np.ndarray:
+        words = words_of((text or "").lower())
+        found = list(map(known.get, words))
+        if None in found:
+            if len(known) > 500_000:
+                known.clear()
+            known.update((w, xxh64_intdigest(w, SEED)) for w in set(words) if w not in known)
+            found = list(map(known.__getitem__, words))
+        hashes = np.array(found, np.uint64)
+        if not len(hashes):
+            return hashes
+        span = min(width, len(hashes))
+        total = np.zeros(len(hashes) - span + 1, np.uint64)
+        for k in range(span):
+            total = _mixed(total + hashes[k : k + len(total)])
+        return np.unique(total)
+
+    return of
+
+
 def _sketches(docs: DataFrame, width: int) -> DataFrame:
     """(doc_id, whole, n, wide, keys) of documents (doc_id, text)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        from xxhash import xxh64_intdigest
-
-        known: dict[str, int] = {}
+        hashes_of = _shingle_sets(width)
         for batch in slices(batches, "text", 1 << 20):
             wholes, counts, wides, keys = [], [], [], []
             for text in batch.column("text").to_pylist():
-                words = words_of((text or "").lower())
-                found = list(map(known.get, words))
-                if None in found:
-                    if len(known) > 500_000:
-                        known.clear()
-                    known.update((w, xxh64_intdigest(w, SEED)) for w in set(words) if w not in known)
-                    found = list(map(known.__getitem__, words))
-                hashes = np.array(found, np.uint64)
-                if len(hashes):
-                    span = min(width, len(hashes))
-                    total = np.zeros(len(hashes) - span + 1, np.uint64)
-                    for k in range(span):
-                        total = _mixed(total + hashes[k : k + len(total)])
-                    hashes = np.unique(total)
+                hashes = hashes_of(text)
                 whole, wide, own = sketch(hashes)
                 wholes.append(whole)
                 counts.append(len(hashes))
@@ -231,14 +245,108 @@ def _sketches(docs: DataFrame, width: int) -> DataFrame:
     return docs.mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, whole long, n long, wide binary, keys array<long>")
 
 
+def _near_pairs(pairs: DataFrame, reps: DataFrame, similarity: float) -> DataFrame:
+    """(a, b, d): pairs whose sizes allow the similarity and whose wide fingerprints differ in d bits, three standard deviations above what it makes at most."""
+    prints = reps.select("doc_id", "n", "wide")
+    sides = pairs.join(prints.toDF("a", "n_a", "wide_a"), "a").join(prints.toDF("b", "n_b", "wide_b"), "b")
+    ratio = F.least("n_a", "n_b") >= F.greatest("n_a", "n_b") * F.lit(similarity)
+    # Cosine of two sets of similarity s and like size: 2 s / (1 + s).
+    share = float(np.arccos(2 * similarity / (1 + similarity)) / np.pi)
+    most = int(WIDE * share + 3 * (WIDE * share * (1 - share)) ** 0.5)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if batch.num_rows:
+                a, b = (np.frombuffer(b"".join(batch.column(c).to_pylist()), np.uint64).reshape(-1, WIDE // 64) for c in ("wide_a", "wide_b"))
+                apart = np.bitwise_count(a ^ b).sum(axis=1).astype(np.int32)
+                near = pa.array(apart <= most)
+                yield pa.RecordBatch.from_arrays([batch.column("a").filter(near), batch.column("b").filter(near), pa.array(apart).filter(near)], ["a", "b", "d"])
+
+    kind = reps.schema["doc_id"].dataType.simpleString()
+    return sides.where(ratio).select("a", "b", "wide_a", "wide_b").mapInArrow(run, f"a {kind}, b {kind}, d int")
+
+
+def _sets_of(source: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
+    """(doc_id, n, hashes) of the wanted documents. A bitmap of hashed ids (16 MB whatever their number) keeps most other texts out of the shuffle; the join decides."""
+    upper = F.shiftright(F.xxhash64("doc_id"), 32).cast("int")
+    often = source.sparkSession.sparkContext.broadcast(Bitmap.of(wanted.select(upper.alias("upper")), "upper"))
+
+    def some(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        hashes_of = _shingle_sets(width)
+        for batch in batches:
+            batch = batch.filter(pa.array(often.value.holds(batch.column("hash").to_numpy().view(np.uint64))))
+            for part in slices(iter([batch]), "text", 1 << 20):
+                sets = [hashes_of(t).view(np.int64) for t in part.column("text").to_pylist()]
+                ends = np.cumsum([0, *map(len, sets)])
+                lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.concatenate([np.empty(0, np.int64), *sets])))
+                yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(np.diff(ends)), lists], ["doc_id", "n", "hashes"])
+
+    kind = source.schema["doc_id"].dataType.simpleString()
+    made = source.select("doc_id", "text", F.xxhash64("doc_id").alias("hash")).mapInArrow(some, f"doc_id {kind}, n long, hashes array<long>")
+    return materialize(made.join(wanted, "doc_id", "left_semi").dropDuplicates(["doc_id"]), "sets")
+
+
+def _verified(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
+    """The pairs (a, b) whose sets have the similarity: the share of common shingles, counted."""
+    both = pairs.select("a", "b").join(sets.toDF("a", "n_a", "set_a"), "a").join(sets.toDF("b", "n_b", "set_b"), "b")
+    common = F.size(F.array_intersect("set_a", "set_b"))
+    return materialize(both.where(common >= F.lit(similarity) * (F.col("n_a") + F.col("n_b") - common)).select("a", "b"), "links")
+
+
+def _between(pairs: DataFrame, joined: DataFrame) -> DataFrame:
+    """pairs with (ca, cb), the components of their ends, without pairs in one component."""
+    own = lambda c: joined.select(F.col("node").alias(c), F.col("component").alias("c" + c))
+    both = pairs.join(own("a"), "a", "left").join(own("b"), "b", "left").withColumns({"ca": F.coalesce("ca", "a"), "cb": F.coalesce("cb", "b")})
+    return both.where("ca <> cb")
+
+
+def _linked(near: DataFrame, sets: DataFrame, found: DataFrame | None, similarity: float) -> DataFrame:
+    """(a, b): links that join what all verified pairs of near (a, b, d) would join, and those found before.
+
+    A pair in one component changes nothing, whether it is similar or not, and its sets need not meet. So each document's best pair is
+    verified first, then each component's best, and then all pairs that still lie between components.
+    """
+    best = F.min(F.struct("d", "a", "b")).alias("p")
+    for of in ("document", "component", None):
+        left = near
+        if found is not None:
+            left = _between(near, connected_components(found, "a", "b"))
+        elif of == "component":
+            continue
+        if of == "document":
+            ends = left.select("a", "b", "d", F.explode(F.array("a", "b")).alias("end"))
+        elif of == "component":
+            ends = left.select("a", "b", "d", F.explode(F.array("ca", "cb")).alias("end"))
+        chosen = ends.groupBy("end").agg(best).select("p.a", "p.b").distinct() if of else left.select("a", "b")
+        made = _verified(chosen, sets, similarity)
+        found = made if found is None else found.union(made)
+    return materialize(found.distinct(), "found")
+
+
+def _grouped(keyed: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """Pairs (a, b) of (doc_id, key) rows, and (key, m) of keys with over PAIRWISE documents.
+
+    A key of up to PAIRWISE documents gives all pairs; one of more links each to a member that is chosen by the key.
+    """
+    groups = materialize(keyed.groupBy("key").agg(F.count("*").alias("m"), F.min_by("doc_id", F.xxhash64("doc_id", "key")).alias("hub")).where("m > 1"), "keys")
+    met = keyed.join(groups, "key")
+    stars = met.where((F.col("m") > PAIRWISE) & (F.col("doc_id") != F.col("hub"))).select(F.least("doc_id", "hub").alias("a"), F.greatest("doc_id", "hub").alias("b"))
+    small = met.where(F.col("m") <= PAIRWISE).groupBy("key").agg(F.sort_array(F.collect_set("doc_id")).alias("ids")).select("ids").distinct()
+    firsts = small.select("ids", F.posexplode("ids").alias("i", "a"))
+    pairs = firsts.select("a", F.explode(F.expr("slice(ids, i + 2, size(ids))")).alias("b")).union(stars).distinct()
+    return pairs, groups.where(F.col("m") > PAIRWISE).select("key")
+
+
 def keep_one_of_each(docs: DataFrame, width: int = 5, similarity: float = 0.8, id_col: str = "doc_id", text: str = "text") -> DataFrame:
     """docs without near copies: of each group of texts linked by a similarity of their sets of width-word shingles, the one of the smallest id stays.
 
     A 64-bit fingerprint within 3 bits finds few of the pairs at a similarity of 0.8, so the blocks here are SimHashes of parts of
-    the shingle set, and a pair is verified by the Hamming distance of WIDE-bit SimHashes, which tells the similarity to within
-    about 0.04. Copies are one row before keys are made. A key of up to PAIRWISE texts gives all pairs, one of more links each
-    text to a member chosen by the key, so that a group of near copies is linked through as many members as it has keys.
-    Texts without words are one group. Rows of one id count as one text, of which one row stays; rows with a null id stay.
+    the shingle set; WIDE-bit SimHashes sort out most pairs that are far apart, and the shingle sets themselves decide, so that no text is
+    dropped without a partner of the similarity. Copies are one row before keys are made. A key of up to PAIRWISE texts gives all
+    pairs; one of more links each text to a member, and if that leaves its texts in several components, they are compared again
+    under keys of 2, 4, 8 and 16 parts in a row, until a group is small or of one component.
+    Texts without words are one group. Rows of one id count as one text, of which one row stays; rows with a null id stay. An empty
+    table comes back empty; columns keep their names and order, whatever they are called.
     """
     names = {c: f"_c{i}" for i, c in enumerate(docs.columns)}
     safe = docs.select(*(F.col(f"`{c}`").alias(n) for c, n in names.items()))
@@ -248,29 +356,30 @@ def keep_one_of_each(docs: DataFrame, width: int = 5, similarity: float = 0.8, i
     same = made.groupBy("whole", "n").agg(F.min("doc_id").alias("doc_id"))
     reps = materialize(made.join(same, ["whole", "n", "doc_id"]).select("doc_id", "n", "wide", "keys").dropDuplicates(["doc_id"]), "texts")
 
-    keyed = reps.select("doc_id", F.explode("keys").alias("key"))
-    groups = keyed.groupBy("key").agg(F.count("*").alias("m"), F.min_by("doc_id", F.xxhash64("doc_id", "key")).alias("hub")).where("m > 1")
-    met = keyed.join(groups, "key")
-    stars = met.where((F.col("m") > PAIRWISE) & (F.col("doc_id") != F.col("hub"))).select(F.least("doc_id", "hub").alias("a"), F.greatest("doc_id", "hub").alias("b"))
-    small = met.where(F.col("m") <= PAIRWISE).groupBy("key").agg(F.sort_array(F.collect_list("doc_id")).alias("ids")).select("ids").distinct()
-    firsts = small.select("ids", F.posexplode("ids").alias("i", "a"))
-    pairs = firsts.select("a", F.explode(F.expr("slice(ids, i + 2, size(ids))")).alias("b")).union(stars).distinct()
-    prints = reps.select("doc_id", "n", "wide")
-    sides = pairs.join(prints.toDF("a", "n_a", "wide_a"), "a").join(prints.toDF("b", "n_b", "wide_b"), "b")
-    ratio = F.least("n_a", "n_b") >= F.greatest("n_a", "n_b") * F.lit(similarity * 0.95)
-    # Cosine of two sets of similarity s and like size: 2 s / (1 + s); three quarters of a standard deviation are allowed for.
-    share = float(np.arccos(2 * similarity / (1 + similarity)) / np.pi)
-    most = int(WIDE * share + 0.75 * (WIDE * share * (1 - share)) ** 0.5)
-
-    def verified(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            if batch.num_rows:
-                a, b = (np.frombuffer(b"".join(batch.column(c).to_pylist()), np.uint64).reshape(-1, WIDE // 64) for c in ("wide_a", "wide_b"))
-                near = np.bitwise_count(a ^ b).sum(axis=1) <= most
-                yield batch.select(["a", "b"]).filter(pa.array(near))
-
-    kind = source.schema["doc_id"].dataType.simpleString()
-    found = materialize(sides.where(ratio).select("a", "b", "wide_a", "wide_b").mapInArrow(verified, f"a {kind}, b {kind}"), "links")
+    def keyed(run: int) -> DataFrame:
+        """(doc_id, key, before): keys of so many parts in a row, and of the half as many that begin them."""
+        of = lambda i, n: F.get("keys", i) if n == 1 else F.xxhash64(F.slice("keys", i + 1, F.lit(n)))
+        rows = F.transform(F.sequence(F.lit(0), F.size("keys") - run), lambda i: F.struct(of(i, run).alias("key"), of(i, max(run // 2, 1)).alias("before")))
+        return reps.where(F.size("keys") >= run).select("doc_id", F.explode(rows).alias("k")).select("doc_id", "k.key", "k.before")
+
+    pairs, crowded = _grouped(keyed(1).select("doc_id", "key"))
+    near = materialize(_near_pairs(pairs, reps, similarity), "near")
+    sets = _sets_of(source, near.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct(), width)
+    found = _linked(near, sets, None, similarity)
+    rows = keyed(1).select("doc_id", "key")
+    for run in RUNS:
+        joined = connected_components(found, "a", "b")
+        own = rows.join(crowded, "key", "left_semi").join(joined.select(F.col("node").alias("doc_id"), "component"), "doc_id", "left")
+        parts = own.groupBy("key").agg(F.min(F.coalesce("component", "doc_id")).alias("x"), F.max(F.coalesce("component", "doc_id")).alias("y"))
+        crowded = materialize(parts.where("x <> y").select("key"), "crowded")
+        if crowded.isEmpty():
+            break
+        rows = materialize(keyed(run).join(crowded.select(F.col("key").alias("before")), "before", "left_semi").select("doc_id", "key"), "rows")
+        pairs, crowded = _grouped(rows)
+        near = materialize(_near_pairs(_between(pairs, joined).select("a", "b"), reps, similarity), "near")
+        if not near.isEmpty():
+            sets = _sets_of(source, near.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct(), width)
+            found = _linked(near, sets, found, similarity)
     joined = connected_components(found, "a", "b")
     dropped = joined.where("node <> component").select(F.col("node").alias("doc_id"))
     stay = reps.select("doc_id").join(dropped, "doc_id", "left_anti").select(F.col("doc_id").alias(key_col))
