@@ -372,6 +372,17 @@ def _speller(model: PieceModel):
     return text
 
 
+def _frequent(counts: DataFrame, most: int) -> DataFrame:
+    """(word) of the commonest words, `most` at most: those above a count that a histogram of counts tells, so that no task sorts them all."""
+    size = F.floor(F.log2("n") * 8).cast("int")
+    total, least = 0, None
+    for s, n in sorted(counts.groupBy(size.alias("s")).agg(F.count("*").alias("m")).collect(), reverse=True):  # some hundred rows
+        if total + n > most:
+            break
+        total, least = total + n, s
+    return counts.where(F.lit(False) if least is None else size >= least).select("word")
+
+
 def encode(docs: DataFrame, path: str, table_words: int = 1 << 16, id_col: str = "doc_id", text: str = "text", back: bool = False) -> DataFrame:
     """(doc_id, ids): the library's ids of each whole text; with back, also `text`, decoded from the ids again.
 
@@ -396,8 +407,7 @@ def encode(docs: DataFrame, path: str, table_words: int = 1 << 16, id_col: str =
         yield out()
 
     counts = source.mapInArrow(counted, "word string, n long").groupBy("word").agg(F.sum("n").alias("n"))
-    frequent = materialize(counts.where(F.length("word") <= LONGEST_WORD).orderBy(F.desc("n"), "word").limit(table_words).select("word"), "words")
-    table = encode_words(frequent, model).toArrow()  # table_words rows of at most LONGEST_WORD characters
+    table = encode_words(_frequent(materialize(counts.where(F.length("word") <= LONGEST_WORD), "counts"), table_words), model).toArrow()  # table_words rows of at most LONGEST_WORD characters
     known = spark.sparkContext.broadcast({WordCutter.key(w): array("i", ids).tobytes() for w, ids in zip(table.column("word").to_pylist(), table.column("ids").to_pylist(), strict=True)})
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
