@@ -29,10 +29,10 @@ POOLED = 0.1
 SYMBOLS = 1 << BITS
 #: Code points below this are symbols of their own; those above (private use, compatibility forms, further planes) share the rest.
 PLAIN = 0xF000
-#: N-grams whose log-probabilities are broadcast: 12 bytes each.
-FREQUENT = 1 << 18
+#: N-grams whose log-probabilities are broadcast: 16 bytes each.
+FREQUENT = 1 << 17
 #: Model tables of up to so many rows are broadcast to their joins (about 30 bytes each); larger ones are joined by shuffle.
-MOST_BROADCAST = 1 << 18
+MOST_BROADCAST = 1 << 17
 #: N-grams that are sorted at once.
 TOGETHER = 1 << 20
 
@@ -131,21 +131,24 @@ def train(docs: DataFrame, text: str = "text", group: str = "lang") -> Model:
     counts = {ORDER: materialize(gram_counts(docs, text, group), "counts")}
     for n in range(ORDER - 1, 0, -1):
         counts[n] = materialize(counts[n + 1].groupBy("model", _part(F.col("gram"), n).alias("gram")).agg(F.count("*").alias("c")), "counts")
-    names = materialize(counts[1].select("model").distinct(), "models")
-    few = names.count() <= MOST_BROADCAST
-    rows = {n: counts[n].count() for n in counts}
-    model = Model(counts[ORDER], {}, {}, rows, names)
+    sizes = None
+    for n, own in counts.items():
+        row = own.agg(F.lit(n).alias("n"), F.count("*").alias("rows"))
+        sizes = row if sizes is None else sizes.union(row)
+    model = Model(counts[ORDER], {}, {}, {r.n: r["rows"] for r in sizes.collect()}, materialize(counts[1].select("model").distinct(), "models"))
+    few = model.rows[1] <= MOST_BROADCAST
     for n in range(1, ORDER + 1):
         discounts = _discounts(counts[n])
         keyed = counts[n].join(F.broadcast(discounts) if few else discounts, "model")
         d = F.when(F.col("c") == 1, F.col("d1")).when(F.col("c") == 2, F.col("d2")).otherwise(F.col("d3"))
         keyed = keyed.select("model", "gram", "c", d.alias("d"), F.shiftrightunsigned("gram", BITS).alias("context"), _part(F.col("gram"), n - 1).alias("suffix"))
-        contexts = materialize(keyed.groupBy("model", "context").agg(F.sum("c").alias("total"), (F.sum("d") / F.sum("c")).alias("gamma")), "gamma")
-        model.gamma[n] = contexts.select("model", "context", "gamma")
+        contexts = keyed.groupBy("model", "context").agg(F.sum("c").alias("total"), (F.sum("d") / F.sum("c")).alias("gamma"))
         joined, low = keyed.join(contexts, ["model", "context"]), F.lit(1.0 / SYMBOLS)
         if n > 1:
             joined, low = joined.join(model.p[n - 1].select("model", F.col("gram").alias("suffix"), F.col("p").alias("low")), ["model", "suffix"]), F.col("low")
-        model.p[n] = materialize(joined.select("model", "gram", ((F.col("c") - F.col("d")) / F.col("total") + F.col("gamma") * low).alias("p")), "p")
+        made = materialize(joined.select("model", "gram", "context", "gamma", ((F.col("c") - F.col("d")) / F.col("total") + F.col("gamma") * low).alias("p")), "p")
+        model.p[n] = made.select("model", "gram", "p")
+        model.gamma[n] = made.groupBy("model", "context").agg(F.min("gamma").alias("gamma"))
     return model
 
 
@@ -175,10 +178,9 @@ def with_logs(rows: DataFrame, model: Model) -> DataFrame:
     return with_p(rows, model, "_pool", "_q").withColumn("logp", _mixed(F.col("_p"), F.col("_q"))).drop("_pool", "_p", "_q")
 
 
-def _frequent(model: Model) -> list[tuple[str, int, float]]:
-    """(model, gram, logp) of the commonest n-grams, FREQUENT at most: those above a count that a histogram of counts tells."""
-    size = F.floor(F.log2("c") * 8).cast("int")
-    counts = model.counts
+def _frequent(model: Model) -> dict[str, tuple[np.ndarray, np.ndarray]]:
+    """By model, the commonest n-grams in order and their log-probabilities, FREQUENT in all at most: those above a count that a histogram tells."""
+    counts, size = model.counts, F.floor(F.log2("c") * 8).cast("int")
     histogram = sorted(counts.groupBy(size.alias("s")).agg(F.count("*").alias("n")).collect(), reverse=True)  # some hundred rows
     total, least = 0, None
     for s, n in histogram:
@@ -186,12 +188,16 @@ def _frequent(model: Model) -> list[tuple[str, int, float]]:
             break
         total, least = total + n, s
     if least is None:
-        return []
+        return {}
     chosen = counts.where(size >= least).select("model", "gram")
     pool = model.p[ORDER].where("length(model) = 1").select(F.col("model").alias("pool"), "gram", F.col("p").alias("q"))
     own = chosen.join(model.p[ORDER], ["model", "gram"]).withColumn("pool", F.substring("model", 1, 1))
     table = own.join(pool, ["pool", "gram"]).select("model", "gram", _mixed(F.col("p"), F.col("q")).alias("logp")).toArrow()
-    return list(zip(*(table.column(c).to_pylist() for c in ("model", "gram", "logp")), strict=True))
+    which = table.column("model").combine_chunks().dictionary_encode()
+    code, gram, logp = which.indices.to_numpy(), table.column("gram").to_numpy().view(np.uint64), table.column("logp").to_numpy()
+    order = np.lexsort((gram, code))
+    cuts = np.searchsorted(code[order], np.arange(len(which.dictionary) + 1))
+    return {name: (gram[order[x:y]], logp[order[x:y]]) for name, x, y in zip(which.dictionary.to_pylist(), cuts, cuts[1:], strict=False)}
 
 
 def perplexities(docs: DataFrame, model: Model, id_col: str = "doc_id", text: str = "text", group: str = "lang") -> DataFrame:
@@ -200,15 +206,7 @@ def perplexities(docs: DataFrame, model: Model, id_col: str = "doc_id", text: st
     A text is judged by the other half's model of its language, else by that of all languages, else by its own half's.
     """
     spark = docs.sparkSession
-    tables: dict[str, tuple[np.ndarray, np.ndarray]] = {}
-    by_model: dict[str, list[tuple[int, float]]] = {}
-    for name, gram, logp in _frequent(model):
-        by_model.setdefault(name, []).append((gram, logp))
-    for name, pairs in by_model.items():
-        gram, logp = np.array([g for g, _ in pairs], np.int64).view(np.uint64), np.array([x for _, x in pairs])
-        order = np.argsort(gram)
-        tables[name] = gram[order], logp[order]
-    common = spark.sparkContext.broadcast(tables)
+    common = spark.sparkContext.broadcast(_frequent(model))
     names = F.broadcast(model.names.agg(F.collect_set("model").alias("_names")))  # one row: a name for each half of each language
     source = docs.select(F.col(f"`{id_col}`").alias("doc_id"), F.col(f"`{group}`").alias("lang"), F.coalesce(F.col(f"`{group}`").cast("string"), F.lit("")).alias("_lang"), _half(text).alias("_half"), F.col(f"`{text}`").alias("text")).crossJoin(names)
     lang, half = F.col("_lang"), F.col("_half")
