@@ -6,6 +6,7 @@ import atexit
 import re
 import shutil
 import tempfile
+import threading
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -21,6 +22,8 @@ WORD = re.compile(r"[^\x20\x09-\x0D]+")
 ODD_SPACE = re.compile("[\x1c-\x1f\x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000]")
 
 _own_scratch: list[str] = []
+#: Scratch tables of this process, with the threads that wrote them.
+_written: list[tuple[int, str]] = []
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -49,7 +52,23 @@ def scratch_root(spark: SparkSession) -> str:
 
 
 def scratch_path(spark: SparkSession, name: str) -> str:
-    return f"{scratch_root(spark)}/{name}-{uuid.uuid4().hex}"
+    path = f"{scratch_root(spark)}/{name}-{uuid.uuid4().hex}"
+    _written.append((threading.get_ident(), path))
+    return path
+
+
+def scratch_mark() -> int:
+    return len(_written)
+
+
+def clear_scratch(spark: SparkSession, since: int, keep: int = 0) -> None:
+    """Deletes the scratch tables that this thread has written since a mark, but the last `keep`. Nothing that is still to run may read them."""
+    own = [x for x in _written[since:] if x[0] == threading.get_ident()]
+    jvm = spark.sparkContext._jvm
+    for entry in own[: len(own) - keep]:
+        path = jvm.org.apache.hadoop.fs.Path(entry[1])
+        path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+        _written.remove(entry)
 
 
 def materialize(df: DataFrame, name: str) -> DataFrame:
