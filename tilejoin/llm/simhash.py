@@ -209,7 +209,7 @@ def _shingle_sets(width: int):
         words = words_of((text or "").lower())
         found = list(map(known.get, words))
         if None in found:
-            if len(known) > 500_000:
+            if len(known) > 150_000:
                 known.clear()
             known.update((w, xxh64_intdigest(w, SEED)) for w in set(words) if w not in known)
             found = list(map(known.__getitem__, words))

@@ -11,7 +11,7 @@ import os
 from array import array
 
 #: Words remembered in a Python worker, in each of two generations (about 200 bytes each).
-REMEMBERED = 700_000
+REMEMBERED = 250_000
 #: Signs that may end a word; they are one run if a letter or digit of ASCII stands before them.
 TAIL = b".,!?*&%$#|;:"
 _loaded: dict[str, "WordTokenizer"] = {}
