@@ -283,7 +283,7 @@ def _sets_of(source: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
 
     kind = source.schema["doc_id"].dataType.simpleString()
     made = source.select("doc_id", "text", F.xxhash64("doc_id").alias("hash")).mapInArrow(some, f"doc_id {kind}, n long, hashes array<long>")
-    return materialize(made.join(wanted, "doc_id", "left_semi").dropDuplicates(["doc_id"]), "sets")
+    return materialize(made.join(wanted, "doc_id", "left_semi"), "sets")
 
 
 def _verified(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
@@ -345,7 +345,7 @@ def keep_one_of_each(docs: DataFrame, width: int = 5, similarity: float = 0.8, i
     dropped without a partner of the similarity. Copies are one row before keys are made. A key of up to PAIRWISE texts gives all
     pairs; one of more links each text to a member, and if that leaves its texts in several components, they are compared again
     under keys of 2, 4, 8 and 16 parts in a row, until a group is small or of one component.
-    Texts without words are one group. Rows of one id count as one text, of which one row stays; rows with a null id stay. An empty
+    Texts without words are one group. Rows of one id count as one text (linked if any of them is), of which one row stays; rows with a null id stay. An empty
     table comes back empty; columns keep their names and order, whatever they are called.
     """
     names = {c: f"_c{i}" for i, c in enumerate(docs.columns)}
