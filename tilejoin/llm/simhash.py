@@ -300,27 +300,29 @@ def _between(pairs: DataFrame, joined: DataFrame) -> DataFrame:
     return both.where("ca <> cb")
 
 
-def _linked(near: DataFrame, sets: DataFrame, found: DataFrame | None, similarity: float) -> DataFrame:
-    """(a, b): links that join what all verified pairs of near (a, b, d) would join, and those found before.
-
-    A pair in one component changes nothing, whether it is similar or not, and its sets need not meet. So each document's best pair is
-    verified first, then each component's best, and then all pairs that still lie between components.
+def _merged(joined: DataFrame | None, links: DataFrame) -> DataFrame:
+    """(node, component) of joined with links (a, b) more. Components move as a whole, so their inner links are not walked again."""
+    if joined is None:
+        return materialize(connected_components(links, "a", "b"), "joined")
+    if links.isEmpty():
+        return joined
+    moved = materialize(connected_components(_between(links, joined), "ca", "cb").toDF("component", "into"), "moved")
+    old = joined.join(moved, "component", "left").select("node", F.coalesce("into", "component").alias("component"))
+    new = moved.select(F.col("component").alias("node"), F.col("into").alias("component")).join(joined.select("node"), "node", "left_anti")
+    return materialize(old.union(new), "joined")
+
+
+def _linked(near: DataFrame, sets: DataFrame, joined: DataFrame | None, similarity: float) -> DataFrame:
+    """(node, component): joined, and what all verified pairs of near (a, b, d) join. near has no pair within a component of joined.
+
+    A pair in one component changes nothing, whether it is similar or not, and its sets need not meet. So the best pair of each document
+    (of each component, where there are any) is verified first, and then all pairs that still lie between components.
     """
-    best = F.min(F.struct("d", "a", "b")).alias("p")
-    for of in ("document", "component", None):
-        left = near
-        if found is not None:
-            left = _between(near, connected_components(found, "a", "b"))
-        elif of == "component":
-            continue
-        if of == "document":
-            ends = left.select("a", "b", "d", F.explode(F.array("a", "b")).alias("end"))
-        elif of == "component":
-            ends = left.select("a", "b", "d", F.explode(F.array("ca", "cb")).alias("end"))
-        chosen = ends.groupBy("end").agg(best).select("p.a", "p.b").distinct() if of else left.select("a", "b")
-        made = _verified(chosen, sets, similarity)
-        found = made if found is None else found.union(made)
-    return materialize(found.distinct(), "found")
+    ends = ("a", "b") if joined is None else ("ca", "cb")
+    both = near if joined is None else _between(near, joined)
+    best = both.select("a", "b", "d", F.explode(F.array(*ends)).alias("end")).groupBy("end").agg(F.min(F.struct("d", "a", "b")).alias("p"))
+    joined = _merged(joined, _verified(best.select("p.a", "p.b").distinct(), sets, similarity))
+    return _merged(joined, _verified(_between(near, joined), sets, similarity))
 
 
 def _grouped(keyed: DataFrame) -> tuple[DataFrame, DataFrame]:
@@ -365,10 +367,9 @@ def keep_one_of_each(docs: DataFrame, width: int = 5, similarity: float = 0.8, i
     pairs, crowded = _grouped(keyed(1).select("doc_id", "key"))
     near = materialize(_near_pairs(pairs, reps, similarity), "near")
     sets = _sets_of(source, near.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct(), width)
-    found = _linked(near, sets, None, similarity)
+    joined = _linked(near, sets, None, similarity)
     rows = keyed(1).select("doc_id", "key")
     for run in RUNS:
-        joined = connected_components(found, "a", "b")
         own = rows.join(crowded, "key", "left_semi").join(joined.select(F.col("node").alias("doc_id"), "component"), "doc_id", "left")
         parts = own.groupBy("key").agg(F.min(F.coalesce("component", "doc_id")).alias("x"), F.max(F.coalesce("component", "doc_id")).alias("y"))
         crowded = materialize(parts.where("x <> y").select("key"), "crowded")
@@ -379,8 +380,7 @@ def keep_one_of_each(docs: DataFrame, width: int = 5, similarity: float = 0.8, i
         near = materialize(_near_pairs(_between(pairs, joined).select("a", "b"), reps, similarity), "near")
         if not near.isEmpty():
             sets = _sets_of(source, near.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct(), width)
-            found = _linked(near, sets, found, similarity)
-    joined = connected_components(found, "a", "b")
+            joined = _linked(near, sets, joined, similarity)
     dropped = joined.where("node <> component").select(F.col("node").alias("doc_id"))
     stay = reps.select("doc_id").join(dropped, "doc_id", "left_anti").select(F.col("doc_id").alias(key_col))
     one = Window.partitionBy(key_col).orderBy(names[text])
