@@ -238,3 +238,23 @@ def test_pruning_reaches_the_scan(spark):
     text = plan_text(relational.QUERIES["q_scan_prune"](spark, SF))
     assert "PushedFilters: [IsNotNull(l_shipdate), LessThan(l_shipdate" in text
     assert "ReadSchema: struct<l_orderkey:bigint,l_quantity:double,l_shipdate" in text
+
+
+@pytest.mark.parametrize("how", ["inner", "full", "left_anti"])
+def test_nested_loops_stay_in_blocks_of_full_units(spark, how):
+    """A unit that holds all cells is looped over in blocks: 40,000 x 40,000 cells are not all paired."""
+    a = spark.range(40_000).select(F.lit(0).alias("site"), F.lit(0).cast("bigint").alias("_unit"), F.when(F.col("id") % 50 > 0, F.col("id") * 7 % 20_011).cast("int").alias("x"))
+    b = spark.range(40_000).select(F.lit(0).alias("site"), F.lit(0).cast("bigint").alias("_unit"), (F.col("id") * 11 % 20_011).cast("double").alias("y"))
+    sizes = spark.createDataFrame([(0, 40_000)], "_unit long, n long")
+    found = compare.compare_nested(a, b, [("x", "y")], sizes, 1, how)
+    expected = a.join(b.select("y"), F.col("x") == F.col("y"), how)
+    digest = lambda df: df.agg(F.count("*"), F.sum("x"), *([] if how == "left_anti" else [F.sum("y")])).first()
+    assert digest(found) == digest(expected)
+    join = next(line for line in plan_text(found).splitlines() if "SortMergeJoin" in line)
+    assert "_block" in join
+
+
+def test_nested_plan_has_blocks(spark):
+    for planner in ("greedy", "frame"):
+        run = workloads.w2(spark, SF, planner, "nested")
+        assert any("SortMergeJoin" in line and "_block" in line for line in plan_text(run.df).splitlines()), planner
