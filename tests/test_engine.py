@@ -258,3 +258,9 @@ def test_nested_plan_has_blocks(spark):
     for planner in ("greedy", "frame"):
         run = workloads.w2(spark, SF, planner, "nested")
         assert any("SortMergeJoin" in line and "_block" in line for line in plan_text(run.df).splitlines()), planner
+
+
+def test_mixed_nested_has_blocks_and_all_rows(spark):
+    found, other = workloads.QUERIES["w8_mixed_nested"](spark, SF), workloads.QUERIES["w8_mixed"](spark, SF)
+    assert any("SortMergeJoin" in line and "_block" in line for line in plan_text(found).splitlines())
+    assert rows(found) == rows(other)
