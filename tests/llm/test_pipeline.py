@@ -7,7 +7,7 @@ import pytest
 import corpus_pipeline
 from tests.conftest import SF
 from tests.llm.test_operators import ODD, plain_passages, plain_quality
-from tilejoin.llm import common, pii, quality_rules, queries, simhash
+from tilejoin.llm import common, line_dedup, pii, quality_rules, queries, simhash
 
 COLUMNS = "doc_id long, text string, lang string, source string, n_chars long"
 
@@ -157,3 +157,14 @@ def test_near_pairs_of_graded_similarity(spark, documents):
     assert gone <= {2 * p + 1 for p in near}  # precision 1
     assert len(gone) >= 0.98 * len(near)  # recall
     assert np.all([d % 2 for d in gone])
+
+
+def test_repeated_chunks_settle_their_pairs(spark):
+    """The stage's passages go by content-defined chunks first: their pairs of lines are settled and not compared again."""
+    lines = [f"line {i} of a long passage" for i in range(40)]
+    rows = [(1, "\n".join(["one", *lines])), (2, "\n".join(["two", "", *lines, "end"])), (3, "alone\nand short")]
+    safe = spark.createDataFrame(rows, "_id long, _text string")
+    settled = line_dedup._settled(safe, 4).collect()
+    assert len(settled) >= 20 and {r["_id"] for r in settled} == {2} and all(2 <= r["idx"] < 41 for r in settled)
+    left = {r.doc_id: (r.text, r.n_removed_lines) for r in line_dedup.remove_repeated_passages(safe.toDF("doc_id", "text")).collect()}
+    assert left == {1: (rows[0][1], 0), 2: ("two\n\nend", 40), 3: (rows[2][1], 0)}

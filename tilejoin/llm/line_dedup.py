@@ -7,8 +7,9 @@ removed; the earliest occurrence stays.
 Hashes find the candidates; the bytes of candidates alone are shuffled and grouped, which is the comparison. A chunk that
 a third of all documents hold is one row a task after the partial aggregation, and its joins are split by Spark where skewed.
 
-A chunk misses a passage that too few boundaries fall into. remove_repeated_passages() needs none: every two lines in a row are
-compared, blank lines between them included, so a repeat of two lines or more is found at any length and wherever it stands.
+A chunk misses a passage that too few boundaries fall into. remove_repeated_passages() settles the lines of repeated chunks first and
+then compares every two lines in a row that no such chunk holds, blank lines between them included, so a repeat of two lines or more is
+found at any length and wherever it stands.
 """
 
 from __future__ import annotations
@@ -67,19 +68,22 @@ def _cut(docs: DataFrame, every: int, where: Column | None = None) -> DataFrame:
     return docs.withColumn("_chunks", made if where is None else F.when(where, made))
 
 
-def _later(safe: DataFrame, listed: Callable[[DataFrame], DataFrame]) -> DataFrame:
+def _later(safe: DataFrame, listed: Callable[[DataFrame], DataFrame], settled: DataFrame | None = None) -> DataFrame:
     """(_id, _drop): structs (idx, h, body) of the parts of each text that an earlier place has; body is null where the hash is enough.
 
-    listed gives (_id, c) of some rows of safe, c a struct that holds idx, h and body.
+    listed gives (_id, c) of some rows of safe, c a struct that holds idx, h and body. settled: (_id, idx, h) of parts that are known to
+    have an earlier place; they are not compared, and dropped with the others.
     """
-    found = materialize(listed(safe.select("_id", "_text")).select("_id", "c.idx", "c.h"), "chunks")
+    rest = (lambda frame: frame) if settled is None else (lambda frame: frame.join(settled, ["_id", "idx", "h"], "left_anti"))
+    found = materialize(rest(listed(safe.select("_id", "_text")).select("_id", "c.idx", "c.h")), "chunks")
     # A table of its own: joins with it are then of plain exchanges, of which Spark splits a hot chunk's.
     repeated = materialize(found.groupBy("h").agg(F.count("*").alias("n")).where("n > 1").select("h"), "repeated")
-    marked = found.join(repeated, "h").select(F.col("_id").alias("_marked")).distinct()
+    # Ids alone, written first: where they are few they are broadcast, and no text is shuffled to find its candidates.
+    marked = materialize(found.join(repeated, "h").select(F.col("_id").alias("_marked")).distinct(), "marked")
 
     # The comparison: the candidates' bytes are grouped, each group with its earliest place.
     some = safe.select("_id", "_text").join(marked, F.col("_id").eqNullSafe(F.col("_marked")), "left_semi")
-    candidates = listed(some).select("_id", "c.idx", "c.h", "c.body").join(repeated, "h", "left_semi").select("_id", "idx", "h", "body")
+    candidates = rest(listed(some).select("_id", "c.idx", "c.h", "c.body")).join(repeated, "h", "left_semi").select("_id", "idx", "h", "body")
     groups = candidates.groupBy("h", "body").agg(F.min(F.struct("_id", "idx")).alias("first"), F.count("*").alias("n"))
     compared = materialize(groups.groupBy("h").agg(F.count("*").alias("bodies"), F.min("first").alias("first"), F.max("n").alias("n")), "compared")
     elsewhere = ~F.struct("_id", "idx").eqNullSafe(F.col("first"))
@@ -88,9 +92,21 @@ def _later(safe: DataFrame, listed: Callable[[DataFrame], DataFrame]) -> DataFra
     if not compared.where("bodies > 1").isEmpty():
         mixed = candidates.join(compared.where("bodies > 1"), "h", "left_semi")
         later = later.union(mixed.join(groups.where("n > 1"), ["h", "body"]).where(elsewhere).select("_id", "idx", "h", "body"))
+    if settled is not None:
+        later = later.union(settled.select("_id", "idx", "h", F.lit(None).cast("string").alias("body")))
     return later.groupBy("_id").agg(F.collect_set(F.struct("idx", "h", "body")).alias("_drop")).where("_id is not null")
 
 
+def _listed_chunks(frame: DataFrame, every: int) -> DataFrame:
+    # The outer form: the other one would compute the chunks twice, to find out whether there are any.
+    return _cut(frame, every).select("_id", F.explode_outer("_chunks").alias("c")).where("c.h is not null")
+
+
+def _gone(c: Column) -> Column:
+    """Whether a chunk is among those that _later() has told of its text."""
+    return F.coalesce(F.exists("_drop", lambda d: (d.idx == c.idx) & (d.h == c.h) & F.coalesce(d.body == c.body, F.lit(True))), F.lit(False))
+
+
 def remove_repeated_chunks(docs: DataFrame, id_col: str = "doc_id", text: str = "text", every: int = 4) -> DataFrame:
     """docs with the text without repeated chunks, and the columns n_lines, n_removed_lines (replaced if docs has them).
 
@@ -102,22 +118,14 @@ def remove_repeated_chunks(docs: DataFrame, id_col: str = "doc_id", text: str =
     safe = docs.select(*(F.col(f"`{c}`").alias(n) for c, n in renamed.items()))
     safe = safe.withColumns({"_id": F.col(renamed[id_col]), "_text": F.col(renamed[text])})
 
-    def listed(frame: DataFrame) -> DataFrame:
-        # The outer form: the other one would compute the chunks twice, to find out whether there are any.
-        return _cut(frame, every).select("_id", F.explode_outer("_chunks").alias("c")).where("c.h is not null")
-
-    decided = _later(safe, listed)
+    decided = _later(safe, lambda frame: _listed_chunks(frame, every))
 
-    drop = F.col("_drop")
-    touched = drop.isNotNull()
+    touched = F.col("_drop").isNotNull()
     rebuilt = _cut(safe.join(decided, "_id", "left"), every, touched)
 
     def after(chunks: Column) -> Column:
-        def gone(c: Column) -> Column:
-            return F.coalesce(F.exists(drop, lambda d: (d.idx == c.idx) & (d.h == c.h) & F.coalesce(d.body == c.body, F.lit(True))), F.lit(False))
-
-        text = F.array_join(F.transform(F.filter(chunks, lambda c: ~gone(c)), lambda c: c.body), "\n")
-        return F.struct(text.alias("text"), F.aggregate(F.filter(chunks, gone), F.lit(0), lambda n, c: n + c["size"]).alias("n_gone"))
+        text = F.array_join(F.transform(F.filter(chunks, lambda c: ~_gone(c)), lambda c: c.body), "\n")
+        return F.struct(text.alias("text"), F.aggregate(F.filter(chunks, _gone), F.lit(0), lambda n, c: n + c["size"]).alias("n_gone"))
 
     rebuilt = rebuilt.withColumn("_after", F.when(touched, let(F.col("_chunks"), after)))
     kept, n_gone = F.col("_after.text"), F.col("_after.n_gone")
@@ -146,9 +154,18 @@ def _pairs(lines: Column) -> Column:
     return let(_solid_places(lines), pairs)
 
 
-def remove_repeated_passages(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
+def _settled(safe: DataFrame, every: int) -> DataFrame:
+    """(_id, idx, h) of the pairs of lines in repeated content-defined chunks: as the chunk has an earlier place, so has each pair in it."""
+    decided = materialize(_later(safe, lambda frame: _listed_chunks(frame, every)), "decided")
+    gone = _cut(safe.select("_id", "_text").join(decided, "_id"), every).select("_id", F.explode(F.filter("_chunks", _gone)).alias("g"))
+    pairs = gone.select("_id", "g.idx", F.explode(let(F.split("g.body", "\n"), _pairs)).alias("c"))
+    return materialize(pairs.select("_id", (F.col("idx") + F.col("c.idx")).alias("idx"), "c.h").distinct(), "settled")
+
+
+def remove_repeated_passages(docs: DataFrame, id_col: str = "doc_id", text: str = "text", every: int = 4) -> DataFrame:
     """docs without any passage of two lines or more that an earlier place has, and the columns n_lines, n_removed_lines (replaced if docs has them).
 
+    Repeated content-defined chunks settle the lines that they hold; what their boundaries miss is found by comparing every two lines in a row.
     Blank lines make no passage, but belong to the one they stand in. The first place of each line always stays. Nulls, empty
     texts, repeated and null ids are treated as by remove_repeated_chunks().
     """
@@ -156,7 +173,7 @@ def remove_repeated_passages(docs: DataFrame, id_col: str = "doc_id", text: str
     safe = docs.select(*(F.col(f"`{c}`").alias(n) for c, n in renamed.items()))
     safe = safe.withColumns({"_id": F.col(renamed[id_col]), "_text": F.col(renamed[text])})
     split = F.split("_text", "\n")
-    decided = _later(safe, lambda frame: frame.select("_id", F.explode_outer(let(split, _pairs)).alias("c")).where("c.h is not null"))
+    decided = _later(safe, lambda frame: frame.select("_id", F.explode_outer(let(split, _pairs)).alias("c")).where("c.h is not null"), _settled(safe, every))
 
     def after(lines: Column) -> Column:
         def places(solid: Column) -> Column:
