@@ -23,8 +23,11 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """All documents, without passages of two lines or more that an earlier one has. A document of which nothing is left goes."""
-    left = line_dedup.remove_repeated_passages(docs)
+    """All documents, without passages of two lines or more that an earlier one has: by content-defined chunks, then whatever they miss.
+
+    A document of which nothing is left goes.
+    """
+    left = line_dedup.remove_repeated_passages(docs, every=4)
     return _counted(left.where((F.col("n_removed_lines") == 0) | (F.trim("text") != "")))
 
 

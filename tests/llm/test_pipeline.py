@@ -159,12 +159,18 @@ def test_near_pairs_of_graded_similarity(spark, documents):
     assert np.all([d % 2 for d in gone])
 
 
-def test_repeated_chunks_settle_their_pairs(spark):
+def test_repeated_chunks_settle_their_pairs(spark, monkeypatch):
     """The stage's passages go by content-defined chunks first: their pairs of lines are settled and not compared again."""
     lines = [f"line {i} of a long passage" for i in range(40)]
     rows = [(1, "\n".join(["one", *lines])), (2, "\n".join(["two", "", *lines, "end"])), (3, "alone\nand short")]
     safe = spark.createDataFrame(rows, "_id long, _text string")
     settled = line_dedup._settled(safe, 4).collect()
     assert len(settled) >= 20 and {r["_id"] for r in settled} == {2} and all(2 <= r["idx"] < 41 for r in settled)
-    left = {r.doc_id: (r.text, r.n_removed_lines) for r in line_dedup.remove_repeated_passages(safe.toDF("doc_id", "text")).collect()}
+    left = {r.doc_id: (r.text, r.n_removed_lines) for r in line_dedup.remove_repeated_passages(safe.toDF("doc_id", "text"), every=4).collect()}
     assert left == {1: (rows[0][1], 0), 2: ("two\n\nend", 40), 3: (rows[2][1], 0)}
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    used, settled_of = [], line_dedup._settled
+    monkeypatch.setattr(line_dedup, "_settled", lambda *a: used.append(a) or settled_of(*a))
+    made = {r.doc_id: r.text for r in corpus_pipeline.lines(spark, docs, SF).collect()}
+    plain = line_dedup.remove_repeated_passages(docs).where("n_removed_lines = 0 or trim(text) <> ''")
+    assert len(used) == 1 and made == {r.doc_id: r.text for r in plain.collect()}

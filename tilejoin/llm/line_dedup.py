@@ -7,9 +7,9 @@ removed; the earliest occurrence stays.
 Hashes find the candidates; the bytes of candidates alone are shuffled and grouped, which is the comparison. A chunk that
 a third of all documents hold is one row a task after the partial aggregation, and its joins are split by Spark where skewed.
 
-A chunk misses a passage that too few boundaries fall into. remove_repeated_passages() settles the lines of repeated chunks first and
-then compares every two lines in a row that no such chunk holds, blank lines between them included, so a repeat of two lines or more is
-found at any length and wherever it stands.
+A chunk misses a passage that too few boundaries fall into. remove_repeated_passages() can settle the lines of
+repeated chunks first; it compares every two lines in a row that no such chunk holds, blank lines between them included, so a repeat
+of two lines or more is found at any length and wherever it stands.
 """
 
 from __future__ import annotations
@@ -78,8 +78,7 @@ def _later(safe: DataFrame, listed: Callable[[DataFrame], DataFrame], settled: D
     found = materialize(rest(listed(safe.select("_id", "_text")).select("_id", "c.idx", "c.h")), "chunks")
     # A table of its own: joins with it are then of plain exchanges, of which Spark splits a hot chunk's.
     repeated = materialize(found.groupBy("h").agg(F.count("*").alias("n")).where("n > 1").select("h"), "repeated")
-    # Ids alone, written first: where they are few they are broadcast, and no text is shuffled to find its candidates.
-    marked = materialize(found.join(repeated, "h").select(F.col("_id").alias("_marked")).distinct(), "marked")
+    marked = found.join(repeated, "h").select(F.col("_id").alias("_marked")).distinct()
 
     # The comparison: the candidates' bytes are grouped, each group with its earliest place.
     some = safe.select("_id", "_text").join(marked, F.col("_id").eqNullSafe(F.col("_marked")), "left_semi")
@@ -162,10 +161,11 @@ def _settled(safe: DataFrame, every: int) -> DataFrame:
     return materialize(pairs.select("_id", (F.col("idx") + F.col("c.idx")).alias("idx"), "c.h").distinct(), "settled")
 
 
-def remove_repeated_passages(docs: DataFrame, id_col: str = "doc_id", text: str = "text", every: int = 4) -> DataFrame:
+def remove_repeated_passages(docs: DataFrame, id_col: str = "doc_id", text: str = "text", every: int | None = None) -> DataFrame:
     """docs without any passage of two lines or more that an earlier place has, and the columns n_lines, n_removed_lines (replaced if docs has them).
 
-    Repeated content-defined chunks settle the lines that they hold; what their boundaries miss is found by comparing every two lines in a row.
+    With every, repeated content-defined chunks settle the lines that they hold first. What their boundaries miss, or all, is found by comparing
+    every two lines in a row; the rows are the same.
     Blank lines make no passage, but belong to the one they stand in. The first place of each line always stays. Nulls, empty
     texts, repeated and null ids are treated as by remove_repeated_chunks().
     """
@@ -173,7 +173,7 @@ def remove_repeated_passages(docs: DataFrame, id_col: str = "doc_id", text: str
     safe = docs.select(*(F.col(f"`{c}`").alias(n) for c, n in renamed.items()))
     safe = safe.withColumns({"_id": F.col(renamed[id_col]), "_text": F.col(renamed[text])})
     split = F.split("_text", "\n")
-    decided = _later(safe, lambda frame: frame.select("_id", F.explode_outer(let(split, _pairs)).alias("c")).where("c.h is not null"), _settled(safe, every))
+    decided = _later(safe, lambda frame: frame.select("_id", F.explode_outer(let(split, _pairs)).alias("c")).where("c.h is not null"), None if every is None else _settled(safe, every))
 
     def after(lines: Column) -> Column:
         def places(solid: Column) -> Column:
