@@ -174,3 +174,27 @@ def test_repeated_chunks_settle_their_pairs(spark, monkeypatch):
     made = {r.doc_id: r.text for r in corpus_pipeline.lines(spark, docs, SF).collect()}
     plain = line_dedup.remove_repeated_passages(docs).where("n_removed_lines = 0 or trim(text) <> ''")
     assert len(used) == 1 and made == {r.doc_id: r.text for r in plain.collect()}
+
+
+def test_near_copies_meet_at_a_hub_first(spark, documents, monkeypatch):
+    """Sixty near copies share most keys: they are linked to a few of them, and only texts still apart are compared in pairs."""
+    rng = random.Random(4)
+    base = [f"w{rng.randrange(10**6)}" for _ in range(400)]
+    rows = [(d, " ".join(base[:at] + [f"own{d}"] + base[at:])) for d, at in enumerate(rng.sample(range(400), 60))]
+    rows += [(100 + d, " ".join(base[:200] + [f"x{d}y{i}" for i in range(200)])) for d in range(5)]
+    counts, near_of = [], simhash._near_pairs
+    monkeypatch.setattr(simhash, "_near_pairs", lambda pairs, *a: counts.append(pairs.count()) or near_of(pairs, *a))
+    kept = {r.doc_id for r in simhash.keep_one_of_each(documents(rows)).collect()}
+    assert kept == {0, 100, 101, 102, 103, 104}
+    assert sum(counts) < 1000  # of 1,770 pairs of near copies
+
+
+def test_settled_pairs_need_no_texts_again(spark, monkeypatch):
+    """The pairs of lines are listed with the chunks: what is repeated is looked up in that list, not in the texts."""
+    lines = [f"line {i} of a long passage" for i in range(40)]
+    safe = spark.createDataFrame([(1, "\n".join(lines)), (2, "\n".join(["two", "", *lines])), (2, "\n".join(["other", "", *lines[20:]])), (None, "\n".join(lines))], "_id long, _text string")
+    cut, frames = line_dedup._cut, []
+    monkeypatch.setattr(line_dedup, "_cut", lambda frame, *a: frames.append(frame.columns) or cut(frame, *a))
+    settled = line_dedup._settled(safe, 4).collect()
+    assert {r["_id"] for r in settled} == {1, 2} and len(settled) == len(set(settled)) > 40
+    assert frames and all("_drop" not in columns for columns in frames)

@@ -68,14 +68,15 @@ def _cut(docs: DataFrame, every: int, where: Column | None = None) -> DataFrame:
     return docs.withColumn("_chunks", made if where is None else F.when(where, made))
 
 
-def _later(safe: DataFrame, listed: Callable[[DataFrame], DataFrame], settled: DataFrame | None = None) -> DataFrame:
+def _later(safe: DataFrame, listed: Callable[[DataFrame], DataFrame], settled: DataFrame | None = None, found: DataFrame | None = None) -> DataFrame:
     """(_id, _drop): structs (idx, h, body) of the parts of each text that an earlier place has; body is null where the hash is enough.
 
     listed gives (_id, c) of some rows of safe, c a struct that holds idx, h and body. settled: (_id, idx, h) of parts that are known to
-    have an earlier place; they are not compared, and dropped with the others.
+    have an earlier place; they are not compared, and dropped with the others. found: (_id, idx, h) of all rows, where that is written already.
     """
     rest = (lambda frame: frame) if settled is None else (lambda frame: frame.join(settled, ["_id", "idx", "h"], "left_anti"))
-    found = materialize(rest(listed(safe.select("_id", "_text")).select("_id", "c.idx", "c.h")), "chunks")
+    if found is None:
+        found = materialize(rest(listed(safe.select("_id", "_text")).select("_id", "c.idx", "c.h")), "chunks")
     # A table of its own: joins with it are then of plain exchanges, of which Spark splits a hot chunk's.
     repeated = materialize(found.groupBy("h").agg(F.count("*").alias("n")).where("n > 1").select("h"), "repeated")
     marked = found.join(repeated, "h").select(F.col("_id").alias("_marked")).distinct()
@@ -154,11 +155,16 @@ def _pairs(lines: Column) -> Column:
 
 
 def _settled(safe: DataFrame, every: int) -> DataFrame:
-    """(_id, idx, h) of the pairs of lines in repeated content-defined chunks: as the chunk has an earlier place, so has each pair in it."""
-    decided = materialize(_later(safe, lambda frame: _listed_chunks(frame, every)), "decided")
-    gone = _cut(safe.select("_id", "_text").join(decided, "_id"), every).select("_id", F.explode(F.filter("_chunks", _gone)).alias("g"))
-    pairs = gone.select("_id", "g.idx", F.explode(let(F.split("g.body", "\n"), _pairs)).alias("c"))
-    return materialize(pairs.select("_id", (F.col("idx") + F.col("c.idx")).alias("idx"), "c.h").distinct(), "settled")
+    """(_id, idx, h) of the pairs of lines in repeated content-defined chunks: as the chunk has an earlier place, so has each pair in it.
+
+    The pairs are listed with the chunks, so texts are not shuffled for them. Chunks of one hash and different bytes settle nothing; their
+    lines are compared.
+    """
+    pairs = F.transform(let(F.split("c.body", "\n"), _pairs), lambda p: F.struct((F.col("c.idx") + p.idx).alias("idx"), p.h.alias("h")))
+    chunks = materialize(_listed_chunks(safe.select("_id", "_text"), every).select("_id", "c.idx", "c.h", pairs.alias("pairs")), "chunks")
+    decided = materialize(_later(safe, lambda frame: _listed_chunks(frame, every), found=chunks.select("_id", "idx", "h")), "decided")
+    later = decided.select("_id", F.explode("_drop").alias("d")).where("d.body is null").select("_id", "d.idx", "d.h")
+    return materialize(chunks.join(later, ["_id", "idx", "h"]).select("_id", F.explode("pairs").alias("p")).select("_id", "p.idx", "p.h").distinct(), "settled")
 
 
 def remove_repeated_passages(docs: DataFrame, id_col: str = "doc_id", text: str = "text", every: int | None = None) -> DataFrame:
