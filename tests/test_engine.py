@@ -264,3 +264,15 @@ def test_mixed_nested_has_blocks_and_all_rows(spark):
     found, other = workloads.QUERIES["w8_mixed_nested"](spark, SF), workloads.QUERIES["w8_mixed"](spark, SF)
     assert any("SortMergeJoin" in line and "_block" in line for line in plan_text(found).splitlines())
     assert rows(found) == rows(other)
+
+
+def test_blocks_of_a_nested_loop_are_small(spark, monkeypatch):
+    """A unit of 4,096 cells a side takes about 64 pairs a cell."""
+    a = spark.range(4096).selectExpr("0 as site", "0L as _unit", "id as x", "id as u")
+    b = spark.range(4096).selectExpr("0 as site", "0L as _unit", "id as y", "id as w")
+    sizes, sides, join = spark.createDataFrame([(0, 4096)], "_unit long, n long"), [], type(a).join
+    monkeypatch.setattr(type(a), "join", lambda self, other, *more: sides.append((self, other)) or join(self, other, *more))
+    found = compare.compare_nested(a, b, [("x", "y")], sizes, 1)
+    monkeypatch.undo()
+    left, right = (dict(map(tuple, side.groupBy(name).count().collect())) for side, name in zip(sides[-1], ("_block", "_block_r"), strict=True))
+    assert found.count() == 4096 and sum(n * right.get(k, 0) for k, n in left.items()) <= 100 * 4096
