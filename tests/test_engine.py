@@ -276,3 +276,13 @@ def test_blocks_of_a_nested_loop_are_small(spark, monkeypatch):
     monkeypatch.undo()
     left, right = (dict(map(tuple, side.groupBy(name).count().collect())) for side, name in zip(sides[-1], ("_block", "_block_r"), strict=True))
     assert found.count() == 4096 and sum(n * right.get(k, 0) for k, n in left.items()) <= 100 * 4096
+
+
+def test_cells_of_one_dimension_are_sorted_by_it_alone(spark):
+    """The result lies in order of chunks and places as before; one key can be sorted by radix."""
+    run = workloads.w1(spark, SF, 10.0, "hash")
+    assert run.logical.out == "sort"
+    plan = run.df._jdf.queryExecution().optimizedPlan().toString()
+    assert "Sort [v#" in plan and "Sort [_chunk" not in plan
+    for part in run.df.select("v").rdd.glom().collect():
+        assert part == sorted(part)
