@@ -7,7 +7,7 @@ import pytest
 import corpus_pipeline
 from tests.conftest import SF
 from tests.llm.test_operators import ODD, plain_passages, plain_quality
-from tilejoin.llm import common, line_dedup, pii, quality_rules, queries, simhash
+from tilejoin.llm import common, components, line_dedup, pii, quality_rules, queries, simhash
 
 COLUMNS = "doc_id long, text string, lang string, source string, n_chars long"
 
@@ -189,6 +189,37 @@ def test_near_copies_meet_at_a_hub_first(spark, documents, monkeypatch):
     assert sum(counts) < 1000  # of 1,770 pairs of near copies
 
 
+def test_near_copies_need_few_tables(spark, documents, monkeypatch):
+    """A large group at the edge of the similarity takes as many jobs as any other; on many partitions, jobs are what takes disk and time."""
+    rng = random.Random(6)
+    base = [f"w{rng.randrange(10**6)}" for _ in range(200)]
+    rows = []
+    for d in range(120):
+        words = list(base)
+        for at in rng.sample(range(200), 5):
+            words[at] = f"own{d}x{at}"
+        rows.append((d, " ".join(words)))
+    groups, written = plain_groups(dict(rows)), []
+    for module in (simhash, components):
+        monkeypatch.setattr(module, "materialize", lambda df, name, of=module.materialize: written.append(name) or of(df, name))
+    kept = {r.doc_id for r in simhash.keep_one_of_each(documents(rows)).collect()}
+    assert kept >= {d for d, g in groups.items() if d == g} and len(written) < 10
+    # Dealt over blocks and joined by stars, all pairs meet as well.
+    monkeypatch.setattr(simhash, "TOGETHER", 16)
+    monkeypatch.setattr(simhash, "SHINGLES", 4096)
+    monkeypatch.setattr(simhash, "FEW", 0)
+    assert {r.doc_id for r in simhash.keep_one_of_each(documents(rows)).collect()} == kept
+
+
+@pytest.mark.parametrize("kind", ["long", "string"])
+def test_few_links_are_joined_in_one_task(spark, kind):
+    rng = random.Random(8)
+    links = [(rng.randrange(300), rng.randrange(300)) for _ in range(200)] + [(5, 5), (None, 3)]
+    frame = spark.createDataFrame(links, "a long, b long").selectExpr(f"cast(a as {kind}) a", f"cast(b as {kind}) b")
+    stars, one = (sorted(map(tuple, components.connected_components(frame, "a", "b", few=few).collect())) for few in (0, 1000))
+    assert stars == one and len(one) > 100
+
+
 def test_settled_pairs_need_no_texts_again(spark, monkeypatch):
     """The pairs of lines are listed with the chunks: what is repeated is looked up in that list, not in the texts."""
     lines = [f"line {i} of a long passage" for i in range(40)]
