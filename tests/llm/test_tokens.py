@@ -27,6 +27,23 @@ def test_ids_are_the_librarys_on_whole_texts(parts, remembered):
         assert np.frombuffer(mine.encode(data), "<u4").tolist() == want
 
 
+def test_words_of_latin_letters_go_to_the_model_alone():
+    letters = [chr(c) for c in range(0xC0, 0x250) if chr(c).isalpha() and c != 0x130]
+    words = [w for c in letters for w in (c, f"a{c}b", f"É{c}", f"{c}.", f"x{c}!?")]
+    mine = WordTokenizer(PATH)
+    whole, asked = mine.whole, []
+
+    class Asked:
+        def encode(self, text, **options):
+            asked.append(text)
+            return whole.encode(text, **options)
+
+    mine.whole = Asked()
+    for w in words:
+        assert np.frombuffer(mine.encode(w.encode()), "<u4").tolist() == WHOLE.encode(w, add_special_tokens=False).ids
+    assert set(asked) <= {".", "!?"}  # signs alone
+
+
 @pytest.mark.parametrize("text", [None, b""])
 def test_nothing_has_no_ids(text):
     assert WordTokenizer.of(PATH).encode(text) == b""
