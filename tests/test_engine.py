@@ -286,3 +286,24 @@ def test_cells_of_one_dimension_are_sorted_by_it_alone(spark):
     assert "Sort [v#" in plan and "Sort [_chunk" not in plan
     for part in run.df.select("v").rdd.glom().collect():
         assert part == sorted(part)
+
+
+@pytest.mark.parametrize("algo", ["merge", "hash", "nested"])
+def test_a_hot_unit_of_many_keys_sends_no_cell_twice(spark, algo):
+    """All values are in one unit. Both sides are dealt by the values, so more partitions don't mean more cells."""
+    run, n = workloads.w1(spark, SF, 0.00001, algo), T.rows(spark, SF, "orders")
+    assert run.assignment.where("parts > 1").count() == 1
+    assert [side.count() for side in run.sides] == [n, n]
+    assert all(side.select("site").distinct().count() > 1 for side in run.sides)
+    a, b = T.dial(spark, SF, 1, 0.00001), T.dial(spark, SF, 2, 0.00001)
+    assert rows(run.df.select("i", "v", "j", "w")) == rows(a.df.join(b.df, F.col("v") == F.col("w")).select("i", "v", "j", "w"))
+
+
+def test_a_hot_unit_of_one_key_is_dealt_by_its_cells(spark):
+    a, b = (ArrayFrame(parse_schema(f"{n}({x} bigint) over ({d} 0..99 step 50)"), spark.range(m).selectExpr(f"id as {d}", f"5L as {x}")) for n, x, d, m in (("a", "v", "i", 100), ("b", "w", "j", 60)))
+    into = parse_schema("o(i bigint, j bigint, w bigint) over (v 0..9 step 10)")
+    for algo in ("merge", "hash", "nested"):
+        run = shuffle_join(a, b, [("v", "w")], into, algo=algo, k=1, per_site=4)
+        assert [side.count() for side in run.sides] == [100, 240]
+        assert run.sides[0].select("site").distinct().count() == 4
+        assert rows(run.df.select("i", "j")) == sorted((i, j) for i in range(100) for j in range(60))
