@@ -307,3 +307,34 @@ def test_a_hot_unit_of_one_key_is_dealt_by_its_cells(spark):
         assert [side.count() for side in run.sides] == [100, 240]
         assert run.sides[0].select("site").distinct().count() == 4
         assert rows(run.df.select("i", "j")) == sorted((i, j) for i in range(100) for j in range(60))
+
+
+def test_units_and_their_parts_take_a_sites_partitions_in_turn(spark):
+    """Site 0 has the units 0, 2, 4 and 6, which are all even; unit 2 has three parts."""
+    made = assignment_frame(spark, np.arange(8) % 2, np.array([1, 1, 3, 1, 1, 1, 1, 1]))
+    assert [r["first"] for r in made.orderBy("unit").collect()] == [0, 0, 1, 1, 4, 2, 5, 3]
+    cells = spark.range(8).selectExpr("id as x", "id as _unit")
+    aligned = align(cells, assignment_frame(spark, np.arange(8) % 2), 2, 8, per_site=4)
+    assert sorted(r.site for r in aligned.collect()) == list(range(8))
+
+
+def test_large_results_are_made_in_more_partitions(spark, monkeypatch):
+    """As many as hold CELLS cells each, up to one a unit, of which there are eight; equal values are sorted once."""
+    from tilejoin.operators import execute
+
+    run = workloads.w1(spark, SF, 100.0, "hash")
+    assert run.df.rdd.getNumPartitions() == 4
+    monkeypatch.setattr(execute, "CELLS", 20_000)
+    more = workloads.w1(spark, SF, 100.0, "hash")
+    assert more.df.rdd.getNumPartitions() == 8 and more.df.columns == run.df.columns
+    text = more.df._jdf.queryExecution().optimizedPlan().toString()
+    assert "w#" not in text[text.index("Sort [v#") :].split("Join")[0]
+    assert rows(more.df) == rows(run.df) and more.df.where("v <> w").count() == 0
+    for part in more.df.select("v").rdd.glom().collect():
+        assert part == sorted(part)
+
+
+def test_w1_runs_price_and_time_every_join(spark):
+    found = workloads.QUERIES["w1_own_runs"](spark, SF).collect()
+    assert [(r.selectivity, r.algo) for r in found] == [(s, a) for s in workloads.SIGMAS.values() for a in ("merge", "hash", "nested")]
+    assert all(r.cost > 0 and r.seconds > 0 for r in found)
